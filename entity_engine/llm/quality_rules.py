@@ -26,6 +26,12 @@ MAX_MODEL_ROWS = 24_000_000
 BLOCK_BYTES = 8 << 20
 #: Documents a language needs before its bands reject anything.
 LEAST_DOCUMENTS = 50
+#: Bytes of a passage that may be in another language than its document.
+SEGMENT = 96
+#: Nats above its corpus mean from which a text is scored again by passages.
+ABOVE = 0.02
+#: Log-probability of an n-gram that the model lacks.
+UNSEEN = np.float32(np.log(1 / 257 / 1000))
 SYMBOLS = np.frombuffer(b"#*$%&|<>", np.uint8)
 
 
@@ -72,7 +78,7 @@ def count_ngrams(docs: DataFrame, order: int = ORDER) -> DataFrame:
 
 
 def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
-    """(lang, key, logp): modified Kneser-Ney log-probability of the last byte after the others.
+    """(lang, key, logp, n): modified Kneser-Ney log-probability of the last byte after the others.
 
     All in DataFrame steps. The top order uses counts, each lower one the number of distinct bytes that
     precede the n-gram; three discounts for counts of 1, 2 and more come from the counts of counts
@@ -108,29 +114,43 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
         below = level.select("lang", F.col("key").alias("lower"), F.col("p").alias("below"))
         if k < order:
             below = materialize(below, "ngrams")
-    return level.select("lang", "key", F.log("p").alias("logp"))
+    return level.select("lang", "key", F.log("p").alias("logp"), F.col("c").alias("n"))
 
 
 class SortedModel:
-    """lang -> (sorted keys, log-probabilities)."""
+    """lang -> (sorted keys, log-probabilities), and the mean log-perplexity of each language's corpus."""
 
     def __init__(self, rows):
-        self.arrays = {}
+        self.arrays, self.mean = {}, {}
         langs = rows["lang"].to_numpy(zero_copy_only=False).astype(str)
-        keys, logp = rows["key"].to_numpy(), rows["logp"].to_numpy()
+        keys, logp, n = (rows[c].to_numpy() for c in ("key", "logp", "n"))
         for lang in np.unique(langs):
             of = langs == lang
             order = np.argsort(keys[of])
             self.arrays[str(lang)] = (keys[of][order], logp[of][order].astype(np.float32))
+            self.mean[str(lang)] = float(-(logp[of] * n[of]).sum() / n[of].sum())
+
+    def _each(self, lang: str, q: np.ndarray) -> np.ndarray:
+        keys, logp = self.arrays[lang]
+        at = np.minimum(np.searchsorted(keys, q), len(keys) - 1)
+        return np.where(keys[at] == q, logp[at], UNSEEN)
 
     def log_perplexity(self, lang: str, text: bytes, order: int) -> float | None:
+        """Nats a byte under the text's language. A text above its corpus mean may hold passages in other
+        languages: it is scored again with each SEGMENT bytes under the language that fits them best."""
         if not text or lang not in self.arrays:
             return None
-        keys, logp = self.arrays[lang]
-        q, n = np.unique(grams(text, order), return_counts=True) if len(text) > 4096 else (grams(text, order), None)
-        at = np.minimum(np.searchsorted(keys, q), len(keys) - 1)
-        p = np.where(keys[at] == q, logp[at], np.float32(np.log(1 / 257 / 1000)))
-        return float(-(p if n is None else p * n).sum(dtype=np.float64) / len(text))
+        q = grams(text, order)
+        own = self._each(lang, q)
+        found = -own.sum(dtype=np.float64) / len(q)
+        if found > self.mean[lang] + ABOVE and len(self.arrays) > 1:
+            starts = np.arange(0, len(q), SEGMENT)
+            best = np.add.reduceat(own, starts, dtype=np.float64)
+            for other in self.arrays:
+                if other != lang:
+                    best = np.maximum(best, np.add.reduceat(self._each(other, q), starts, dtype=np.float64))
+            found = -best.sum() / len(q)
+        return float(found)
 
 
 def base_counts(text: bytes) -> tuple[int, int, int, int, int]:
@@ -171,6 +191,11 @@ _SYMBOLS = [bytes([x]) for x in SYMBOLS.tolist()]
 BASE = "n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint"
 
 
+def _counted(texts: list[bytes]) -> dict:
+    names = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+    return dict(zip(names, map(list, zip(*map(base_counts, texts), strict=True)), strict=True))
+
+
 def score(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: tuple = ()) -> DataFrame:
     """doc_id, lang, the base counts and ``log_ppl`` (nats a byte; null without text) of every document."""
     spark = docs.sparkSession
@@ -181,9 +206,7 @@ def score(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: tuple = (
     def run(batches) -> Iterator[dict]:
         for batch in batches:
             texts, langs = raw(batch.column(1)), batch.column(2).to_pylist()
-            counts = [base_counts(t) for t in texts]
-            out = {c: batch.column(c) for c in ("doc_id", "lang", *keep)}
-            out |= dict(zip(("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"), map(list, zip(*counts, strict=True)), strict=True))
+            out = {c: batch.column(c) for c in ("doc_id", "lang", *keep)} | _counted(texts)
             out["log_ppl"] = [shared.value.log_perplexity(lang, _prepared(t), order) for lang, t in zip(langs, texts, strict=True)]
             yield out
 
@@ -196,24 +219,33 @@ def _input(docs: DataFrame, keep: tuple) -> DataFrame:
 
 
 def score_by_join(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: tuple = ()) -> DataFrame:
-    """As :func:`score` for a model too large to broadcast: n-gram counts of each document join the model."""
-    rows = _input(docs, keep).withColumn("row", F.monotonically_increasing_id())
-    rows = materialize(rows, "scored")
+    """As :func:`score`, for a model too large to broadcast: the n-grams of each passage join the model."""
+    rows = materialize(_input(docs, keep).withColumn("row", F.monotonically_increasing_id()), "scored")
 
-    def run(batches) -> Iterator[dict]:
+    def passages(batches) -> Iterator[dict]:
         for batch in batches:
             for row, text, lang in zip(batch.column(0).to_pylist(), raw(batch.column(1)), batch.column(2).to_pylist(), strict=True):
-                keys, n = np.unique(grams(_prepared(text), order), return_counts=True)
-                yield {"row": [row] * len(keys), "lang": [lang] * len(keys), "key": keys, "n": n}
+                q = grams(_prepared(text), order)
+                for at in range(0, len(q), SEGMENT):
+                    keys, n = np.unique(q[at : at + SEGMENT], return_counts=True)
+                    yield {"row": [row] * len(keys), "lang": [lang] * len(keys), "passage": [at] * len(keys), "key": keys, "n": n}
 
     def base(batches) -> Iterator[dict]:
         for batch in batches:
-            counts = [base_counts(t) for t in raw(batch.column(1))]
             out = {c: batch.column(c) for c in ("doc_id", "lang", "row", *keep)}
-            yield out | dict(zip(("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"), map(list, zip(*counts, strict=True)), strict=True))
-
-    found = map_texts(rows.select("row", "text", "lang"), run, "row bigint, lang string, key bigint, n bigint").join(model, ["lang", "key"])
-    sums = found.groupBy("row").agg((-F.sum(F.col("n") * F.col("logp")) / F.sum("n")).alias("log_ppl"))
+            yield out | _counted(raw(batch.column(1)))
+
+    found = map_texts(rows.select("row", "text", "lang"), passages, "row bigint, lang string, passage bigint, key bigint, n bigint")
+    unseen = F.lit(float(UNSEEN))
+    of = ["row", "lang", "passage"]
+    whole = found.groupBy(*of).agg(F.sum("n").alias("whole"))
+    each = found.join(model.select("key", F.col("lang").alias("by"), "logp"), "key").groupBy(*of, "by").agg(F.sum(F.col("n") * F.col("logp")).alias("s"), F.sum("n").alias("m"))
+    each = each.join(whole, of).withColumn("s", F.col("s") + unseen * (F.col("whole") - F.col("m")))
+    best = each.groupBy(*of, "whole").agg(F.max(F.when(F.col("by") == F.col("lang"), F.col("s"))).alias("own"), F.max("s").alias("best"))
+    best = whole.join(best.drop("whole"), of, "left").select("row", "lang", "whole", F.coalesce("own", unseen * F.col("whole")).alias("own"), F.coalesce("best", unseen * F.col("whole")).alias("best"))
+    sums = best.groupBy("row", "lang").agg((-F.sum("own") / F.sum("whole")).alias("own"), (-F.sum("best") / F.sum("whole")).alias("best"))
+    mean = model.groupBy("lang").agg((-F.sum(F.col("n") * F.col("logp")) / F.sum("n")).alias("mean"))
+    sums = sums.join(F.broadcast(mean), "lang").select("row", F.when(F.col("own") > F.col("mean") + ABOVE, F.least("own", "best")).otherwise(F.col("own")).alias("log_ppl"))
     schema = "doc_id bigint, lang string, row bigint" + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + f", {BASE}"
     counted = map_texts(rows.select("doc_id", "text", "lang", "row", *[c for c in keep if c != "text"]), base, schema)
     return counted.join(sums, "row", "left").drop("row")
