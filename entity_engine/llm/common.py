@@ -70,10 +70,38 @@ def flat(parts):
     return chain.from_iterable(parts)
 
 
-def map_texts(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str) -> DataFrame:
+#: The column that carries a whole input row through an operator, out of the way of its own columns.
+ROW = "__row"
+
+
+def packed(docs: DataFrame) -> DataFrame:
+    """doc_id, text, lang (null if ``docs`` has none) and the whole row as a struct."""
+    lang = F.col("lang") if "lang" in docs.columns else F.lit(None).cast("string").alias("lang")
+    return docs.select("doc_id", "text", lang, F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias(ROW))
+
+
+def unpacked(df: DataFrame, text: Column | None = None) -> DataFrame:
+    """The rows that :func:`packed` carries, with another text (and its length in n_chars) if given."""
+    fields = {f.name: F.col(ROW)[f.name].alias(f.name) for f in df.schema[ROW].dataType.fields}
+    if text is not None:
+        fields["text"] = text.alias("text")
+        if "n_chars" in fields:
+            kind = df.schema[ROW].dataType["n_chars"].dataType
+            changed = ~text.eqNullSafe(F.col(ROW)["text"])
+            fields["n_chars"] = F.when(changed, F.length(text).cast(kind)).otherwise(F.col(ROW)["n_chars"]).alias("n_chars")
+    return df.select(*fields.values())
+
+
+def schema_of(ddl: str, df: DataFrame | None = None, keep: tuple | list = ()) -> T.StructType:
+    """The columns of ``ddl`` and those of ``df`` named in ``keep``."""
+    return T.StructType([*T._parse_datatype_string(ddl).fields, *[T.StructField(c, df.schema[c].dataType) for c in keep]])
+
+
+def map_texts(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str | T.StructType) -> DataFrame:
     """``df`` through an Arrow map. ``fn`` gets slices (see :func:`slices`; the text is column 1) and yields
     dicts of columns."""
-    arrow = pa.schema([(f.name, _arrow(f.dataType)) for f in T._parse_datatype_string(schema).fields])
+    schema = schema_of(schema) if isinstance(schema, str) else schema
+    arrow = pa.schema([(f.name, _arrow(f.dataType)) for f in schema.fields])
 
     def run(batches):
         for out in fn(slices(batches)):

@@ -14,10 +14,11 @@ from collections.abc import Iterator
 from itertools import repeat
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import load, map_texts, raw
+from entity_engine.llm.common import load, map_texts, raw, schema_of
 
 WINDOW = 10
 #: Every so many positions of a shard's string, the suffix position is kept.
@@ -215,9 +216,9 @@ def _phrases(benchmark: DataFrame, window: int) -> Phrases:
 SCHEMA = "doc_id bigint, n_words bigint, n_hit bigint, items array<string>, spans array<array<bigint>>"
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, keep: list[str] | None = None) -> DataFrame:
+def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, keep: tuple = (), clean: bool = False) -> DataFrame:
     """One row a document: n_words, n_hit (words inside any occurrence), items (ids, sorted as text) and spans
-    (merged, in words, end exclusive).
+    (merged, in words, end exclusive); with ``clean`` also clean_text, the text without the spans.
 
     ``docs`` has doc_id and text, ``benchmark`` item_id and text; further columns are ignored unless named in
     ``keep``. Null and empty texts have no words and no hits; an item without words has no window; repeated rows
@@ -226,7 +227,6 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, k
     """
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(_phrases(benchmark, window))
-    keep = keep or []
 
     def run(batches) -> Iterator[dict]:
         phrases, held, n = shared.value, [], 0
@@ -240,7 +240,10 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, k
                 "items": [sorted(x) for _, x in hits], "spans": [s.tolist() for s, _ in hits],
             }
             for name in keep:
-                out[name] = [x for batch, _ in held for x in batch.column(name).to_pylist()]
+                out[name] = pa.chunked_array([batch.column(name) for batch, _ in held])
+            if clean:
+                texts = [x for batch, _ in held for x in batch.column(1).to_pylist()]
+                out["clean_text"] = [remove_spans(t, s.tolist()) for t, (s, _) in zip(texts, hits, strict=True)]
             return out
 
         for batch in batches:
@@ -253,9 +256,8 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, k
         if held:
             yield flush()
 
-    kept = [F.col(c) for c in keep]
-    schema = SCHEMA + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    return map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *[c for c, k in zip(kept, keep, strict=True) if k not in ("doc_id", "text")]), run, schema)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *keep)
+    return map_texts(rows, run, schema_of(SCHEMA + ", clean_text string" * clean, docs, keep))
 
 
 #: A word in a text whose letters keep their case.

@@ -15,7 +15,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import LETTER, load, map_texts, strings
+from entity_engine.llm.common import LETTER, ROW, load, map_texts, packed, schema_of, strings, unpacked
 from entity_engine.sources.tables import materialize
 
 KINDS = ("email", "ip", "card", "phone")
@@ -108,9 +108,8 @@ def base_rows(docs: DataFrame, keep: tuple = ()) -> DataFrame:
             out["context"] = [[dict(zip(("entity", "digest", "term", "start", "end"), c, strict=True)) for c in contexts(t, f)] if f else [] for t, f in zip(texts, found, strict=True)]
             yield out
 
-    kept = "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    schema = f"{BASE}, row bigint{kept}, context array<struct<entity:string,digest:string,term:string,start:bigint,end:bigint>>"
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *[F.col(c) for c in keep if c not in ("doc_id", "text")], F.monotonically_increasing_id().alias("row"))
+    schema = schema_of(f"{BASE}, row bigint, context array<struct<entity:string,digest:string,term:string,start:bigint,end:bigint>>", docs, keep)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.monotonically_increasing_id().alias("row"), *keep)
     return map_texts(rows, run, schema)
 
 
@@ -152,7 +151,10 @@ def spans(docs: DataFrame, keep: tuple = (), support: int = SUPPORT, generalise:
     # base spans come in order already; only documents with added terms are sorted
     merged = F.array_sort(F.transform(F.concat(base, "added"), lambda s: F.struct(s["start"].alias("start"), rank[s["kind"]].alias("rank"), s["end"].alias("end"), s["kind"].alias("kind"))))
     text = F.transform(merged, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string")))
-    return rows.join(added, "row", "left").withColumn("spans", F.when(F.col("added").isNull(), F.col("base")).otherwise(text)).drop("context", "row", "added")
+    # only rows with values can have terms: the others, nearly all, are not shuffled
+    valued = rows.filter(F.size("base") > 0).drop("context").join(added, "row", "left")
+    valued = valued.withColumn("spans", F.when(F.col("added").isNull(), F.col("base")).otherwise(text)).drop("row", "added")
+    return valued.unionByName(rows.filter(F.size("base") == 0).drop("context", "row").withColumn("spans", F.col("base")))
 
 
 #: What stands for a value or term in a sanitised text; a removed term leaves nothing.
@@ -172,19 +174,16 @@ def replaced(text: str | None, found: list[str]) -> str | None:
 
 
 def sanitise(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with its text sanitised; other columns stay as they are."""
-    names = docs.columns
-    found = spans(docs, keep=tuple(c for c in names if c != "doc_id"), **options)
-    found = found.select(*[F.col(f"`{c}`") for c in names], F.col("spans").alias("__spans"))
+    """``docs`` with its text sanitised (and n_chars, if there is one, following); other columns stay as they are."""
+    found = spans(packed(docs), keep=(ROW,), **options)
 
     def run(batches) -> Iterator[dict]:
         for batch in batches:
-            out = {c: batch.column(c) for c in names}
-            out["text"] = [replaced(t, s) for t, s in zip(batch.column("text").to_pylist(), batch.column("__spans").to_pylist(), strict=True)]
-            yield out
+            texts, marks = batch.column(1).to_pylist(), batch.column(2).to_pylist()
+            yield {ROW: batch.column(0), "sanitised": [replaced(t, s) for t, s in zip(texts, marks, strict=True)]}
 
-    ordered = found.select("doc_id", "text", *[F.col(f"`{c}`") for c in names if c not in ("doc_id", "text")], "__spans")
-    return map_texts(ordered, run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields))
+    clean = map_texts(found.select(ROW, F.col(ROW)["text"].alias("text"), "spans"), run, schema_of("sanitised string", found, (ROW,)))
+    return unpacked(clean, F.col("sanitised"))
 
 
 def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,7 +14,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import load, map_texts, raw
+from entity_engine.llm.common import load, map_texts, raw, schema_of
 from entity_engine.sources.tables import materialize
 
 ORDER = 4
@@ -210,12 +210,11 @@ def score(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: tuple = (
             out["log_ppl"] = [shared.value.log_perplexity(lang, _prepared(t), order) for lang, t in zip(langs, texts, strict=True)]
             yield out
 
-    schema = "doc_id bigint, lang string" + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + f", {BASE}, log_ppl double"
-    return map_texts(_input(docs, keep), run, schema)
+    return map_texts(_input(docs, keep), run, schema_of(f"doc_id bigint, lang string, {BASE}, log_ppl double", docs, keep))
 
 
 def _input(docs: DataFrame, keep: tuple) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), *[F.col(c) for c in keep if c != "text"])
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), *keep)
 
 
 def score_by_join(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: tuple = ()) -> DataFrame:
@@ -246,8 +245,8 @@ def score_by_join(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: t
     sums = best.groupBy("row", "lang").agg((-F.sum("own") / F.sum("whole")).alias("own"), (-F.sum("best") / F.sum("whole")).alias("best"))
     mean = model.groupBy("lang").agg((-F.sum(F.col("n") * F.col("logp")) / F.sum("n")).alias("mean"))
     sums = sums.join(F.broadcast(mean), "lang").select("row", F.when(F.col("own") > F.col("mean") + ABOVE, F.least("own", "best")).otherwise(F.col("own")).alias("log_ppl"))
-    schema = "doc_id bigint, lang string, row bigint" + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in keep) + f", {BASE}"
-    counted = map_texts(rows.select("doc_id", "text", "lang", "row", *[c for c in keep if c != "text"]), base, schema)
+    schema = schema_of(f"doc_id bigint, lang string, row bigint, {BASE}", docs, keep)
+    counted = map_texts(rows.select("doc_id", "text", "lang", "row", *keep), base, schema)
     return counted.join(sums, "row", "left").drop("row")
 
 
@@ -267,7 +266,7 @@ def _base_failed():
 def quality_rules(docs: DataFrame, order: int = ORDER, keep: tuple = ()) -> DataFrame:
     """Every document with its counts, ``log_ppl``, ``base_failed`` and ``kept``.
 
-    ``docs`` has doc_id, text and lang; other columns are ignored unless named in ``keep``. Null and empty texts
+    ``docs`` has doc_id, text and lang; other columns are ignored unless named in ``keep`` (to carry whole rows, see common.packed). Null and empty texts
     have no words, so they fail the base rules. A null language is one of its own (''). Repeated rows stay. An empty
     table gives an empty result. The bands of a language with fewer than LEAST_DOCUMENTS documents reject nothing.
     """
