@@ -12,9 +12,9 @@ near in it: |A ^ B| <= (1-t)/(1+t) (|A|+|B|). Three steps use that.
    documents would not do at this level: unrelated texts all lie at the same distance from each other,
    and every boundary window would take in everything.
 3. Inside a region, its least set is the pivot. Members near it link at once; members of one component are
-   done with each other; only what the triangle inequality leaves open around the pivot is compared,
-   region by region, until nothing is open. So a group of thousands of near copies costs one comparison a
-   member, not one a pair, and no link between components is missed.
+   done with each other; what the triangle inequality leaves open around the pivot is joined again with
+   the pivot as the origin (see _open_pairs). So a group of thousands of near copies costs a few
+   comparisons a member, not one a pair, and no link between components is missed.
 """
 
 from __future__ import annotations
@@ -33,6 +33,8 @@ from entity_engine.sources.tables import materialize
 
 #: Ratio of one ring's upper edge to the last one's.
 RING = 1.7
+#: Members up to which a cell's open pairs are listed directly.
+SMALL = 32
 
 _LOWER = bytes(c + 32 if 0x41 <= c <= 0x5A else c for c in range(256))
 _M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -183,6 +185,49 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return got.withColumn("linked", _similar(F.col("inter"), F.col("na"), F.col("nb"), percent))
 
 
+def _open_pairs(near: DataFrame, comps: DataFrame, sets: DataFrame, t: float) -> DataFrame:
+    """(a, b): the pairs that the pivots leave open, once each.
+
+    A cell is a pivot with the sets it was compared with; its members' distances to it are known. Open are
+    pairs of different components whose distances the triangle inequality does not part. A cell of up to SMALL
+    members gives them directly. A larger one is moved so that its pivot becomes the origin: symmetric
+    difference does not change, but each set is now the few shingles by which it differs from the pivot. Two
+    sets that are near and not both near the origin share most of those, so they meet in a rare one: the set
+    nearer the origin looks under its D/2 + 1 rarest differences, the other one under its D + 1 rarest, D being the
+    most by which it can differ from a partner.
+    """
+    cell = near.select(F.col("a").alias("pivot"), F.col("b").alias("set_id"), (F.col("na") + F.col("nb") - 2 * F.col("inter")).alias("d"), F.col("nb").alias("size"))
+    cell = cell.join(comps, cell.set_id == comps.rid, "left").select("pivot", "set_id", "d", "size", F.coalesce("comp", "set_id").alias("comp"))
+    several = cell.groupBy("pivot").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.count(F.lit(1)).alias("n")).filter("c1 < c2").select("pivot", "n")
+    cell = materialize(cell.join(several, "pivot"), "open")
+    reach = F.lit((1 - t) / (1 + t)) * (F.col("size_a") + F.col("size_b")) + 1e-6
+    apart = (F.col("comp_a") != F.col("comp_b")) & (F.abs(F.col("d_a") - F.col("d_b")) <= reach) & (F.abs(F.col("size_a") - F.col("size_b")) <= reach)
+    names = ("set_id", "comp", "d", "size")
+
+    def side(df: DataFrame, end: str, *keys) -> DataFrame:
+        return df.select(*keys, *[F.col(c).alias(f"{c}_{end}") for c in names])
+
+    small = cell.filter(F.col("n") <= SMALL)
+    direct = side(small, "a", "pivot").join(side(small, "b", "pivot"), "pivot").filter((F.col("set_id_a") < F.col("set_id_b")) & apart)
+
+    large = cell.filter(F.col("n") > SMALL)
+    mine, its = sets.select("set_id", F.col("shingles").alias("mine")), sets.select(F.col("set_id").alias("pivot"), F.col("shingles").alias("its"))
+    moved = large.join(its, "pivot").join(mine, "set_id")
+    moved = moved.select("pivot", *names, F.explode(F.concat(F.array_except("mine", "its"), F.array_except("its", "mine"))).alias("e"))
+    moved = materialize(moved, "moved")
+    common = moved.groupBy("pivot", "e").agg(F.count(F.lit(1)).alias("times"))
+    rank = F.row_number().over(Window.partitionBy("pivot", "set_id").orderBy("times", "e"))
+    most = F.floor(F.lit((1 - t) / t) * F.col("size") + 1e-9)
+    ranked = moved.join(common, ["pivot", "e"]).withColumn("rank", rank).filter((F.col("times") > 1) & (F.col("rank") <= most + 1))
+    ranked = materialize(ranked.withColumn("index", F.col("rank") <= F.floor(most / 2) + 1), "ranked")
+    inner = (F.col("d_a") < F.col("d_b")) | ((F.col("d_a") == F.col("d_b")) & (F.col("set_id_a") < F.col("set_id_b")))
+    # the first difference that two partners share stands early in both: what follows it must hold the rest of their overlap
+    early = (2 * F.col("rank_a") <= F.col("d_a") - F.col("d_b") + F.floor(reach) + 2) & (2 * F.col("rank_b") <= F.col("d_b") - F.col("d_a") + F.floor(reach) + 2)
+    met = side(ranked.filter("index"), "a", "pivot", "e", F.col("rank").alias("rank_a")).join(side(ranked, "b", "pivot", "e", F.col("rank").alias("rank_b")), ["pivot", "e"]).filter(inner & apart & early)
+    both = direct.select("set_id_a", "set_id_b").union(met.select("set_id_a", "set_id_b"))
+    return both.select(F.least("set_id_a", "set_id_b").alias("a"), F.greatest("set_id_a", "set_id_b").alias("b")).distinct()
+
+
 def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles and component_id (the least doc_id reachable by links) of every document.
 
@@ -213,18 +258,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     links = near.filter("linked").select("a", "b")
     comps = materialize(connected_components(links), "components")
 
-    # what a region leaves open: members of different components that the pivot's distances do not part
-    sizes = sets.select("set_id", F.size("shingles").cast("long").alias("size"))
-    open_ = members.join(comps, members.set_id == comps.rid, "left").select("key", "set_id", "pivot", F.coalesce("comp", "set_id").alias("comp"))
-    several = open_.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).filter("c1 < c2").select("key")
-    distance = near.select(F.col("a").alias("pivot"), F.col("b").alias("set_id"), (F.col("na") + F.col("nb") - 2 * F.col("inter")).alias("d"))
-    open_ = open_.join(several, "key", "left_semi").filter("set_id > pivot").join(distance, ["pivot", "set_id"]).join(sizes, "set_id")
-    open_ = materialize(open_, "open")
-    x = open_.select("key", *[F.col(c).alias(f"{c}_a") for c in ("set_id", "comp", "size", "d")])
-    y = open_.select("key", *[F.col(c).alias(f"{c}_b") for c in ("set_id", "comp", "size", "d")])
-    reach = F.lit((1 - t) / (1 + t)) * (F.col("size_a") + F.col("size_b")) + 1e-6
-    rest = x.join(y, "key").filter((F.col("set_id_a") < F.col("set_id_b")) & (F.col("comp_a") != F.col("comp_b")) & (F.abs(F.col("d_a") - F.col("d_b")) <= reach) & (F.abs(F.col("size_a") - F.col("size_b")) <= reach))
-    rest = materialize(rest.select(F.col("set_id_a").alias("a"), F.col("set_id_b").alias("b")).distinct(), "pairs")
+    rest = materialize(_open_pairs(near, comps, sets, t), "pairs")
     if not rest.isEmpty():
         more = _verified(rest, sets, percent).filter("linked").select("a", "b")
         comps = materialize(connected_components(links.union(more)), "components")
