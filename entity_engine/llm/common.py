@@ -6,6 +6,7 @@ import re
 from collections.abc import Callable, Iterator
 from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -37,6 +38,81 @@ class Memo(dict):
         return value
 
 
+class Vocabulary:
+    """token -> row of tables that a subclass keeps. Tokens new in a slice of texts are learned together, so that
+    the work on them is vectorised; rows are forgotten, between slices only, beyond ``entries``."""
+
+    def __init__(self, entries: int = 3 * MEMO_ENTRIES):
+        self.known, self.entries = {}, entries
+        self.clear()
+
+    def clear(self) -> None:
+        self.known.clear()
+
+    def learn(self, tokens: list) -> None:
+        """Give each token a row (an entry in ``known``)."""
+        raise NotImplementedError
+
+    def rows(self, texts: list[list]) -> list[np.ndarray]:
+        if len(self.known) > self.entries:
+            self.clear()
+        fresh = set().union(*texts) - self.known.keys()
+        if fresh:
+            self.learn(sorted(fresh))
+        get = self.known.__getitem__
+        return [np.fromiter(map(get, t), np.int32, len(t)) for t in texts]
+
+
+def grown(table: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    return np.concatenate((table, rows)) if len(rows) else table
+
+
+_K1, _K2, _K3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
+
+
+def mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * _K2
+    x = (x ^ (x >> np.uint64(27))) * _K3
+    return x ^ (x >> np.uint64(31))
+
+
+def hashed_grams(words: list[str], lengths: tuple, buckets: int, affixes: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(bucket, word's place) of the features of all ``words``, and each word's own bucket, all computed together:
+    the word, its character n-grams of ``lengths`` with end marks, and its prefixes and suffixes up to ``affixes``."""
+    codes = np.frombuffer("".join(f"\x02{w}\x03" for w in words).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    sizes = np.fromiter(map(len, words), np.int64, len(words)) + 2
+    starts = np.cumsum(sizes) - sizes
+    word = np.repeat(np.arange(len(words)), sizes)
+    at = np.arange(len(codes)) - starts[word]
+    left = sizes[word] - at
+
+    def bucket(h: np.ndarray) -> np.ndarray:
+        return (mixed(h) % np.uint64(buckets)).astype(np.int64)
+
+    def sums(of: np.ndarray) -> np.ndarray:
+        """A hash of each word's characters (those where ``of`` holds) and their places."""
+        parts = np.where(of, mixed(codes * _K1 + at.astype(np.uint64)), np.uint64(0))
+        return np.add.reduceat(parts, starts)
+
+    own = bucket(sums(np.ones(len(codes), bool)) + _K3) if len(words) else np.zeros(0, np.int64)
+    found, places = [own], [np.arange(len(words))]
+    for n in lengths:
+        ok = np.flatnonzero(left >= n)
+        h = np.full(len(ok), n, np.uint64)
+        for k in range(n):
+            h = mixed(h * _K1 + codes[ok + k])
+        found.append(bucket(h))
+        places.append(word[ok])
+    for k in range(1, affixes + 1 if len(words) else 0):
+        inner = (at > 0) & (left > 1)
+        found.append(bucket(sums(inner & (at <= k)) * _K1 + np.uint64(100 + k)))
+        # suffix characters are placed from the word's end
+        tail = np.where(inner & (left <= k + 1), mixed(codes * _K1 + left.astype(np.uint64)), np.uint64(0))
+        found.append(bucket(np.add.reduceat(tail, starts) * _K1 + np.uint64(200 + k)))
+        places += [np.arange(len(words))] * 2
+    return np.concatenate(found), np.concatenate(places), own
+
+
 def crc_mod(column: str, n: int) -> Column:
     """crc32 of the id as text, modulo ``n``; null ids count as the empty text."""
     return F.pmod(F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")), F.lit(n))

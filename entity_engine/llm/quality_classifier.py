@@ -8,7 +8,6 @@ becomes one small row of logits, and a word's own part is remembered once seen.
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -16,7 +15,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import MEMO_ENTRIES, crc_mod, load, map_texts, sample_ids, strings, training_texts
+from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, strings, training_texts
 
 BUCKETS, DIMENSIONS, EPOCHS, RATE = 1 << 18, 12, 12, 0.25
 #: Character n-grams of a word with its end marks.
@@ -26,13 +25,6 @@ PER_LABEL = 1500
 _P1, _P2 = 0x9E3779B1, 0x85EBCA6B
 
 
-def word_features(word: str, buckets: int) -> np.ndarray:
-    marked = f"<{word}>".encode("utf-8", "replace")
-    found = [zlib.crc32(marked)]
-    found += [zlib.crc32(marked[i : i + n], n) for n in LENGTHS for i in range(min(len(marked) - n + 1, 64))]
-    return np.array(found, np.int64) % buckets
-
-
 def pair_features(heads: np.ndarray, buckets: int) -> np.ndarray:
     """Buckets of neighbouring words, one for the pair and, for a word that follows itself, one in common."""
     a, b = heads[:-1].astype(np.uint64), heads[1:].astype(np.uint64)
@@ -58,44 +50,37 @@ class SubwordModel:
         return {k: v for k, v in self.__dict__.items() if k != "_reader"}
 
 
-class Reader:
+class Reader(Vocabulary):
     """Scores texts; words seen before cost a lookup."""
 
     def __init__(self, model: SubwordModel):
-        self.model, self.known = model, {}
-        self._clear()
-
-    def _clear(self) -> None:
-        self.known.clear()
-        k = self.model.table.shape[1]
-        self.head, self.part, self.size, self.n = np.zeros(1024, np.int64), np.zeros((1024, k)), np.zeros(1024), 0
-
-    def _learn(self, word: str) -> int:
-        if self.n == len(self.head):
-            self.head, self.size = np.concatenate((self.head, self.head * 0)), np.concatenate((self.size, self.size * 0))
-            self.part = np.concatenate((self.part, self.part * 0))
-        f = word_features(word, len(self.model.table))
-        self.head[self.n], self.part[self.n], self.size[self.n] = f[0], self.model.table[f].sum(axis=0), len(f)
-        self.known[word] = self.n
-        self.n += 1
-        return self.n - 1
-
-    def __call__(self, text: str) -> np.ndarray:
-        """Probabilities of the labels."""
-        if self.n > MEMO_ENTRIES:
-            self._clear()
-        words, total, size = text.split(), 0.0, 0.0
-        if words:
-            known, learn = self.known, self._learn
-            ids = np.fromiter([known[w] if w in known else learn(w) for w in words], np.int64, len(words))
-            count = np.bincount(ids, minlength=self.n)
-            seen = np.flatnonzero(count)
-            total = (self.part[seen] * count[seen, None]).sum(axis=0)
-            size = (self.size[seen] * count[seen]).sum()
-            if len(ids) > 1:
-                total = total + self.model.table[pair_features(self.head[ids], len(self.model.table))].sum(axis=0)
-                size += len(ids) - 1
-        return softmax(self.model.bias + (total / size if size else 0.0))
+        self.model = model
+        super().__init__()
+
+    def clear(self) -> None:
+        super().clear()
+        self.head, self.part, self.size = np.zeros(0, np.int64), np.zeros((0, self.model.table.shape[1])), np.zeros(0)
+
+    def learn(self, tokens: list[str]) -> None:
+        buckets, places, own = hashed_grams(tokens, LENGTHS, len(self.model.table))
+        self.known.update(zip(tokens, range(len(self.head), len(self.head) + len(tokens)), strict=True))
+        self.head = grown(self.head, own)
+        self.size = grown(self.size, np.bincount(places, minlength=len(tokens)).astype(float))
+        part = [np.bincount(places, self.model.table[buckets, k], len(tokens)) for k in range(self.model.table.shape[1])]
+        self.part = grown(self.part, np.stack(part, axis=1))
+
+    def __call__(self, texts: list[str]) -> list[np.ndarray]:
+        """Probabilities of the labels, for each text."""
+        out, table = [], self.model.table
+        for rows in self.rows([t.split() for t in texts]):
+            mean = 0.0
+            if len(rows):
+                total, size = self.part[rows].sum(axis=0), self.size[rows].sum() + len(rows) - 1
+                if len(rows) > 1:
+                    total = total + table[pair_features(self.head[rows], len(table))].sum(axis=0)
+                mean = total / size
+            out.append(softmax(self.model.bias + mean))
+        return out
 
 
 def softmax(z: np.ndarray) -> np.ndarray:
@@ -108,11 +93,13 @@ def document_features(text: str, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     words = text.split()
     if not words:
         return np.zeros(0, np.int64), np.zeros(0)
-    parts: dict[str, np.ndarray] = {}
-    every = [parts[w] if w in parts else parts.setdefault(w, word_features(w, buckets)) for w in words]
-    f = np.concatenate([*every, pair_features(np.array([e[0] for e in every]), buckets)])
-    found, n = np.unique(f, return_counts=True)
-    return found, n / len(f)
+    number: dict[str, int] = {}
+    ids = np.array([number.setdefault(w, len(number)) for w in words])
+    f, places, own = hashed_grams(list(number), LENGTHS, buckets)
+    pairs = pair_features(own[ids], buckets)
+    weights = np.concatenate((np.bincount(ids)[places], np.ones(len(pairs))))
+    found, inverse = np.unique(np.concatenate((f, pairs)), return_inverse=True)
+    return found, np.bincount(inverse, weights) / weights.sum()
 
 
 def train(rows: list[tuple[str, object]], prior: dict | None = None, buckets: int = BUCKETS, dims: int = DIMENSIONS, epochs: int = EPOCHS, rate: float = RATE, seed: int = 7) -> SubwordModel:
@@ -170,7 +157,7 @@ def classify(docs: DataFrame, model: SubwordModel, positive) -> DataFrame:
         place = shared.value.labels.index(positive) if positive in shared.value.labels else None
         alone = 0.5 if not shared.value.labels else 0.0
         for batch in batches:
-            yield {"doc_id": batch.column(0), "score": [float(reader(t)[place]) if place is not None else alone for t in strings(batch.column(1))]}
+            yield {"doc_id": batch.column(0), "score": [float(p[place]) if place is not None else alone for p in reader(strings(batch.column(1)))]}
 
     return map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), run, "doc_id bigint, score double")
 
