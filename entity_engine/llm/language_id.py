@@ -9,7 +9,6 @@ posterior; a text's language is the one with most posterior mass, its share the
 from __future__ import annotations
 
 import re
-import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -18,7 +17,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import MEMO_ENTRIES, crc_mod, load, map_texts, sample_ids, strings, training_texts
+from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, strings, training_texts
 
 BUCKETS = 1 << 16
 #: Labelled rows of each language that the model is trained on, and the characters of each that are read: the
@@ -36,13 +35,13 @@ def plain(token: str) -> str:
     return _NO_LETTERS.sub("", token.lower())
 
 
-def word_features(word: str, lexicon: dict[str, int], buckets: int) -> np.ndarray:
-    found = [f"p{word[:k]}" for k in (1, 2, 3)] + [f"s{word[-k:]}" for k in (1, 2, 3)]
-    marked = f"^{word[:64]}$"
-    found += [f"g{marked[i : i + n]}" for n in (2, 3) for i in range(len(marked) - n + 1)]
-    if word in lexicon:
-        found += [f"l{lexicon[word]}"] * 2
-    return np.array([zlib.crc32(f.encode("utf-8", "replace")) % buckets for f in found], np.int64)
+def word_features(words: list[str], lexicon: dict[str, int], buckets: int) -> tuple[np.ndarray, np.ndarray]:
+    """(bucket, word's place) of all words' features."""
+    found, places, _ = hashed_grams(words, (2, 3), buckets, affixes=3)
+    listed = [(i, lexicon[w]) for i, w in enumerate(words) if w in lexicon]
+    of, langs = (np.array(x, np.int64) for x in zip(*listed, strict=True)) if listed else (np.zeros(0, np.int64),) * 2
+    # a word of a lexicon bears its language's feature twice
+    return np.concatenate((found, langs, langs)), np.concatenate((places, of, of))
 
 
 def ragged(lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -101,38 +100,31 @@ class CrfModel:
         return {k: v for k, v in self.__dict__.items() if k != "_reader"}
 
 
-class Reader:
+class Reader(Vocabulary):
     """Posteriors of texts; the emission of a word seen before costs a lookup."""
 
     def __init__(self, model: CrfModel):
-        self.model, self.known = model, {}
-        self._clear()
-
-    def _clear(self) -> None:
-        self.known.clear()
-        self.rows, self.n = np.zeros((4096, len(self.model.labels)), np.float32), 1  # row 0: no letter
-
-    def _learn(self, token: str) -> int:
-        word = plain(token)
-        if not word:
-            self.known[token] = 0
-            return 0
-        if self.n == len(self.rows):
-            self.rows = np.concatenate((self.rows, np.zeros_like(self.rows)))
-        self.rows[self.n] = self.model.weights[word_features(word, self.model.lexicon, len(self.model.weights))].sum(axis=0)
-        self.known[token] = self.n
-        self.n += 1
-        return self.n - 1
-
-    def ids(self, text: str) -> np.ndarray:
-        known, learn = self.known, self._learn
-        return np.array([known[w] if w in known else learn(w) for w in text.split()], np.int32)
+        self.model = model
+        super().__init__()
+
+    def clear(self) -> None:
+        super().clear()
+        self.words: dict[str, int] = {"": 0}
+        self.emission = np.zeros((1, len(self.model.labels)), np.float32)  # row 0: no letter
+
+    def learn(self, tokens: list[str]) -> None:
+        cores = [plain(t) for t in tokens]
+        new = sorted(set(cores) - self.words.keys())
+        if new:
+            buckets, places = word_features(new, self.model.lexicon, len(self.model.weights))
+            self.words.update(zip(new, range(len(self.emission), len(self.emission) + len(new)), strict=True))
+            rows = [np.bincount(places, self.model.weights[buckets, k], len(new)) for k in range(len(self.model.labels))]
+            self.emission = grown(self.emission, np.stack(rows, axis=1).astype(np.float32)) if rows else np.zeros((len(self.emission) + len(new), 0), np.float32)
+        self.known.update(zip(tokens, map(self.words.__getitem__, cores), strict=True))
 
     def __call__(self, texts: list[str]) -> list[tuple[np.ndarray, np.ndarray] | None]:
         """(posterior of each word, which words have letters) of each text; None without any letter."""
-        if self.n > MEMO_ENTRIES:
-            self._clear()
-        ids = [self.ids(t) for t in texts]
+        ids = self.rows([t.split() for t in texts])
         out: list = [None] * len(texts)
         live = sorted((i for i, x in enumerate(ids) if x.any()), key=lambda i: -len(ids[i]))
         if not live or not self.model.labels:
@@ -141,7 +133,7 @@ class Reader:
         flat = np.concatenate([ids[i] for i in live])
         _, _, place = ragged(lengths)
         emission = np.empty((len(flat), len(self.model.labels)), np.float32)
-        emission[place] = self.rows[flat]
+        emission[place] = self.emission[flat]
         post, _ = forward_backward(emission, self.model.transition.astype(np.float32), lengths)
         post = post[place]
         at = np.concatenate(([0], np.cumsum(lengths)))
@@ -168,7 +160,6 @@ def train(rows: list[tuple[str, str]], buckets: int = BUCKETS, epochs: int = EPO
     n = len(labels)
     weights, squares = np.zeros((buckets, n)), np.full((buckets, n), 1e-3)
     transition, transition_squares = np.eye(n) * 1.0, np.full((n, n), 1e-3)
-    features: dict[str, np.ndarray] = {}
     rng = np.random.default_rng(seed)
     for _ in range(epochs if n > 1 else 0):
         order = rng.permutation(len(texts))
@@ -177,10 +168,8 @@ def train(rows: list[tuple[str, str]], buckets: int = BUCKETS, epochs: int = EPO
             lengths = np.array([len(x[0]) for x in batch])
             types: dict[str, int] = {}
             ids = np.array([types.setdefault(w, len(types)) for words, _ in batch for w in words])
-            each = [features[w] if w in features else features.setdefault(w, word_features(w, lexicon, buckets)) for w in types]
-            sizes = np.array([len(f) for f in each])
-            every = np.concatenate(each)
-            emission_of = np.add.reduceat(weights[every], np.cumsum(sizes) - sizes, axis=0)
+            every, places = word_features(list(types), lexicon, buckets)
+            emission_of = np.stack([np.bincount(places, weights[every, k], len(types)) for k in range(n)], axis=1)
             _, _, place = ragged(lengths)
             emission = np.empty((len(ids), n))
             emission[place] = emission_of[ids]
@@ -189,7 +178,7 @@ def train(rows: list[tuple[str, str]], buckets: int = BUCKETS, epochs: int = EPO
             grad = -post[place]
             grad[np.arange(len(ids)), gold] += 1
             by_type = np.stack([np.bincount(ids, grad[:, k], len(types)) for k in range(n)], axis=1)
-            by_feature = np.repeat(by_type, sizes, axis=0)
+            by_feature = by_type[places]
             touched, inverse = np.unique(every, return_inverse=True)
             g = np.stack([np.bincount(inverse, by_feature[:, k], len(touched)) for k in range(n)], axis=1) / len(ids) - 1e-6 * weights[touched]
             squares[touched] += g**2
