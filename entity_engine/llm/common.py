@@ -53,14 +53,29 @@ class Vocabulary:
         """Give each token a row (an entry in ``known``)."""
         raise NotImplementedError
 
-    def rows(self, texts: list[list]) -> list[np.ndarray]:
+    def rows(self, tokens: pa.ListArray) -> list[np.ndarray]:
+        """The rows of each text's tokens, empty tokens left out. Tokens are numbered by Arrow; Python sees each
+        different token of the slice once."""
         if len(self.known) > self.entries:
             self.clear()
-        fresh = set().union(*texts) - self.known.keys()
+        coded = tokens.flatten().dictionary_encode()
+        unique = coded.dictionary.to_pylist()
+        fresh = list(set(unique) - self.known.keys() - {""})
         if fresh:
-            self.learn(sorted(fresh))
-        get = self.known.__getitem__
-        return [np.fromiter(map(get, t), np.int32, len(t)) for t in texts]
+            self.learn(fresh)
+        place = np.fromiter((self.known.get(t, -1) for t in unique), np.int32, len(unique))
+        flat_rows = place[coded.indices.to_numpy(zero_copy_only=False)] if len(unique) else np.zeros(0, np.int32)
+        offsets = tokens.offsets.to_numpy() - (tokens.offsets[0].as_py() if len(tokens.offsets) else 0)
+        filled = flat_rows >= 0
+        if not filled.all():
+            offsets = np.concatenate(([0], np.cumsum(filled)))[offsets]
+            flat_rows = flat_rows[filled]
+        return [flat_rows[a:b] for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
+
+
+def split(texts: pa.Array | list) -> pa.ListArray:
+    """Tokens of each text, by white space. Nulls have none."""
+    return pc.utf8_split_whitespace(pc.fill_null(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string()), ""))
 
 
 def grown(table: np.ndarray, rows: np.ndarray) -> np.ndarray:

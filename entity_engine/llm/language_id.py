@@ -14,10 +14,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, strings, training_texts
+from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, split, training_texts
 
 BUCKETS = 1 << 16
 #: Labelled rows of each language that the model is trained on, and the characters of each that are read: the
@@ -122,9 +123,9 @@ class Reader(Vocabulary):
             self.emission = grown(self.emission, np.stack(rows, axis=1).astype(np.float32)) if rows else np.zeros((len(self.emission) + len(new), 0), np.float32)
         self.known.update(zip(tokens, map(self.words.__getitem__, cores), strict=True))
 
-    def __call__(self, texts: list[str]) -> list[tuple[np.ndarray, np.ndarray] | None]:
+    def __call__(self, texts: pa.Array | list) -> list[tuple[np.ndarray, np.ndarray] | None]:
         """(posterior of each word, which words have letters) of each text; None without any letter."""
-        ids = self.rows([t.split() for t in texts])
+        ids = self.rows(split(texts))
         out: list = [None] * len(texts)
         live = sorted((i for i, x in enumerate(ids) if x.any()), key=lambda i: -len(ids[i]))
         if not live or not self.model.labels:
@@ -209,7 +210,7 @@ def identify(docs: DataFrame, model: CrfModel) -> DataFrame:
         reader = model.reader()
         for batch in batches:
             langs, scores, passages = [], [], []
-            for found in reader(strings(batch.column(1))):
+            for found in reader(batch.column(1)):
                 if found is None:
                     langs.append(UNKNOWN)
                     scores.append(0.0)

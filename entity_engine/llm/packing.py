@@ -7,18 +7,19 @@ equal lengths (split in powers of two), and the counts are read back from the bi
 
 from __future__ import annotations
 
-import re
 from collections import defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
 from heapq import heapify, heappop, heappush
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Vocabulary, flat, grown, load, map_texts, strings
+from entity_engine.llm.common import Vocabulary, flat, grown, load, map_texts
 
 CAPACITY, END_ID = 4096, 2
 #: Tokens gathered before windows are closed: the memory bound of a task.
@@ -159,14 +160,14 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-#: Letters that every step of the tokenizer treats alone, then marks without an apostrophe.
-_PLAIN = re.compile(r"([A-Za-z\u00C0-\u00D6\u00D8-\u00F6\u00F8-\u00FF]+)([!-&(-/:-@\[-`{-~]*)")
+#: Marks (no apostrophe, no '>' that ends a special token) after a letter that every step of the tokenizer treats alone.
+_TAIL = r"([A-Za-zÀ-ÖØ-öø-ÿ])([!-&(-/:-=?@\[-`{-~]+)( |$)"
 
 
 class Encoder(Vocabulary):
-    """Ids of texts. The tokenizer drops white space and never joins across it, so a text's ids are those of its
-    blank-separated parts in turn. A part that is a plain word and marks after it is split further, into the
-    lower-cased word and the marks, as the tokenizer does; other parts go to it whole."""
+    """Ids of texts. The tokenizer puts letters in lower case, drops white space, never joins across it, and parts a
+    letter from marks after it. So texts are put in lower case (A-Z), cut at blanks and before such marks, and their ids are
+    those of the parts in turn. Texts that may hold a special token keep their case."""
 
     def __init__(self, path: str):
         import os
@@ -179,27 +180,28 @@ class Encoder(Vocabulary):
 
     def clear(self) -> None:
         super().clear()
-        self.pieces: dict[str, tuple[int, ...]] = {"": ()}
         self.flat, self.starts, self.sizes = np.zeros(0, "<u4"), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
     def learn(self, tokens: list[str]) -> None:
-        split = [(m[1].lower(), m[2]) if (m := _PLAIN.fullmatch(t)) else (t, "") for t in tokens]
-        new = list({x for pair in split for x in pair} - self.pieces.keys())
-        for piece, got in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.pieces[piece] = tuple(got.ids)
-        ids = [self.pieces[a] + self.pieces[b] for a, b in split]
+        ids = [x.ids for x in self.tokenizer.encode_batch_fast(tokens, add_special_tokens=False)]
         self.known.update(zip(tokens, range(len(self.sizes), len(self.sizes) + len(tokens)), strict=True))
         sizes = np.fromiter(map(len, ids), np.int64, len(ids))
         self.starts = grown(self.starts, len(self.flat) + np.cumsum(sizes) - sizes)
         self.sizes = grown(self.sizes, sizes)
         self.flat = grown(self.flat, np.fromiter(flat(ids), "<u4", int(sizes.sum())))
 
-    def __call__(self, texts: list[str], end: int | None = END_ID) -> list[np.ndarray]:
+    def parts(self, texts: pa.Array | list) -> pa.ListArray:
+        column = pc.fill_null(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string()), "")
+        column = pc.if_else(pc.match_substring(column, "<|"), column, pc.ascii_lower(column))
+        column = pc.replace_substring_regex(pc.replace_substring(column, "\n", " "), _TAIL, r"\1 \2\3")
+        return pc.split_pattern(column, " ")
+
+    def __call__(self, texts: pa.Array | list, end: int | None = END_ID) -> list[np.ndarray]:
         out = []
-        for rows in self.rows([t.replace("\n", " ").split(" ") for t in texts]):
+        for rows in self.rows(self.parts(texts)):
             sizes = self.sizes[rows]
             stop = np.cumsum(sizes)
-            n = int(stop[-1])
+            n = int(stop[-1]) if len(stop) else 0
             ids = np.empty(n + (end is not None), "<u4")
             ids[:n] = self.flat[np.repeat(self.starts[rows] - stop + sizes, sizes) + np.arange(n)]
             if end is not None:
@@ -229,7 +231,7 @@ def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end
         encode = encoder(path)
         packer = Packer(capacity, TaskContext.get().partitionId() << 36)
         for batch in batches:
-            for doc_id, ids in zip(batch.column(0).to_pylist(), encode(strings(batch.column(1)), end_id), strict=True):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), encode(batch.column(1), end_id), strict=True):
                 packer.add((doc_id, ids, len(ids)))
             if packer.total >= BLOCK_TOKENS:
                 packer.drain()

@@ -12,10 +12,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, strings, training_texts
+from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, split, training_texts
 
 BUCKETS, DIMENSIONS, EPOCHS, RATE = 1 << 18, 12, 12, 0.25
 #: Character n-grams of a word with its end marks.
@@ -69,10 +70,10 @@ class Reader(Vocabulary):
         part = [np.bincount(places, self.model.table[buckets, k], len(tokens)) for k in range(self.model.table.shape[1])]
         self.part = grown(self.part, np.stack(part, axis=1))
 
-    def __call__(self, texts: list[str]) -> list[np.ndarray]:
+    def __call__(self, texts: pa.Array | list) -> list[np.ndarray]:
         """Probabilities of the labels, for each text."""
         out, table = [], self.model.table
-        for rows in self.rows([t.split() for t in texts]):
+        for rows in self.rows(split(texts)):
             mean = 0.0
             if len(rows):
                 total, size = self.part[rows].sum(axis=0), self.size[rows].sum() + len(rows) - 1
@@ -157,7 +158,7 @@ def classify(docs: DataFrame, model: SubwordModel, positive) -> DataFrame:
         place = shared.value.labels.index(positive) if positive in shared.value.labels else None
         alone = 0.5 if not shared.value.labels else 0.0
         for batch in batches:
-            yield {"doc_id": batch.column(0), "score": [float(p[place]) if place is not None else alone for p in reader(strings(batch.column(1)))]}
+            yield {"doc_id": batch.column(0), "score": [float(p[place]) if place is not None else alone for p in reader(batch.column(1))]}
 
     return map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), run, "doc_id bigint, score double")
 
