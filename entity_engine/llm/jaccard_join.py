@@ -35,6 +35,8 @@ from entity_engine.sources.tables import materialize
 RING = 1.7
 #: Members up to which a cell's open pairs are listed directly.
 SMALL = 32
+#: 64-bit words of a set's parity sketch.
+PARITY_WORDS = 8
 
 _LOWER = bytes(c + 32 if 0x41 <= c <= 0x5A else c for c in range(256))
 _M1, _M2, _M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -153,15 +155,23 @@ def signatures(docs: DataFrame, n: int, t: float) -> DataFrame:
     return map_texts(_texts(docs), run, "doc_id bigint, n_shingles bigint, set_id bigint, keys array<bigint>")
 
 
+def parities(shingles: np.ndarray) -> np.ndarray:
+    """A set's sketch: for each of 64 * PARITY_WORDS bits, whether an odd number of its shingles falls on it. The sketch of a
+    symmetric difference is the exclusive or of the two sketches, so the bits in which sketches differ never exceed it."""
+    bits = np.bincount((shingles >> np.uint64(20)) % np.uint64(64 * PARITY_WORDS), minlength=64 * PARITY_WORDS) & 1
+    return np.packbits(bits.astype(np.uint8)).view(">i8").astype(np.int64)
+
+
 def shingle_sets(docs: DataFrame, n: int) -> DataFrame:
-    """set_id, shingles of each row of ``docs`` (doc_id: the set's id, text)."""
+    """set_id, shingles, parities of each row of ``docs`` (doc_id: the set's id, text)."""
 
     def run(batches) -> Iterator[dict]:
         shingle = _shingler(n)
         for batch in batches:
-            yield {"set_id": batch.column(0), "shingles": [shingle(t).astype(np.int64) for t in raw(batch.column(1))]}
+            found = [shingle(t) for t in raw(batch.column(1))]
+            yield {"set_id": batch.column(0), "shingles": [s.astype(np.int64) for s in found], "parities": [parities(s) for s in found]}
 
-    return map_texts(docs, run, "set_id bigint, shingles array<bigint>")
+    return map_texts(docs, run, "set_id bigint, shingles array<bigint>, parities array<bigint>")
 
 
 _SHINGLERS: dict[int, Shingler] = {}
@@ -194,15 +204,19 @@ def _open_pairs(near: DataFrame, comps: DataFrame, sets: DataFrame, t: float) ->
     difference does not change, but each set is now the few shingles by which it differs from the pivot. Two
     sets that are near and not both near the origin share most of those, so they meet in a rare one: the set
     nearer the origin looks under its D/2 + 1 rarest differences, the other one under its D + 1 rarest, D being the
-    most by which it can differ from a partner.
+    most by which it can differ from a partner. Pairs whose parity sketches differ too much are left out.
     """
     cell = near.select(F.col("a").alias("pivot"), F.col("b").alias("set_id"), (F.col("na") + F.col("nb") - 2 * F.col("inter")).alias("d"), F.col("nb").alias("size"))
     cell = cell.join(comps, cell.set_id == comps.rid, "left").select("pivot", "set_id", "d", "size", F.coalesce("comp", "set_id").alias("comp"))
     several = cell.groupBy("pivot").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.count(F.lit(1)).alias("n")).filter("c1 < c2").select("pivot", "n")
-    cell = materialize(cell.join(several, "pivot"), "open")
+    marks = [f"m{i}" for i in range(PARITY_WORDS)]
+    sketch = sets.select("set_id", *[F.col("parities")[i].alias(m) for i, m in enumerate(marks)])
+    cell = materialize(cell.join(several, "pivot").join(sketch, "set_id"), "open")
     reach = F.lit((1 - t) / (1 + t)) * (F.col("size_a") + F.col("size_b")) + 1e-6
     apart = (F.col("comp_a") != F.col("comp_b")) & (F.abs(F.col("d_a") - F.col("d_b")) <= reach) & (F.abs(F.col("size_a") - F.col("size_b")) <= reach)
-    names = ("set_id", "comp", "d", "size")
+    differing = sum((F.bit_count(F.col(f"{m}_a").bitwiseXOR(F.col(f"{m}_b"))) for m in marks[1:]), F.bit_count(F.col("m0_a").bitwiseXOR(F.col("m0_b"))))
+    apart = apart & (differing <= reach)
+    names = ("set_id", "comp", "d", "size", *marks)
 
     def side(df: DataFrame, end: str, *keys) -> DataFrame:
         return df.select(*keys, *[F.col(c).alias(f"{c}_{end}") for c in names])
