@@ -254,7 +254,7 @@ class Page:
 
     def _in_item(self, tag: str) -> bool:
         """A list inside a list item stands close to it."""
-        return tag in ("ul", "ol", "menu", "dir") and bool(self.indent)
+        return tag in ("ul", "ol", "menu", "dir") and bool(self.indent or self.mark)
 
     def _leave(self, node: Node, memo) -> None:
         if node.tag in BLOCKS:
