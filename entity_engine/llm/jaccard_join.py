@@ -35,6 +35,8 @@ from entity_engine.sources.tables import materialize
 RING = 1.7
 #: Members up to which a cell's open pairs are listed directly.
 SMALL = 32
+#: Links that one task reduces to a spanning forest.
+FOREST_LINKS = 50_000
 #: 64-bit words of a set's parity sketch.
 PARITY_WORDS = 8
 
@@ -181,6 +183,34 @@ def _shingler(n: int) -> Shingler:
     return _SHINGLERS.setdefault(n, Shingler(n))
 
 
+def spanning(links: DataFrame) -> DataFrame:
+    """A part of ``links`` (a, b) with the same components: in a task of about FOREST_LINKS links, those that join
+    nothing new are left out. Dense groups come down to a few times their members."""
+    links = materialize(links, "links")
+
+    def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        root: dict[int, int] = {}
+
+        def find(x: int) -> int:
+            top = x
+            while root.setdefault(top, top) != top:
+                top = root[top]
+            while root[x] != top:
+                root[x], x = top, root[x]
+            return top
+
+        for batch in batches:
+            kept = []
+            for i, (a, b) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
+                x, y = find(a), find(b)
+                if x != y:
+                    root[max(x, y)] = min(x, y)
+                    kept.append(i)
+            yield batch.take(pa.array(kept, pa.int64()))
+
+    return materialize(links.repartition(links.count() // FOREST_LINKS + 1).mapInArrow(forest, "a bigint, b bigint"), "links")
+
+
 def _similar(inter: Column, a: Column, b: Column, percent: int) -> Column:
     return 100 * inter >= percent * (a + b - inter)
 
@@ -269,12 +299,12 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     sets = materialize(shingle_sets(texts, n), "sets")
 
     near = materialize(_verified(pairs, sets, percent), "verified")
-    links = near.filter("linked").select("a", "b")
+    links = spanning(near.filter("linked").select("a", "b"))
     comps = materialize(connected_components(links), "components")
 
     rest = materialize(_open_pairs(near, comps, sets, t), "pairs")
     if not rest.isEmpty():
-        more = _verified(rest, sets, percent).filter("linked").select("a", "b")
+        more = spanning(_verified(rest, sets, percent).filter("linked").select("a", "b"))
         comps = materialize(connected_components(links.union(more)), "components")
 
     grouped = firsts.join(comps, firsts.set_id == comps.rid, "left").select("set_id", "first", F.coalesce("comp", "set_id").alias("comp"))
