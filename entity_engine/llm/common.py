@@ -42,7 +42,7 @@ class Vocabulary:
     """token -> row of tables that a subclass keeps. Tokens new in a slice of texts are learned together, so that
     the work on them is vectorised; rows are forgotten, between slices only, beyond ``entries``."""
 
-    def __init__(self, entries: int = 3 * MEMO_ENTRIES):
+    def __init__(self, entries: int = MEMO_ENTRIES):
         self.known, self.entries = {}, entries
         self.clear()
 

@@ -23,7 +23,7 @@ LOWER_BAND, UPPER_BAND = 6.0, 6.0
 #: N-grams that a broadcast model may hold; a larger one is joined (score_by_join).
 MAX_MODEL_ROWS = 24_000_000
 #: Bytes counted at a time in a task.
-BLOCK_BYTES = 8 << 20
+BLOCK_BYTES = 3 << 20
 #: Documents a language needs before its bands reject anything.
 LEAST_DOCUMENTS = 50
 #: Bytes of a passage that may be in another language than its document.
