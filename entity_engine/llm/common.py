@@ -13,6 +13,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+#: Rows of an Arrow batch on its way to Python: texts are long, and a task holds several batches at a time.
+BATCH_ROWS = 1000
 #: Rows a slice of an Arrow batch may have, and bytes of text after which a slice ends.
 SLICE_ROWS, SLICE_BYTES = 2048, 8 << 20
 #: Entries after which a word memo starts afresh. A memo only saves time: its content never changes a result.
@@ -192,6 +194,9 @@ def map_texts(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[d
     """``df`` through an Arrow map. ``fn`` gets slices (see :func:`slices`; the text is column 1) and yields
     dicts of columns."""
     schema = schema_of(schema) if isinstance(schema, str) else schema
+    rows = "spark.sql.execution.arrow.maxRecordsPerBatch"  # a run-time setting; a lower one of the session stays
+    if not 0 < int(df.sparkSession.conf.get(rows)) <= BATCH_ROWS:
+        df.sparkSession.conf.set(rows, str(BATCH_ROWS))
     arrow = pa.schema([(f.name, _arrow(f.dataType)) for f in schema.fields])
 
     def run(batches):

@@ -271,9 +271,10 @@ def quality_rules(docs: DataFrame, order: int = ORDER, keep: tuple = ()) -> Data
     table gives an empty result. The bands of a language with fewer than LEAST_DOCUMENTS documents reject nothing.
     """
     model = materialize(kneser_ney(count_ngrams(docs, order), order), "ngrams")
-    scored = materialize(score(docs, model, order, keep), "scored")
-    limits = bands(scored)
-    judged = scored.withColumn("base_failed", _base_failed()).join(F.broadcast(limits), "lang", "left")
+    scored = materialize(score(docs, model, order), "scored")
+    limits = materialize(bands(scored), "bands")
+    # rows that are carried along are scored again rather than written with the scores
+    judged = (score(docs, model, order, keep) if keep else scored).withColumn("base_failed", _base_failed()).join(F.broadcast(limits), "lang", "left")
     inside = F.coalesce((F.col("log_ppl") >= F.col("low")) & (F.col("log_ppl") <= F.col("high")), F.lit(True))
     return judged.withColumn("kept", ~F.col("base_failed") & inside)
 
