@@ -11,8 +11,9 @@ near in it: |A ^ B| <= (1-t)/(1+t) (|A|+|B|). Three steps use that.
    is a pivot at distance zero from its members: a region (class, content). Pivots picked among
    documents would not do at this level: unrelated texts all lie at the same distance from each other,
    and every boundary window would take in everything.
-3. Inside a region, its least set is the pivot. Members near it link at once; members of one component are
-   done with each other; what the triangle inequality leaves open around the pivot is joined again with
+3. Inside a region, its least set is the pivot. Members near it link at once; in a large region so do those
+   near a second pivot, the member nearest to the first. Members of one component are done with each other;
+   what the triangle inequality leaves open around the first pivot is joined again with
    the pivot as the origin (see _open_pairs). So a group of thousands of near copies costs a few
    comparisons a member, not one a pair, and no link between components is missed.
 """
@@ -225,6 +226,22 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return got.withColumn("linked", _similar(F.col("inter"), F.col("na"), F.col("nb"), percent))
 
 
+def _centre_pairs(near: DataFrame) -> DataFrame:
+    """(a, b): the centre of each cell of more than SMALL members with those members that its pivot leaves alone.
+
+    The pivot is any member of a region. In a group of edited copies it is mostly a copy, about twice as far from the
+    other copies as from their common text, so few link with it. The member nearest to the pivot is taken for the
+    centre: in such a group it is the common text, or close to it, and one comparison a member links most of them.
+    A poor centre costs those comparisons; no link depends on it.
+    """
+    cell = near.select(F.col("a").alias("pivot"), F.col("b").alias("set_id"), (F.col("na") + F.col("nb") - 2 * F.col("inter")).alias("d"), "linked")
+    nearest = F.min(F.struct("d", "set_id", "linked")).alias("nearest")
+    centre = cell.groupBy("pivot").agg(nearest, F.count(F.lit(1)).alias("n"), F.min("linked").alias("all_linked"))
+    centre = centre.filter((F.col("n") > SMALL) & ~F.col("all_linked")).select("pivot", F.col("nearest.set_id").alias("centre"), F.col("nearest.linked").alias("known"))
+    alone = cell.join(centre, "pivot").filter((~F.col("linked") | ~F.col("known")) & (F.col("set_id") != F.col("centre")))
+    return alone.select(F.least("set_id", "centre").alias("a"), F.greatest("set_id", "centre").alias("b")).distinct()
+
+
 def _open_pairs(near: DataFrame, comps: DataFrame, sets: DataFrame, t: float) -> DataFrame:
     """(a, b): the pairs that the pivots leave open, once each.
 
@@ -299,7 +316,8 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     sets = materialize(shingle_sets(texts, n), "sets")
 
     near = materialize(_verified(pairs, sets, percent), "verified")
-    links = spanning(near.filter("linked").select("a", "b"))
+    central = _verified(_centre_pairs(near), sets, percent)
+    links = spanning(near.union(central).filter("linked").select("a", "b"))
     comps = materialize(connected_components(links), "components")
 
     rest = materialize(_open_pairs(near, comps, sets, t), "pairs")
