@@ -2,20 +2,23 @@
 
 Around each value found (a protected entity) the words of a window are its context. Over the whole corpus
 a term reveals an entity when seeing the term nearly settles that the entity is near: its pointwise mutual
-information comes close to the entity's own information content, over enough different contexts. Terms beyond
-the thresholds are generalised, the strongest removed.
+information comes close to the entity's own information content. Frequencies are those of documents, with or
+without values; few different contexts draw the estimate towards chance. Terms beyond the thresholds are
+generalised, the strongest removed, wherever they stand in a document with the entity.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_left, bisect_right
+from collections import Counter
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import LETTER, ROW, load, map_texts, packed, schema_of, strings, unpacked
+from entity_engine.llm.common import LETTER, ROW, Memo, load, map_texts, packed, schema_of, strings, unpacked
 from entity_engine.sources.tables import materialize
 
 KINDS = ("email", "ip", "card", "phone")
@@ -23,8 +26,10 @@ KINDS = ("email", "ip", "card", "phone")
 CONTEXT = 8
 #: Share of an entity's information (PMI / information content) from which a term is generalised, and removed.
 GENERALISE, REMOVE = 0.8, 0.95
-#: Different contexts of an entity in which a term must stand.
-SUPPORT = 3
+#: Different contexts that chance counts for when a term's share of an entity is estimated.
+PRIOR = 1.0
+#: Terms that a task counts before it hands them on.
+COUNTED = 300_000
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -79,24 +84,36 @@ def term_of(word: str) -> str:
     return word if LETTER.search(word) else ""
 
 
-def contexts(text: str, spans: list[tuple[int, int, int]], width: int = CONTEXT) -> Iterator[tuple[str, str, str, int, int]]:
-    """(entity, context's digest, term, start, end) around each span."""
+def words_of(text: str, spans: list[tuple[int, int, int]]) -> list[tuple[str, int, int]]:
+    """(term, start, end) of each word; '' for one without letters and for one that a span touches."""
+    out, i, reach = [], 0, -1
+    for m in _WORD.finditer(text):
+        a, b = m.span()
+        while i < len(spans) and spans[i][0] < b:
+            reach = max(reach, spans[i][2])
+            i += 1
+        out.append(("" if reach > a else term_of(m[0]), a, b))
+    return out
+
+
+def contexts(text: str, spans: list[tuple[int, int, int]], words: list[tuple[str, int, int]], width: int = CONTEXT) -> Iterator[tuple[str, str, str]]:
+    """(entity, context's digest, term) around each span; a term is '' where the context has none."""
+    starts, ends = [w[1] for w in words], [w[2] for w in words]
     for start, kind, end in spans:
-        # a window of bounded reach: words are at most 64 characters here, longer ones end it
-        left = [(m.group(), m.start(), m.end()) for m in _WORD.finditer(text, max(0, start - 64 * width), start)][-width:]
-        right = [(m.group(), m.start(), m.end()) for m in _WORD.finditer(text, end, min(len(text), end + 64 * width))][:width]
+        left, right = bisect_right(ends, start), bisect_left(starts, end)
+        near = (*words[max(0, left - width) : left], *words[right : right + width])
         entity = f"{KINDS[kind]}:{text[start:end].lower()}"
-        digest = hashlib.md5(" ".join(w[0] for w in (*left, *right)).encode("utf-8", "replace")).hexdigest()[:16]
-        for word, a, b in (*left, *right):
-            if (term := term_of(word)) and not any(s < b and a < e for s, _, e in spans):
-                yield entity, digest, term, a, b
+        digest = hashlib.md5(" ".join(text[a:b] for _, a, b in near).encode("utf-8", "replace")).hexdigest()[:16]
+        for term in {w[0] for w in near} or {""}:
+            yield entity, digest, term
 
 
 BASE = "doc_id bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base array<string>"
 
 
 def base_rows(docs: DataFrame, keep: tuple = ()) -> DataFrame:
-    """doc_id, the counts, ``base`` (kind:start:end strings) and ``context`` structs of each document."""
+    """doc_id, the counts and ``base`` (kind:start:end strings) of each document; for those with values also the text,
+    its ``terms`` and the ``context`` structs."""
 
     def run(batches) -> Iterator[dict]:
         for batch in batches:
@@ -105,56 +122,90 @@ def base_rows(docs: DataFrame, keep: tuple = ()) -> DataFrame:
             out = {c: batch.column(c) for c in ("doc_id", "row", *keep)}
             out |= {f"n_{k}": [sum(s[1] == i for s in f) for f in found] for i, k in enumerate(KINDS)}
             out["base"] = [[f"{KINDS[k]}:{a}:{b}" for a, k, b in f] for f in found]
-            out["context"] = [[dict(zip(("entity", "digest", "term", "start", "end"), c, strict=True)) for c in contexts(t, f)] if f else [] for t, f in zip(texts, found, strict=True)]
+            out |= {"found_in": [], "terms": [], "context": []}
+            for text, f in zip(texts, found, strict=True):
+                words = words_of(text, f) if f else []
+                out["found_in"].append(text if f else None)
+                out["terms"].append(sorted({w[0] for w in words} - {""}))
+                out["context"].append([dict(zip(("entity", "digest", "term"), c, strict=True)) for c in sorted(set(contexts(text, f, words)))])
             yield out
 
-    schema = schema_of(f"{BASE}, row bigint, context array<struct<entity:string,digest:string,term:string,start:bigint,end:bigint>>", docs, keep)
+    schema = schema_of(f"{BASE}, row bigint, found_in string, terms array<string>, context array<struct<entity:string,digest:string,term:string>>", docs, keep)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.monotonically_increasing_id().alias("row"), *keep)
     return map_texts(rows, run, schema)
 
 
-def revealing_terms(rows: DataFrame, support: int = SUPPORT, least: float = GENERALISE) -> DataFrame:
-    """(entity, term, disclosure): terms that reveal an entity, from the contexts of all documents.
+def term_counts(docs: DataFrame) -> DataFrame:
+    """(term, n_term): the documents that hold each term, over all documents. A task adds up its own before the shuffle."""
+
+    def run(batches) -> Iterator[dict]:
+        counted, term = Counter(), Memo(term_of)
+        for batch in batches:
+            for text in strings(batch.column(1)):
+                counted.update({term[w] for w in set(_WORD.findall(text))})
+                if len(counted) >= COUNTED:
+                    yield {"term": list(counted), "n": list(counted.values())}
+                    counted = Counter()
+        yield {"term": list(counted), "n": list(counted.values())}
+
+    rows = map_texts(docs.select(F.lit(0).alias("x"), F.col("text").cast("string").alias("text")), run, "term string, n bigint")
+    return rows.filter("term <> ''").groupBy("term").agg(F.sum("n").alias("n_term"))
+
+
+def revealing_terms(docs: DataFrame, rows: DataFrame, prior: float = PRIOR, least: float = GENERALISE) -> DataFrame:
+    """(entity, term, disclosure): terms that reveal an entity, from all documents (``rows`` being their base_rows).
 
-    Probabilities are over different contexts (copies of a passage count once). disclosure is
-    PMI(term; entity) over the entity's information content, at most 1. Hot entities and terms are added up
-    in each task before the shuffle.
+    disclosure is PMI(term; entity) over the entity's information content, at most 1. A term's share of an entity is
+    n_both / n_term documents, drawn towards the entity's own share as if ``prior`` contexts had shown just that; copies of a
+    context are no further evidence. Hot entities and terms are added up in each task before the shuffle.
     """
-    seen = materialize(rows.select(F.explode("context").alias("c")).select("c.entity", "c.digest", "c.term").distinct(), "contexts")
-    total = seen.select("entity", "digest").distinct().count()
-    if not total:
-        return seen.select("entity", "term", F.lit(0.0).alias("disclosure")).limit(0)
-    entity = seen.select("entity", "digest").distinct().groupBy("entity").agg(F.count(F.lit(1)).alias("n_entity")).filter(F.col("n_entity") >= support)
-    term = seen.groupBy("term").agg(F.count(F.lit(1)).alias("n_term"))
-    both = seen.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_both")).filter(F.col("n_both") >= support)
-    joined = both.join(entity, "entity").join(term, "term")
-    pmi = F.log(F.col("n_both") * F.lit(float(total)) / (F.col("n_entity") * F.col("n_term")))
-    content = F.log(F.lit(float(total)) / F.col("n_entity"))
-    return joined.select("entity", "term", F.when(content > 0, pmi / content).otherwise(0.0).alias("disclosure")).filter(F.col("disclosure") >= least)
-
-
-def spans(docs: DataFrame, keep: tuple = (), support: int = SUPPORT, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
+    valued = rows.filter(F.size("context") > 0)
+    near = valued.select(F.explode(F.array_distinct(F.transform("context", lambda c: F.struct(c["entity"].alias("entity"), c["term"].alias("term"))))).alias("c")).select("c.*")
+    both = near.filter("term <> ''").groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_both"))
+    apart = valued.select(F.explode("context").alias("c")).select("c.*").distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("contexts"))
+    entity = valued.select(F.explode(F.array_distinct("context.entity")).alias("entity")).groupBy("entity").agg(F.count(F.lit(1)).alias("n_entity"))
+    total = F.lit(float(max(1, rows.count())))
+    joined = both.join(apart, ["entity", "term"]).join(entity, "entity").join(term_counts(docs), "term")
+    chance = F.col("n_entity") / total
+    share = (F.col("contexts") * F.col("n_both") / F.col("n_term") + prior * chance) / (F.col("contexts") + prior)
+    found = joined.select("entity", "term", F.when(chance < 1, F.log(share / chance) / -F.log(chance)).otherwise(0.0).alias("disclosure"))
+    return found.filter(F.col("disclosure") >= least)
+
+
+def placed_terms(text: str, base: list[str], marks: dict[str, str]) -> list[str]:
+    """``base`` and the places of the terms in ``marks`` (term -> kind), all through the text, by start, then kind."""
+    found = [(int(a), KINDS.index(k), int(b)) for k, a, b in (s.split(":") for s in base)]
+    kinds = (*KINDS, "term", "removed")
+    added = [(a, kinds.index(marks[t]), b) for t, a, b in words_of(text, found) if t in marks]
+    return [f"{kinds[k]}:{a}:{b}" for a, k, b in sorted(found + added)]
+
+
+def spans(docs: DataFrame, keep: tuple = (), prior: float = PRIOR, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
     """doc_id, counts, ``base`` and ``spans`` (base and ``term`` / ``removed`` ones, kind:start:end by start, then kind).
 
     ``docs`` has doc_id and text; other columns are ignored unless named in ``keep``. Null and empty texts have no
     spans. Repeated rows are each kept. An empty table gives an empty result.
     """
     rows = materialize(base_rows(docs, keep), "pii")
-    terms = revealing_terms(rows, support, generalise)
-    placed = rows.select("row", F.explode("context").alias("c")).select("row", "c.*").join(terms, ["entity", "term"])
+    names = ("doc_id", *[f"n_{k}" for k in KINDS], "base", *keep)
+    terms = materialize(revealing_terms(docs, rows, prior, generalise), "terms")
+    valued = rows.filter(F.size("base") > 0)
+    # by the terms a document holds, not by its entities: one entity's terms do not meet all its documents
+    held = valued.select("row", F.array_distinct("context.entity").alias("entities"), F.explode("terms").alias("term"))
+    placed = held.join(terms, "term").filter(F.array_contains("entities", F.col("entity"))).groupBy("row", "term").agg(F.max("disclosure").alias("disclosure"))
     kind = F.when(F.col("disclosure") >= remove, "removed").otherwise("term")
-    placed = placed.groupBy("row", "start", "end").agg(F.max("disclosure").alias("disclosure"))
-    added = placed.groupBy("row").agg(F.collect_list(F.struct("start", kind.alias("kind"), "end")).alias("added"))
-    base = F.transform("base", lambda x: F.struct(F.split(x, ":")[1].cast("long").alias("start"), F.split(x, ":")[0].alias("kind"), F.split(x, ":")[2].cast("long").alias("end")))
-    places = {k: i for i, k in enumerate((*KINDS, "term", "removed"))}
-    rank = F.create_map(*[F.lit(x) for kv in places.items() for x in kv])
-    # base spans come in order already; only documents with added terms are sorted
-    merged = F.array_sort(F.transform(F.concat(base, "added"), lambda s: F.struct(s["start"].alias("start"), rank[s["kind"]].alias("rank"), s["end"].alias("end"), s["kind"].alias("kind"))))
-    text = F.transform(merged, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string")))
+    marks = placed.groupBy("row").agg(F.collect_list(F.struct("term", kind.alias("kind"))).alias("marks"))
+
+    def run(batches) -> Iterator[dict]:
+        for batch in batches:
+            texts, base, marked = (batch.column(c).to_pylist() for c in ("found_in", "base", "marks"))
+            out = {c: batch.column(c) for c in names}
+            yield out | {"spans": [placed_terms(t, b, {m["term"]: m["kind"] for m in ms}) if ms else b for t, b, ms in zip(texts, base, marked, strict=True)]}
+
     # only rows with values can have terms: the others, nearly all, are not shuffled
-    valued = rows.filter(F.size("base") > 0).drop("context").join(added, "row", "left")
-    valued = valued.withColumn("spans", F.when(F.col("added").isNull(), F.col("base")).otherwise(text)).drop("row", "added")
-    return valued.unionByName(rows.filter(F.size("base") == 0).drop("context", "row").withColumn("spans", F.col("base")))
+    valued = valued.join(marks, "row", "left").select("doc_id", "found_in", *[c for c in names if c != "doc_id"], "marks")
+    valued = map_texts(valued, run, schema_of("spans array<string>", valued, names))
+    return valued.unionByName(rows.filter(F.size("base") == 0).select(*names, F.col("base").alias("spans")))
 
 
 #: What stands for a value or term in a sanitised text; a removed term leaves nothing.

@@ -156,6 +156,21 @@ def test_revealing_terms(spark):
     assert pii.replaced("to a@b.cd now", ["email:3:9"]) == "to <EMAIL> now"
 
 
+def test_terms_of_values_met_once(spark):
+    """One context is enough for a word found nowhere else, all through the document; a word met in other documents stays."""
+    rest = " and".join(f" so far{i}" for i in range(12))
+    rows = [(0, f"ask Zorbland of the usual office at one@corp.example today{rest} says zorbland")] + [(1 + i, f"the usual office sees case {i} and more") for i in range(150)]
+    found = pii.spans(spark.createDataFrame(rows, "doc_id bigint, text string")).toPandas().set_index("doc_id").spans
+    marked = [rows[0][1][int(a) : int(b)] for k, a, b in (s.split(":") for s in found[0]) if k in ("term", "removed")]
+    assert marked.count("Zorbland") == marked.count("zorbland") == 1 and not {"the", "usual", "office"} & set(marked)
+    assert all(len(found[i]) == 0 for i in range(1, 151))
+
+
+def test_terms_are_found_on_the_tables(spark):
+    got = registry.QUERIES["op3_pii"](spark, SMALL).toPandas()
+    assert got.spans.str.contains("term:|removed:").any()
+
+
 def test_forward_backward_equals_enumeration():
     import itertools
 
