@@ -130,11 +130,13 @@ def region_keys(shingles: np.ndarray, t: float) -> np.ndarray:
 
 
 def _texts(docs: DataFrame) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    """doc_id, text and ``text_key``, a digest of the text: with the id it tells a set's row again, whatever the ids are."""
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("text_key"))
 
 
 def signatures(docs: DataFrame, n: int, t: float) -> DataFrame:
-    """doc_id, n_shingles, set_id (a digest of the set, null for an empty one) and the region keys.
+    """doc_id, text_key, n_shingles, set_id (a digest of the set, null for an empty one) and the region keys.
 
     A task writes the keys of a set once; copies it meets again carry none.
     """
@@ -153,9 +155,9 @@ def signatures(docs: DataFrame, n: int, t: float) -> DataFrame:
                     total += len(values[-1])
                 offsets.append(total)
             keys = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(values) if values else np.zeros(0, np.int64)))
-            yield {"doc_id": batch.column(0), "n_shingles": sizes, "set_id": ids, "keys": keys}
+            yield {"doc_id": batch.column(0), "text_key": batch.column(2), "n_shingles": sizes, "set_id": ids, "keys": keys}
 
-    return map_texts(_texts(docs), run, "doc_id bigint, n_shingles bigint, set_id bigint, keys array<bigint>")
+    return map_texts(_texts(docs), run, "doc_id bigint, text_key bigint, n_shingles bigint, set_id bigint, keys array<bigint>")
 
 
 def parities(shingles: np.ndarray) -> np.ndarray:
@@ -311,8 +313,11 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
 
     pairs = materialize(members.filter("set_id > pivot").select(F.col("pivot").alias("a"), F.col("set_id").alias("b")).distinct(), "pairs")
     wanted = pairs.select("a").union(pairs.select("b")).distinct().withColumnRenamed("a", "set_id")
-    ids = filled.join(wanted, "set_id", "left_semi").groupBy("set_id").agg(F.min("doc_id").alias("doc_id"))
-    texts = _texts(docs).join(ids, "doc_id").select(F.col("set_id").alias("doc_id"), "text").dropDuplicates(["doc_id"])
+    # a set's text is that of one of its rows, one with an id where there is any; ids may be null or stand for several texts
+    one = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_key")).alias("one")
+    ids = filled.join(wanted, "set_id", "left_semi").groupBy("set_id").agg(one).select("set_id", F.col("one.doc_id").alias("id"), F.col("one.text_key").alias("key"))
+    rows = _texts(docs)
+    texts = rows.join(ids, rows.doc_id.eqNullSafe(ids.id) & (rows.text_key == ids.key)).select(F.col("set_id").alias("doc_id"), "text").dropDuplicates(["doc_id"])
     sets = materialize(shingle_sets(texts, n), "sets")
 
     near = materialize(_verified(pairs, sets, percent), "verified")

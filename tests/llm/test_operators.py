@@ -131,6 +131,22 @@ def test_large_cells_lose_no_link(spark):
     assert got == dict(enumerate(comp))
 
 
+def test_pivot_without_id_loses_no_link(spark):
+    """Two near copies that meet only where a set of null ids is the pivot; and two texts under one id."""
+    shingle = jaccard_join._shingler(4)
+    set_of = lambda words: jaccard_join._set_id(shingle(" ".join(words).encode()))
+    for k in range(100):
+        base = [f"w{k}x{i}" for i in range(120)]
+        left, right = [*base, "left"], ["right", *base]
+        if set_of(base) < min(set_of(left), set_of(right)):
+            break
+    other = [f"o{i}" for i in range(120)]
+    rows = [(None, base), (1, left), (2, right), (3, other), (3, [*base, "more"]), (4, [*other, "last"])]
+    docs = spark.createDataFrame([(i, " ".join(w)) for i, w in rows], "doc_id bigint, text string")
+    got = sorted(jaccard_join.jaccard_components(docs, 4, 85).select("doc_id", "component_id").collect(), key=str)
+    assert sorted(map(str, got)) == sorted(f"Row(doc_id={i}, component_id={c})" for i, c in [(None, 1), (1, 1), (2, 1), (3, 1), (3, 3), (4, 3)])
+
+
 def test_base_spans_by_plain_patterns(spark):
     got = registry.QUERIES["op3_pii"](spark, SMALL).toPandas().set_index("doc_id")
     kinds = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
