@@ -19,8 +19,12 @@ from entity_engine.llm.common import load, map_texts, strings
 # Fixed sets of element names by their HTML roles.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
-HIDDEN = frozenset("head script style template title meta link noscript iframe noembed noframes object audio video canvas svg math datalist base param source track".split())
-BLOCKS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre search section summary table ul caption tr tbody thead tfoot option optgroup".split())
+#: The end tags of RAW elements.
+_RAW_ENDS = {name: re.compile(f"</{name}", re.I | re.A) for name in RAW}
+HIDDEN = frozenset("head script style template title meta link noscript iframe noembed noframes object audio video canvas datalist base param source track".split())
+BLOCKS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre search section summary table ul caption tr tbody thead tfoot option optgroup text".split())
+#: Not rendered where they stand in drawings and formulas.
+FOREIGN_HIDDEN = frozenset("defs symbol desc metadata annotation annotation-xml".split())
 #: Blocks with an empty line around them.
 SPACED = frozenset("blockquote dl fieldset figure h1 h2 h3 h4 h5 h6 ol p pre table ul menu dir".split())
 CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section table ul".split())
@@ -66,7 +70,7 @@ def attributes(text: str) -> dict[str, str]:
 
 def tokens(text: str) -> Iterator[tuple[str, str, str]]:
     """("text", "", text), ("start", name, attributes) and ("end", name, "")."""
-    at, n, lower = 0, len(text), None
+    at, n = 0, len(text)
     while at < n:
         start = text.find("<", at)
         if start < 0:
@@ -86,9 +90,9 @@ def tokens(text: str) -> Iterator[tuple[str, str, str]]:
                 continue
             yield "start", name, m[3]
             if name in RAW and not m[3].endswith("/"):
-                lower = text.lower() if lower is None else lower
-                end = lower.find(f"</{name}", at)
-                end = n if end < 0 or len(lower) != n else end
+                # on the text itself: another case may have another length
+                close = _RAW_ENDS[name].search(text, at)
+                end = close.start() if close else n
                 if name == "textarea" and end > at:
                     yield "text", "", text[at:end]
                 at = end
@@ -120,8 +124,9 @@ def tree(text: str) -> Node:
                 _close(stack, *IMPLIED[name])
             if name in ("td", "th") and stack[-1].tag in ("table", "tbody", "thead", "tfoot"):
                 _open(stack, "tr", "")
-            _open(stack, name, value)
-            if name in VOID:
+            foreign = (name in FOREIGN_HIDDEN or value.endswith("/")) and (name in ("svg", "math") or any(x.tag in ("svg", "math") for x in stack))
+            _open(stack, name, f"hidden {value}" if foreign and name in FOREIGN_HIDDEN else value)
+            if name in VOID or foreign and value.endswith("/"):
                 stack.pop()
         elif name == "p" and not any(x.tag == "p" for x in stack):
             stack[-1].children.append(Node("p"))

@@ -253,6 +253,13 @@ def test_page_layout():
         html_text.text_of(broken)
 
 
+def test_page_with_letters_that_lower_case_lengthens():
+    """U+0130 takes two code points in lower case."""
+    assert html_text.text_of("<title>\u0130stanbul</TITLE><p>text<textarea>\u0130n</textarea><script>\u0130 < 1</Script> more")[0] == "text\u0130n more"
+    page = "<p>a <math><mi>x</mi><mo>=</mo><mn>2</mn><annotation>y</annotation></math> b<svg><defs/><title>no</title><defs><text>no</text></defs><text>one</text><text>two</text></svg>c"
+    assert html_text.text_of(page)[0] == "a x=2 b\none\ntwo\nc"
+
+
 def test_toxicity_grammar():
     words = toxicity.seed_lexicon()
     model = toxicity.ToxicityModel(toxicity.Lexicon(words), toxicity.grammar(), np.zeros(5), 0.0)
