@@ -70,6 +70,24 @@ def contained_phrases(docs: DataFrame, phrases: DataFrame, theta: float) -> Data
     return hit.select("left_id", "right_id", F.round(F.col("both") / F.col("n"), 6).alias("score")).filter(F.col("both") >= theta * F.col("n"))
 
 
+def containment_join(left: DataFrame, right: DataFrame, theta: float) -> DataFrame:
+    """(left_id, right_id, score) of (rid, text) tables: share of the smaller word set that the other one holds, at least
+    ``theta``; exact. Sets that hold so much of the smaller one hold one of its rarest words, as many as it may lack and one more."""
+    a, b = (materialize(word_ids(x).withColumn("n", F.size("words")).filter("n > 0"), "words") for x in (left, right))
+    listed = [materialize(x.select("rid", "n", F.explode("words").alias("w")), "words") for x in (a, b)]
+    often = listed[0].union(listed[1]).groupBy("w").agg(F.count(F.lit(1)).alias("times"))
+    rank = F.row_number().over(Window.partitionBy("rid").orderBy("times", "w"))
+    # a score is rounded to six places before it is compared
+    rare = [x.join(often, "w").withColumn("rank", rank).filter(F.col("rank") <= F.col("n") - F.ceil((theta - 1e-6) * F.col("n")) + 1) for x in listed]
+
+    def met(x: DataFrame, y: DataFrame, smaller: str) -> DataFrame:
+        x, y = (d.select("w", F.col("rid").alias(f"{end}_id"), F.col("n").alias(f"{end}_n")) for d, end in ((x, "left"), (y, "right")))
+        return x.join(y, "w").filter(smaller).select("left_id", "right_id")
+
+    pairs = met(rare[0], listed[1], "left_n <= right_n").union(met(listed[0], rare[1], "right_n < left_n")).distinct()
+    return _scored(pairs, a, b, "containment").filter(F.col("score") >= theta)
+
+
 def near_duplicates(graph: BlockGraph, theta: float = 0.8) -> DataFrame:
     """(rid, comp) of records in groups of two or more."""
     return connected_components(matched_pairs(unique_pairs(graph.edges), graph.records, theta))

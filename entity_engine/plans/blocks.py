@@ -381,10 +381,15 @@ def doc_benchmark_containment(spark, sf_dir):
     return P.contained_phrases(words(spark, sf_dir), items, 0.9)
 
 
-@query()
+_SIMILAR = """WITH d AS (SELECT doc_id, len(ws) AS n, unnest(ws) AS w FROM (SELECT doc_id, list_distinct(regexp_extract_all(lower(coalesce(text, '')), '[a-z0-9]+')) AS ws FROM documents)),
+b AS (SELECT item_id, len(ws) AS n, unnest(ws) AS w FROM (SELECT item_id, list_distinct(regexp_extract_all(lower(coalesce(text, '')), '[a-z0-9]+')) AS ws FROM benchmark))
+SELECT doc_id AS left_id, item_id AS right_id, round(count(*) / least(d.n, b.n), 6) AS score FROM d JOIN b ON d.w = b.w GROUP BY doc_id, item_id, d.n, b.n HAVING round(count(*) / least(d.n, b.n), 6) >= 0.8"""
+
+
+@query(_SIMILAR)
 def doc_benchmark_similarity_join(spark, sf_dir):
     items = load(spark, sf_dir, "benchmark").select(F.col("item_id").alias("rid"), "text")
-    return P.similarity_join(texts(spark, sf_dir), items, HashFamily(1, 40), 0.8)
+    return P.containment_join(texts(spark, sf_dir), items, 0.8)
 
 
 @query()

@@ -4,7 +4,7 @@ import pytest
 
 from entity_engine.operators.pairwise import lean_join
 from entity_engine.plans.registry import ORACLES, QUERIES
-from tests.conftest import SMALL
+from tests.conftest import MEDIUM, SMALL
 
 CHOSEN = ["doc_words", "band_buckets", "block_stats_part", "scheduled_pairs", "matched_pairs", "record_centric_entities", "bucket_centric_entities", "entity_fused_values", "skew_table_documents_16", "predicted_times", "join_asof_orders", "join_interval_events", "agg_grouping_sets_profile", "win_range_frame_value", "vector_search_topk", "stream_incremental_resolve", "stream_stream_interval"]
 
@@ -37,3 +37,8 @@ def test_keys_come_before_heavy_columns(spark):
     labels = spark.read.parquet(f"{SMALL}/labels.parquet")
     plan = lean_join([docs.select("doc_id", "text"), labels.select("doc_id", "toxic")], "doc_id")._jdf.queryExecution().executedPlan().toString()
     assert "LeftSemi" in plan and "CartesianProduct" not in plan
+
+
+@pytest.mark.parametrize("name", ["doc_benchmark_similarity_join"])
+def test_every_pair_is_found(name, compare):
+    compare(QUERIES[name], ORACLES[name], MEDIUM)
