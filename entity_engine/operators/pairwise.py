@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -140,11 +141,15 @@ def search(queries: DataFrame, corpus: DataFrame, k: int, planes: int = 0, table
 
 
 def _signed(df: DataFrame, column: str, planes: int, tables: int, dims: int) -> DataFrame:
+    """Each row once a table, with its code there; all codes of a batch are one product of matrices."""
     import numpy as np
 
-    rng = np.random.default_rng(11)
-    codes = []
-    for _ in range(tables):
-        bits = [F.when(F.aggregate(F.zip_with(column, F.array(*[F.lit(float(x)) for x in rng.normal(size=dims)]), lambda p, q: p * q), F.lit(0.0), lambda s, v: s + v) >= 0, 1 << i).otherwise(0) for i in range(planes)]
-        codes.append(sum(bits[1:], bits[0]))
-    return df.select("*", F.posexplode(F.array(*codes)).alias("table", "code"))
+    normals = np.random.default_rng(11).normal(size=(tables * planes, dims)).T
+
+    @F.pandas_udf("array<int>")
+    def codes(vectors: pd.Series) -> pd.Series:
+        bits = np.stack(vectors.to_numpy()).astype(float) @ normals >= 0
+        found = (bits.reshape(-1, tables, planes) << np.arange(planes)).sum(axis=2)
+        return pd.Series(list(found.astype(np.int32)))
+
+    return df.filter(F.col(column).isNotNull()).select("*", F.posexplode(codes(column)).alias("table", "code"))

@@ -413,4 +413,4 @@ def vector_search_topk(spark, sf_dir):
 def vector_search_hashed(spark, sf_dir):
     vectors = _vectors(spark, sf_dir)
     dims = len(vectors.first()["embedding"])
-    return P.search(vectors.filter("vec_id % 50 = 0"), vectors, 5, planes=6, tables=12, dims=dims)
+    return P.search(vectors.filter("vec_id % 50 = 0"), vectors, 5, planes=5, tables=32, dims=dims)

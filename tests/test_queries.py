@@ -42,3 +42,8 @@ def test_keys_come_before_heavy_columns(spark):
 @pytest.mark.parametrize("name", ["doc_benchmark_similarity_join"])
 def test_every_pair_is_found(name, compare):
     compare(QUERIES[name], ORACLES[name], MEDIUM)
+
+
+def test_hashed_search_recall(spark):
+    every, hashed = ({(r["query_id"], r["vec_id"]) for r in QUERIES[f"vector_search_{x}"](spark, MEDIUM).collect()} for x in ("topk", "hashed"))
+    assert len(every & hashed) >= 0.9 * len(every)
