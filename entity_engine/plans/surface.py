@@ -325,22 +325,27 @@ def udaf_union_sets(spark, sf_dir):
     return load(spark, sf_dir, "part", "p_brand", "p_size").distinct().groupBy("p_brand").applyInPandas(united, "p_brand string, sizes bigint")
 
 
-@query("SELECT a.p_partkey AS lo, b.p_partkey AS hi FROM part a JOIN part b ON a.p_name = b.p_name AND a.p_partkey < b.p_partkey AND a.p_partkey <= 200 AND b.p_partkey <= 200")
+@query("SELECT a.p_partkey AS lo, b.p_partkey AS hi FROM part a JOIN part b ON a.p_name = b.p_name AND a.p_partkey < b.p_partkey")
 def udtf_pairs(spark, sf_dir):
-    """A table function as explanation of what a bucket schedules; the join form serves large buckets."""
+    """A table function over the tiles of a bucket: two chunks of bounded size, or one with itself."""
     from pyspark.sql.functions import udtf
 
     @udtf(returnType="lo bigint, hi bigint")
     class Pairs:
-        def eval(self, rids):
-            rids = sorted(rids or [])
-            for i, lo in enumerate(rids):
-                for hi in rids[i + 1 :]:
-                    yield lo, hi
+        def eval(self, first, second):
+            for a in first:
+                for b in second if second is not None else first:
+                    if a < b or second is not None:
+                        yield min(a, b), max(a, b)
 
     spark.udtf.register("bucket_pairs", Pairs)
-    buckets = load(spark, sf_dir, "part", "p_partkey", "p_name").filter("p_partkey <= 200").groupBy("p_name").agg(F.collect_list("p_partkey").alias("rids"))
-    return spark.sql("SELECT p.lo, p.hi FROM {buckets} b, LATERAL bucket_pairs(b.rids) p", buckets=buckets)
+    parts = load(spark, sf_dir, "part", "p_partkey", "p_name").filter("p_name IS NOT NULL")
+    sized = parts.join(parts.groupBy("p_name").agg(F.ceil(F.count(F.lit(1)) / 200).cast("int").alias("n")), "p_name")
+    chunks = sized.groupBy("p_name", "n", F.pmod(F.xxhash64("p_partkey"), F.col("n")).cast("int").alias("c")).agg(F.collect_list("p_partkey").alias("rids"))
+    i = chunks.select("p_name", F.col("rids").alias("first"), F.col("c").alias("i"), F.explode(F.sequence(F.col("c"), F.col("n") - 1)).alias("j"))
+    j = chunks.select("p_name", F.col("rids").alias("second"), F.col("c").alias("j"), F.explode(F.sequence(F.lit(0), F.col("c"))).alias("i"))
+    tiles = i.join(j, ["p_name", "i", "j"]).select("first", F.when(F.col("i") < F.col("j"), F.col("second")).alias("second"))
+    return spark.sql("SELECT p.lo, p.hi FROM {tiles} t, LATERAL bucket_pairs(t.first, t.second) p", tiles=tiles)
 
 
 @query("SELECT doc_id, CAST(len(list_distinct(regexp_extract_all(lower(coalesce(text, '')), '[a-z0-9]+'))) AS INTEGER) AS n FROM documents")

@@ -39,7 +39,7 @@ def test_keys_come_before_heavy_columns(spark):
     assert "LeftSemi" in plan and "CartesianProduct" not in plan
 
 
-@pytest.mark.parametrize("name", ["doc_benchmark_similarity_join"])
+@pytest.mark.parametrize("name", ["doc_benchmark_similarity_join", "udtf_pairs"])
 def test_every_pair_is_found(name, compare):
     compare(QUERIES[name], ORACLES[name], MEDIUM)
 
