@@ -87,14 +87,14 @@ def _matches(pairs: DataFrame, records: DataFrame, theta: float, on: str) -> Dat
     return met.filter(shared | hit).select("lo", "hi")
 
 
-def record_centric(graph: BlockGraph, theta: float = 0.8, on: str = "any_pair", consolidate: str = "global", max_rounds: int = 10, exclude_compared: bool = True) -> Resolution:
+def record_centric(graph: BlockGraph, theta: float = 0.8, on: str = "any_pair", consolidate: str = "global", max_rounds: int = 100, exclude_compared: bool = True) -> Resolution:
     """Resolve ``graph`` record by record.
 
     ``on``: ``any_pair`` - fused records match if base records of theirs do or are shared; ``fused`` - the united
     word sets are compared. ``consolidate``: ``global`` unites all matches of a round by connected components; ``bucket``
     unites inside each bucket only, so a record can go into several fused ones, which then meet in a later round.
     ``exclude_compared``: a pair is compared again only if one of its sides is new. Records in no bucket with a mate come out as
-    entities of their own. Every round is written to the shared folder, so lineage does not grow.
+    entities of their own. Rounds go on until nothing fuses; beyond ``max_rounds`` that is an error. Every round is written to the shared folder, so lineage does not grow.
     """
     base = graph.records
     records = materialize(base.select("rid", "words", F.array("words").alias("bases"), F.array("rid").alias("contents"), F.array("rid").alias("names"), F.lit(True).alias("new")), "records")
@@ -122,6 +122,8 @@ def record_centric(graph: BlockGraph, theta: float = 0.8, on: str = "any_pair",
         if not changed:
             break
         productive += 1
+    else:
+        raise RuntimeError(f"still fusing after {max_rounds} rounds")
     entities = records.select(F.explode("contents").alias("rid"), F.col("rid").alias("entity")).groupBy("rid").agg(F.min("entity").alias("entity"))
     least = records.select(F.col("rid").alias("entity"), F.array_min("contents").alias("entity_id"))
     return Resolution(entities.join(least, "entity").select("rid", "entity_id"), productive, ledger)

@@ -153,12 +153,12 @@ _ENTITIES = S.block("SELECT rid, entity_id FROM comp", ctes=S.components(), recu
 
 @query(_ENTITIES)
 def record_centric_entities(spark, sf_dir):
-    return RC.record_centric(graph(spark, sf_dir), max_rounds=3).entities
+    return RC.record_centric(graph(spark, sf_dir)).entities
 
 
 @query(_ENTITIES)
 def record_centric_bucket_entities(spark, sf_dir):
-    return RC.record_centric(graph(spark, sf_dir), consolidate="bucket", max_rounds=6).entities
+    return RC.record_centric(graph(spark, sf_dir), consolidate="bucket").entities
 
 
 @query(_ENTITIES)
@@ -240,12 +240,12 @@ def clique_edges(spark, sf_dir):
 
 @query()
 def record_centric_trace(spark, sf_dir):
-    return spark.createDataFrame(RC.record_centric(graph(spark, sf_dir), max_rounds=4).ledger)
+    return spark.createDataFrame(RC.record_centric(graph(spark, sf_dir)).ledger)
 
 
 @query()
 def record_centric_fused_content(spark, sf_dir):
-    return RC.record_centric(graph(spark, sf_dir), on="fused", max_rounds=6).entities
+    return RC.record_centric(graph(spark, sf_dir), on="fused").entities
 
 
 for _kind in C.KINDS:

@@ -68,6 +68,13 @@ def test_chain_needs_a_second_round_bucket_by_bucket(spark):
     assert rounds == {"global": 1, "bucket": 2}
 
 
+def test_rounds_that_do_not_end_raise(spark):
+    chain = {1: [1, 2, 3], 2: [1, 2, 3, 4], 3: [2, 3, 4, 5], 4: [3, 4, 5]}
+    g = block_graph(spark, {"b1": [1, 2], "b2": [2, 3], "b3": [3, 4]}, chain)
+    with pytest.raises(RuntimeError):
+        RC.record_centric(g, theta=0.6, consolidate="bucket", max_rounds=1)
+
+
 def test_compared_pairs_are_not_compared_again(spark):
     g = block_graph(spark, {"b": [1, 2, 3, 4]}, {1: [1, 2], 2: [1, 2], 3: [7, 8], 4: [8, 9]})
     ledger = RC.record_centric(g).ledger
