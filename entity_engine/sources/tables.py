@@ -17,12 +17,15 @@ def load(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFram
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir`` of the session.
 
-    Where it is unset (tests, one machine) a folder under /tmp is set and used.
+    Where it is unset on one machine (master ``local``, as in tests), a folder under /tmp is set and used. On a cluster that would
+    be another folder on every node, so there it is an error.
     """
     conf = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if conf:
         return conf.rstrip("/")
     if not spark.sparkContext.getCheckpointDir():
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir("file:///tmp/checkpoints/entity_engine")
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
@@ -35,7 +38,17 @@ def materialize(df: DataFrame, tag: str = "table") -> DataFrame:
     """
     path = f"{shared_dir(df.sparkSession)}/entity_engine/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete tables of :func:`materialize` that every reader is done with: what was made from them is written itself."""
+    for df in tables:
+        jvm, conf = df.sparkSession._jvm, df.sparkSession._jsparkSession.sessionState().newHadoopConf()
+        path = jvm.org.apache.hadoop.fs.Path(df.stored_at)
+        path.getFileSystem(conf).delete(path, True)
 
 
 def read_records(spark: SparkSession, path: str, fmt: str, schema: T.StructType | str) -> DataFrame:
