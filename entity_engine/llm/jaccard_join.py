@@ -25,17 +25,24 @@ from math import floor
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from entity_engine.llm.common import Memo, load, map_texts, raw
 from entity_engine.operators.components import connected_components
-from entity_engine.sources.tables import materialize
+from entity_engine.sources.tables import discard, materialize
 
 #: Ratio of one ring's upper edge to the last one's.
 RING = 1.7
 #: Members up to which a cell's open pairs are listed directly.
 SMALL = 32
+#: Sets from which a region is not left to one task, and the share of all sets (one in SHARE) that tells which regions are so large.
+HOT_REGION, SHARE = 1_000_000, 64
+#: Shingles of a larger cell's members that one task reads at a time.
+CHUNK_SHINGLES = 2_000_000
+#: A difference that every OFTEN-th member of a chunk has is frequent there.
+OFTEN = 64
 #: Links that one task reduces to a spanning forest.
 FOREST_LINKS = 50_000
 #: 64-bit words of a set's parity sketch.
@@ -189,7 +196,7 @@ def _shingler(n: int) -> Shingler:
 def spanning(links: DataFrame) -> DataFrame:
     """A part of ``links`` (a, b) with the same components: in a task of about FOREST_LINKS links, those that join
     nothing new are left out. Dense groups come down to a few times their members."""
-    links = materialize(links, "links")
+    listed = materialize(links, "links")
 
     def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         root: dict[int, int] = {}
@@ -211,7 +218,27 @@ def spanning(links: DataFrame) -> DataFrame:
                     kept.append(i)
             yield batch.take(pa.array(kept, pa.int64()))
 
-    return materialize(links.repartition(links.count() // FOREST_LINKS + 1).mapInArrow(forest, "a bigint, b bigint"), "links")
+    return materialize(listed.repartition(listed.count() // FOREST_LINKS + 1).mapInArrow(forest, "a bigint, b bigint"), "links")
+
+
+def _pivot_pairs(filled: DataFrame) -> DataFrame:
+    """(a, b), once each: a region's pivot, which is its least set, with each other set of the region.
+
+    A region is one sorted run of 16-byte rows in a task. Regions of about HOT_REGION sets or more, told from a SHARE-th of the sets, do
+    not pass through one task: their least set is found by an aggregate that each task begins on its own rows.
+    """
+    rows = filled.select("set_id", F.explode("keys").alias("key"))
+    sample = rows.filter(F.pmod("set_id", F.lit(SHARE)) == 0).groupBy("key").agg(F.count(F.lit(1)).alias("n"))
+    hot = materialize(sample.filter(F.col("n") >= HOT_REGION // SHARE).select("key"), "hot")
+    crowded = not hot.isEmpty()
+    region = Window.partitionBy("key")
+    usual = rows.join(hot, "key", "left_anti") if crowded else rows
+    usual = usual.withColumn("pivot", F.min("set_id").over(region)).filter("set_id > pivot").select("pivot", "set_id")
+    if crowded:
+        few = rows.join(hot, "key", "left_semi")
+        least = few.groupBy("key").agg(F.min("set_id").alias("pivot"))
+        usual = usual.union(few.join(least, "key").filter("set_id > pivot").select("pivot", "set_id"))
+    return usual.select(F.col("pivot").alias("a"), F.col("set_id").alias("b")).distinct()
 
 
 def _similar(inter: Column, a: Column, b: Column, percent: int) -> Column:
@@ -244,51 +271,122 @@ def _centre_pairs(near: DataFrame) -> DataFrame:
     return alone.select(F.least("set_id", "centre").alias("a"), F.greatest("set_id", "centre").alias("b")).distinct()
 
 
+def _reach(t: float) -> Column:
+    return F.lit((1 - t) / (1 + t)) * (F.col("size_a") + F.col("size_b")) + 1e-6
+
+
+def _apart(t: float) -> Column:
+    """Whether two members of a cell, of different components, may be partners as far as their distances to the pivot tell."""
+    return (F.col("comp_a") != F.col("comp_b")) & (F.abs(F.col("d_a") - F.col("d_b")) <= _reach(t)) & (F.abs(F.col("size_a") - F.col("size_b")) <= _reach(t))
+
+
+def _side(df: DataFrame, end: str, *keys) -> DataFrame:
+    return df.select(*keys, *[F.col(c).alias(f"{c}_{end}") for c in ("set_id", "comp", "d", "size")])
+
+
 def _open_pairs(near: DataFrame, comps: DataFrame, sets: DataFrame, t: float) -> DataFrame:
     """(a, b): the pairs that the pivots leave open, once each.
 
     A cell is a pivot with the sets it was compared with; its members' distances to it are known. Open are
     pairs of different components whose distances the triangle inequality does not part. A cell of up to SMALL
-    members gives them directly. A larger one is moved so that its pivot becomes the origin: symmetric
-    difference does not change, but each set is now the few shingles by which it differs from the pivot. Two
-    sets that are near and not both near the origin share most of those, so they meet in a rare one: the set
-    nearer the origin looks under its D/2 + 1 rarest differences, the other one under its D + 1 rarest, D being the
-    most by which it can differ from a partner. Pairs whose parity sketches differ too much are left out.
+    members gives them directly. A larger one is moved so that its pivot becomes the origin (see _prefixes). Pairs whose
+    parity sketches differ too much are left out.
     """
-    cell = near.select(F.col("a").alias("pivot"), F.col("b").alias("set_id"), (F.col("na") + F.col("nb") - 2 * F.col("inter")).alias("d"), F.col("nb").alias("size"))
+    cell = near.select(F.col("a").alias("pivot"), F.col("b").alias("set_id"), (F.col("na") + F.col("nb") - 2 * F.col("inter")).cast("int").alias("d"), F.col("nb").cast("int").alias("size"))
     cell = cell.join(comps, cell.set_id == comps.rid, "left").select("pivot", "set_id", "d", "size", F.coalesce("comp", "set_id").alias("comp"))
-    several = cell.groupBy("pivot").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.count(F.lit(1)).alias("n")).filter("c1 < c2").select("pivot", "n")
-    marks = [f"m{i}" for i in range(PARITY_WORDS)]
-    sketch = sets.select("set_id", *[F.col("parities")[i].alias(m) for i, m in enumerate(marks)])
-    cell = materialize(cell.join(several, "pivot").join(sketch, "set_id"), "open")
-    reach = F.lit((1 - t) / (1 + t)) * (F.col("size_a") + F.col("size_b")) + 1e-6
-    apart = (F.col("comp_a") != F.col("comp_b")) & (F.abs(F.col("d_a") - F.col("d_b")) <= reach) & (F.abs(F.col("size_a") - F.col("size_b")) <= reach)
-    differing = sum((F.bit_count(F.col(f"{m}_a").bitwiseXOR(F.col(f"{m}_b"))) for m in marks[1:]), F.bit_count(F.col("m0_a").bitwiseXOR(F.col("m0_b"))))
-    apart = apart & (differing <= reach)
-    names = ("set_id", "comp", "d", "size", *marks)
-
-    def side(df: DataFrame, end: str, *keys) -> DataFrame:
-        return df.select(*keys, *[F.col(c).alias(f"{c}_{end}") for c in names])
+    several = cell.groupBy("pivot").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.count(F.lit(1)).alias("n"), F.sum("size").alias("shingles"))
+    several = several.filter("c1 < c2").select("pivot", "n", F.ceil(F.col("shingles") / CHUNK_SHINGLES).cast("int").alias("chunks"))
+    cell = materialize(cell.join(several, "pivot"), "open")
 
     small = cell.filter(F.col("n") <= SMALL)
-    direct = side(small, "a", "pivot").join(side(small, "b", "pivot"), "pivot").filter((F.col("set_id_a") < F.col("set_id_b")) & apart)
-
-    large = cell.filter(F.col("n") > SMALL)
-    mine, its = sets.select("set_id", F.col("shingles").alias("mine")), sets.select(F.col("set_id").alias("pivot"), F.col("shingles").alias("its"))
-    moved = large.join(its, "pivot").join(mine, "set_id")
-    moved = moved.select("pivot", *names, F.explode(F.concat(F.array_except("mine", "its"), F.array_except("its", "mine"))).alias("e"))
-    moved = materialize(moved, "moved")
-    common = moved.groupBy("pivot", "e").agg(F.count(F.lit(1)).alias("times"))
-    rank = F.row_number().over(Window.partitionBy("pivot", "set_id").orderBy("times", "e"))
-    most = F.floor(F.lit((1 - t) / t) * F.col("size") + 1e-9)
-    ranked = moved.join(common, ["pivot", "e"]).withColumn("rank", rank).filter((F.col("times") > 1) & (F.col("rank") <= most + 1))
-    ranked = materialize(ranked.withColumn("index", F.col("rank") <= F.floor(most / 2) + 1), "ranked")
+    direct = _side(small, "a", "pivot").join(_side(small, "b", "pivot"), "pivot").filter((F.col("set_id_a") < F.col("set_id_b")) & _apart(t))
+
+    ranked = materialize(_prefixes(cell.filter(F.col("n") > SMALL), sets, t), "ranked")
     inner = (F.col("d_a") < F.col("d_b")) | ((F.col("d_a") == F.col("d_b")) & (F.col("set_id_a") < F.col("set_id_b")))
     # the first difference that two partners share stands early in both: what follows it must hold the rest of their overlap
-    early = (2 * F.col("rank_a") <= F.col("d_a") - F.col("d_b") + F.floor(reach) + 2) & (2 * F.col("rank_b") <= F.col("d_b") - F.col("d_a") + F.floor(reach) + 2)
-    met = side(ranked.filter("index"), "a", "pivot", "e", F.col("rank").alias("rank_a")).join(side(ranked, "b", "pivot", "e", F.col("rank").alias("rank_b")), ["pivot", "e"]).filter(inner & apart & early)
-    both = direct.select("set_id_a", "set_id_b").union(met.select("set_id_a", "set_id_b"))
-    return both.select(F.least("set_id_a", "set_id_b").alias("a"), F.greatest("set_id_a", "set_id_b").alias("b")).distinct()
+    most = F.floor(_reach(t))
+    early = (2 * F.col("rank_a") <= F.col("d_a") - F.col("d_b") + most + 2) & (2 * F.col("rank_b") <= F.col("d_b") - F.col("d_a") + most + 2)
+    met = _side(ranked.filter("inner"), "a", "key", F.col("rank").alias("rank_a")).join(_side(ranked, "b", "key", F.col("rank").alias("rank_b")), "key").filter(inner & _apart(t) & early)
+
+    both = direct.select("set_id_a", "set_id_b", "size_a", "size_b").union(met.select("set_id_a", "set_id_b", "size_a", "size_b"))
+    pairs = both.select(F.least("set_id_a", "set_id_b").alias("a"), F.greatest("set_id_a", "set_id_b").alias("b"), F.floor(_reach(t)).alias("most")).distinct()
+    left, right = (sets.select(F.col("set_id").alias(x), F.col("parities").alias(f"p{x}")) for x in "ab")
+    words = F.zip_with("pa", "pb", lambda x, y: F.bit_count(x.bitwiseXOR(y)))
+    return pairs.join(left, "a").join(right, "b").filter(F.aggregate(words, F.lit(0), lambda x, y: x + y) <= F.col("most")).select("a", "b")
+
+
+def _prefixes(cell: DataFrame, sets: DataFrame, t: float) -> DataFrame:
+    """(key, rank, inner, set_id, comp, d, size): where the members of large cells look for each other.
+
+    Symmetric difference does not change when the pivot is made the origin, where a set is the few shingles by which it
+    differs from the pivot. Two sets that are near and not both near the origin share most of those, so they meet in a
+    rare one: the set nearer the origin looks under its D/2 + 1 rarest differences (``inner``), the other one under its
+    D + 1 rarest, D being the most by which it can differ from a partner. A cell is read in chunks of about CHUNK_SHINGLES
+    shingles. Any order of the differences that all members share finds the same pairs: in a cell of several
+    chunks, those frequent in some chunk come last.
+    """
+    member = cell.withColumn("chunk", F.pmod(F.xxhash64("set_id"), F.col("chunks")).cast("int")).select("pivot", "chunks", "chunk", "set_id", "comp", "d", "size")
+    pivots = cell.select("pivot", "chunks").distinct().withColumn("chunk", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+    pivots = pivots.select("pivot", "chunks", "chunk", F.col("pivot").alias("set_id"), F.lit(None).cast("bigint").alias("comp"), F.lit(0).alias("d"), F.lit(0).alias("size"))
+    rows = member.unionByName(pivots).join(sets.select("set_id", "shingles"), "set_id").withColumn("times", F.lit(None).cast("array<bigint>"))
+
+    def differences(table: pa.Table) -> tuple[pa.Table, np.ndarray, np.ndarray, pa.Table]:
+        """Members, their differences from the pivot and the number of each one's, and the rows that tell frequencies."""
+        told = pc.is_valid(table["times"])
+        centre = pc.and_(pc.invert(told), pc.is_null(table["comp"]))
+        its = _values(table.filter(centre)["shingles"])
+        members = table.filter(pc.is_valid(table["comp"]))
+        found = [np.setxor1d(_values(x), its, assume_unique=True) for x in _singles(members["shingles"])]
+        return members, np.concatenate([*found, np.zeros(0, np.int64)]), np.array([len(x) for x in found], np.int64), table.filter(told)
+
+    def frequent(table: pa.Table) -> pa.Table:
+        members, values, _, _ = differences(table)
+        e, n = np.unique(values, return_counts=True)
+        often = n >= max(2, len(members) // OFTEN)
+        return pa.table({"pivot": pa.array([table["pivot"][0].as_py()] * int(often.sum()), pa.int64()), "e": e[often], "n": n[often]})
+
+    def prefixes(table: pa.Table) -> pa.Table:
+        members, values, sizes, told = differences(table)
+        e, code, n = np.unique(values, return_inverse=True, return_counts=True)
+        whole = table["chunks"][0].as_py() == 1
+        if not whole:
+            n = np.zeros(len(e), np.int64)
+            for row in told.to_pylist():
+                at = np.searchsorted(e, row["shingles"])
+                ok = (at < len(e)) & (e[np.minimum(at, len(e) - 1)] == row["shingles"]) if len(e) else np.zeros(len(at), bool)
+                n[at[ok]] = np.array(row["times"], np.int64)[ok]
+        place = np.empty(len(e), np.int64)
+        place[np.lexsort((e, n))] = np.arange(len(e))
+        owner = np.repeat(np.arange(len(members)), sizes)
+        order = np.lexsort((place[code], owner))
+        rank = np.arange(len(values)) - np.repeat(np.cumsum(sizes) - sizes, sizes) + 1
+        code, most = code[order], np.floor((1 - t) / t * members["size"].to_numpy() + 1e-9).astype(np.int64)[owner]
+        kept = (rank <= most + 1) & ((n[code] > 1) if whole else True)
+        owner, code, rank, most = owner[kept], code[kept], rank[kept], most[kept]
+        seed = _mix(np.array([table["pivot"][0].as_py()], np.int64).view(np.uint64))[0]
+        out = {"key": _mix((e[code].view(np.uint64) ^ seed) * _M1).view(np.int64), "rank": rank.astype(np.int32), "inner": rank <= most // 2 + 1}
+        taken = members.select(["set_id", "comp", "d", "size"]).take(pa.array(owner, pa.int64()))
+        return pa.table(out | {c: taken[c] for c in taken.column_names})
+
+    split = rows.filter("chunks > 1")
+    if not split.isEmpty():
+        often = split.groupBy("pivot", "chunk").applyInArrow(frequent, "pivot bigint, e bigint, n bigint")
+        often = often.groupBy("pivot", "e").agg(F.sum("n").alias("n")).groupBy("pivot").agg(F.collect_list(F.struct("e", "n")).alias("often"))
+        told = pivots.drop("comp", "set_id", "d", "size").filter("chunks > 1").join(often, "pivot")
+        rows = rows.unionByName(told.select("pivot", "chunks", "chunk", F.col("often.e").alias("shingles"), F.col("often.n").alias("times")), allowMissingColumns=True)
+    return rows.groupBy("pivot", "chunk").applyInArrow(prefixes, "key bigint, rank int, inner boolean, set_id bigint, comp bigint, d int, size int")
+
+
+def _values(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
+    """All values of a list column."""
+    flat = column.combine_chunks().flatten() if isinstance(column, pa.ChunkedArray) else column.flatten()
+    return flat.to_numpy(zero_copy_only=False).astype(np.int64, copy=False)
+
+
+def _singles(column: pa.ChunkedArray) -> Iterator[pa.Array]:
+    for chunk in column.chunks:
+        for i in range(len(chunk)):
+            yield chunk.slice(i, 1)
 
 
 def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
@@ -301,17 +399,13 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     empty table gives an empty result. Sets are compared by 64-bit hashes of their shingles.
     """
     t = percent / 100
-    sig = materialize(signatures(docs, n, t), "signatures")
+    keyed = materialize(signatures(docs, n, t), "signatures")
+    pairs = materialize(_pivot_pairs(keyed.filter(F.size("keys") > 0)), "pairs")
+    # the keys are done with: the narrow columns take the table's place
+    sig = materialize(keyed.drop("keys"), "signatures")
+    discard(keyed)
     filled = sig.filter("set_id IS NOT NULL")
     firsts = filled.groupBy("set_id").agg(F.min("doc_id").alias("first"), F.max("n_shingles").alias("size"))
-
-    # regions with two sets or more; the least set of a region is its pivot
-    region = Window.partitionBy("key")
-    rows = filled.filter(F.size("keys") > 0).select("set_id", F.explode("keys").alias("key"))
-    rows = rows.withColumn("pivot", F.min("set_id").over(region)).withColumn("last", F.max("set_id").over(region)).filter("pivot < last")
-    members = materialize(rows.select("key", "set_id", "pivot").distinct(), "regions")
-
-    pairs = materialize(members.filter("set_id > pivot").select(F.col("pivot").alias("a"), F.col("set_id").alias("b")).distinct(), "pairs")
     wanted = pairs.select("a").union(pairs.select("b")).distinct().withColumnRenamed("a", "set_id")
     # a set's text is that of one of its rows, one with an id where there is any; ids may be null or stand for several texts
     one = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_key")).alias("one")
@@ -329,6 +423,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFr
     if not rest.isEmpty():
         more = spanning(_verified(rest, sets, percent).filter("linked").select("a", "b"))
         comps = materialize(connected_components(links.union(more)), "components")
+    discard(sets)
 
     grouped = firsts.join(comps, firsts.set_id == comps.rid, "left").select("set_id", "first", F.coalesce("comp", "set_id").alias("comp"))
     least = grouped.groupBy("comp").agg(F.min("first").alias("component_id"))

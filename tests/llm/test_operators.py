@@ -109,8 +109,14 @@ def test_encoder_equals_tokenizer():
         assert got.tolist() == encoder.tokenizer.encode(text, add_special_tokens=False).ids
 
 
-def test_large_cells_lose_no_link(spark):
-    """Near copies around one text, at distances about the threshold: more of them than a small cell holds."""
+@pytest.mark.parametrize("split", [False, True])
+def test_large_cells_lose_no_link(spark, monkeypatch, split):
+    """Near copies around one text, at distances about the threshold: more of them than a small cell holds. Also with cells of
+    several chunks and regions that are split."""
+    if split:
+        monkeypatch.setattr(jaccard_join, "CHUNK_SHINGLES", 3000)
+        monkeypatch.setattr(jaccard_join, "HOT_REGION", 20)
+        monkeypatch.setattr(jaccard_join, "SHARE", 1)
     rng = np.random.default_rng(1)
     base = [f"w{i}" for i in range(150)]
     texts = []
