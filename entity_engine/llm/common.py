@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import re
 from collections.abc import Callable, Iterator
 from itertools import chain
@@ -190,6 +193,26 @@ def schema_of(ddl: str, df: DataFrame | None = None, keep: tuple | list = ()) ->
     return T.StructType([*T._parse_datatype_string(ddl).fields, *[T.StructField(c, df.schema[c].dataType) for c in keep]])
 
 
+_KEPT: dict = {}
+
+
+def kept(key: tuple, make: Callable):
+    """What ``make`` gives, made once in a worker process. A worker serves many tasks and, in a pipeline, one operator after the
+    other, so the last operator's object goes when another one asks."""
+    if key not in _KEPT:
+        _KEPT.clear()
+        _KEPT[key] = make()
+    return _KEPT[key]
+
+
+def _release() -> None:
+    """Give the memory that a task has freed back to the system: the worker lives on."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def map_texts(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str | T.StructType) -> DataFrame:
     """``df`` through an Arrow map. ``fn`` gets slices (see :func:`slices`; the text is column 1) and yields
     dicts of columns."""
@@ -202,6 +225,7 @@ def map_texts(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[d
     def run(batches):
         for out in fn(slices(batches)):
             yield pa.RecordBatch.from_arrays([_as(out[f.name], f.type) for f in arrow], schema=arrow)
+        _release()
 
     return df.mapInArrow(run, schema)
 

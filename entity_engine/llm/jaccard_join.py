@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Memo, load, map_texts, raw
+from entity_engine.llm.common import Memo, kept, load, map_texts, raw
 from entity_engine.operators.components import connected_components
 from entity_engine.sources.tables import discard, materialize
 
@@ -186,11 +186,8 @@ def shingle_sets(docs: DataFrame, n: int) -> DataFrame:
     return map_texts(docs, run, "set_id bigint, shingles array<bigint>, parities array<bigint>")
 
 
-_SHINGLERS: dict[int, Shingler] = {}
-
-
 def _shingler(n: int) -> Shingler:
-    return _SHINGLERS.setdefault(n, Shingler(n))
+    return kept(("shingler", n), lambda: Shingler(n))
 
 
 def spanning(links: DataFrame) -> DataFrame:

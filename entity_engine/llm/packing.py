@@ -9,7 +9,6 @@ from __future__ import annotations
 
 from collections import defaultdict
 from collections.abc import Iterator
-from functools import lru_cache
 from heapq import heapify, heappop, heappush
 
 import numpy as np
@@ -19,7 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Vocabulary, flat, grown, load, map_texts
+from entity_engine.llm.common import Vocabulary, flat, grown, kept, load, map_texts
 
 CAPACITY, END_ID = 4096, 2
 #: Tokens gathered before windows are closed: the memory bound of a task.
@@ -210,10 +209,9 @@ class Encoder(Vocabulary):
         return out
 
 
-@lru_cache(2)
 def encoder(path: str) -> Encoder:
     """One for each worker process, which serves many tasks."""
-    return Encoder(path)
+    return kept(("encoder", path), lambda: Encoder(path))
 
 
 def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end_id: int | None = END_ID) -> DataFrame:

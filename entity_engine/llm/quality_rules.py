@@ -1,38 +1,41 @@
 """Quality rules: repetition and length rules, and perplexity bands of an n-gram model.
 
-The model is byte n-grams with modified Kneser-Ney smoothing, one for each language, counted over all
-documents by Spark. N-grams of up to seven bytes pack exactly into a 64-bit key, so the sorted key arrays
-need no collision rule. Every n-gram of the corpus has a stored log-probability with all its lower orders
-folded in; scoring is one binary search for each position.
+The model is byte n-grams with modified Kneser-Ney smoothing, counted over all documents by Spark. Documents fall in two
+halves by a checksum of their text (so copies share a half), and each is scored by the model of its language that the
+other half gave: no text is judged by its own n-grams. A text's figure is its negative log-probability for each letter or
+digit, so that marks between the words are paid for by the words. N-grams of up to seven bytes pack exactly into
+an integer; the model's tables are hash arrays, sorted, with a directory of the leading bits.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import load, map_texts, raw, schema_of
+from entity_engine.llm.common import load, map_texts, mixed, raw
 from entity_engine.sources.tables import materialize
 
-ORDER = 4
-#: Bands in robust deviations (interquartile range / 1.349) around a language's median log-perplexity.
-LOWER_BAND, UPPER_BAND = 6.0, 6.0
-#: N-grams that a broadcast model may hold; a larger one is joined (score_by_join).
-MAX_MODEL_ROWS = 24_000_000
-#: Bytes counted at a time in a task.
-BLOCK_BYTES = 3 << 20
-#: Documents a language needs before its bands reject anything.
-LEAST_DOCUMENTS = 50
-#: Bytes of a passage that may be in another language than its document.
-SEGMENT = 96
-#: Nats above its corpus mean from which a text is scored again by passages.
-ABOVE = 0.02
-#: Log-probability of an n-gram that the model lacks.
-UNSEEN = np.float32(np.log(1 / 257 / 1000))
+ORDER = 5
+#: Bands in robust deviations (interquartile range / 1.349) below and above a language's median.
+LOWER_BAND, UPPER_BAND = 8.0, 8.0
+#: Documents that the mean deviation of all languages counts for in a language's own.
+PRIOR_DOCUMENTS = 20
+#: Rows (of 18 bytes in a worker) that a broadcast model may hold; a larger one is joined (score_by_join).
+MAX_MODEL_ROWS = 16_000_000
+#: Rows that one task packs into an array on its way to the driver.
+PACKED_ROWS = 500_000
+#: Bytes counted at a time in a task, and n-grams after which it hands its counts on.
+BLOCK_BYTES, HELD_GRAMS = 3 << 20, 3 << 20
+#: Log-probabilities are whole multiples of this, so sums are exact and do not depend on how they are computed.
+STEP = 1 / 2048
 SYMBOLS = np.frombuffer(b"#*$%&|<>", np.uint8)
+_LETTERS = np.zeros(256, bool)
+_LETTERS[[*range(0x30, 0x3A), *range(0x41, 0x5B), *range(0x61, 0x7B), *range(0xC0, 0x100)]] = True
 
 
 def grams(text: bytes, order: int) -> np.ndarray:
@@ -48,109 +51,194 @@ def _prepared(text: bytes) -> bytes:
     return text.replace(b"\0", b" ")
 
 
+def half(text: bytes) -> int:
+    return zlib.crc32(text) & 1
+
+
+def letters(text: bytes) -> int:
+    """Letters and digits: those of ASCII, and each further code point as one."""
+    return int(np.count_nonzero(_LETTERS[np.frombuffer(text, np.uint8)]))
+
+
+class _Counts:
+    """Counts of a task: (language, half) -> sorted keys and counts, grown block by block."""
+
+    def __init__(self, order: int):
+        self.order, self.blocks, self.size, self.held, self.total = order, {}, 0, {}, 0
+
+    def add(self, lang: str, text: bytes) -> None:
+        self.blocks.setdefault((lang, half(text)), []).append(text)
+        self.size += len(text)
+        if self.size >= BLOCK_BYTES:
+            self.settle()
+
+    def settle(self) -> None:
+        for of, texts in self.blocks.items():
+            keys, n = np.unique(np.concatenate([grams(t, self.order) for t in texts]), return_counts=True)
+            if of in self.held:
+                both = np.concatenate((self.held[of][0], keys))
+                order = np.argsort(both, kind="stable")
+                both, counts = both[order], np.concatenate((self.held[of][1], n))[order]
+                starts = np.flatnonzero(np.concatenate(([True], both[1:] != both[:-1])))
+                keys, n = both[starts], np.add.reduceat(counts, starts)
+            self.held[of] = keys, n
+        self.blocks, self.size = {}, 0
+        self.total = sum(len(k) for k, _ in self.held.values())
+
+    def rows(self) -> Iterator[dict]:
+        self.settle()
+        for (lang, part), (keys, n) in self.held.items():
+            for at in range(0, len(keys), 1 << 18):
+                k = keys[at : at + (1 << 18)]
+                yield {"lang": [lang] * len(k), "half": np.full(len(k), part), "key": k, "n": n[at : at + (1 << 18)]}
+        self.held, self.total = {}, 0
+
+
 def count_ngrams(docs: DataFrame, order: int = ORDER) -> DataFrame:
-    """(lang, key, n): occurrences of each byte n-gram, over all documents; null lang is ''.
+    """(lang, half, key, n): occurrences of each byte n-gram, over all documents; null lang is ''.
 
-    A task adds up its blocks' counts before the shuffle, which so carries distinct n-grams only.
+    A task adds up its own counts before the shuffle, which so carries each task's distinct n-grams only.
     """
 
     def run(batches) -> Iterator[dict]:
-        held: dict[str, list[bytes]] = {}
-        size = 0
-
-        def flush():
-            for lang, texts in held.items():
-                keys, n = np.unique(np.concatenate([grams(t, order) for t in texts]), return_counts=True)
-                yield {"lang": [lang] * len(keys), "key": keys, "n": n}
-
+        counts = _Counts(order)
         for batch in batches:
             for lang, text in zip(batch.column(0).to_pylist(), raw(batch.column(1)), strict=True):
                 if text:
-                    held.setdefault(lang, []).append(_prepared(text))
-                    size += len(text)
-                    if size >= BLOCK_BYTES:
-                        yield from flush()
-                        held, size = {}, 0
-        yield from flush()
+                    counts.add(lang, _prepared(text))
+            if counts.total >= HELD_GRAMS:
+                yield from counts.rows()
+        yield from counts.rows()
 
-    rows = map_texts(docs.select(F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), F.col("text").cast("string").alias("text")), run, "lang string, key bigint, n bigint")
-    return rows.groupBy("lang", "key").agg(F.sum("n").alias("n"))
+    rows = map_texts(docs.select(F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), F.col("text").cast("string").alias("text")), run, "lang string, half int, key bigint, n bigint")
+    return rows.groupBy("lang", "half", "key").agg(F.sum("n").alias("n"))
 
 
 def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
-    """(lang, key, logp, n): modified Kneser-Ney log-probability of the last byte after the others.
+    """(lang, half, level, key, value): a model of modified Kneser-Ney log-probabilities for each language and half.
 
-    All in DataFrame steps. The top order uses counts, each lower one the number of distinct bytes that
-    precede the n-gram; three discounts for counts of 1, 2 and more come from the counts of counts
-    of each language and order; the lowest order is interpolated with 1/257.
+    Level k from 0 to ``order``: the log-probability of the last of k bytes after the others. Level -k: the log-weight
+    with which a context of k - 1 bytes falls back to the level below. All in DataFrame steps: the top order uses counts,
+    each lower one the number of distinct bytes that precede the n-gram; three discounts for counts of 1, 2
+    and more come from the counts of counts of each model and order; below single bytes all 257 are alike.
     """
+    of = ["lang", "half"]
     levels = [None] * (order + 1)
-    levels[order] = materialize(counts.select("lang", "key", F.col("n").cast("double").alias("c")), "ngrams")
+    levels[order] = materialize(counts.select(*of, "key", F.col("n").cast("double").alias("c")), "ngrams")
     for k in range(order - 1, 0, -1):
         mask = (1 << (8 * k)) - 1
-        levels[k] = materialize(levels[k + 1].groupBy("lang", F.col("key").bitwiseAND(F.lit(mask)).alias("key")).agg(F.count(F.lit(1)).cast("double").alias("c")), "ngrams")
-    below = None
+        levels[k] = materialize(levels[k + 1].groupBy(*of, F.col("key").bitwiseAND(F.lit(mask)).alias("key")).agg(F.count(F.lit(1)).cast("double").alias("c")), "ngrams")
+    below, parts = None, []
     for k in range(1, order + 1):
         level = levels[k].withColumn("context", F.shiftright("key", 8))
         n = [F.sum((F.col("c") == i).cast("double")) for i in range(1, 5)]
-        cc = level.groupBy("lang").agg(*[x.alias(f"n{i + 1}") for i, x in enumerate(n)])
+        cc = level.groupBy(*of).agg(*[x.alias(f"n{i + 1}") for i, x in enumerate(n)])
         y = F.when(F.col("n1") + 2 * F.col("n2") > 0, F.col("n1") / (F.col("n1") + 2 * F.col("n2"))).otherwise(F.lit(0.5))
 
         def discount(i: int, y=y):
             ratio = F.when(F.col(f"n{i}") > 0, F.col(f"n{i + 1}") / F.col(f"n{i}")).otherwise(F.lit(1.0))
             return F.least(F.greatest(i - (i + 1) * y * ratio, F.lit(0.1)), F.lit(i - 0.05))
 
-        cc = cc.select("lang", *[discount(i).alias(f"d{i}") for i in (1, 2, 3)])
-        level = level.join(F.broadcast(cc), "lang")
+        cc = cc.select(*of, *[discount(i).alias(f"d{i}") for i in (1, 2, 3)])
+        level = level.join(F.broadcast(cc), of)
         level = level.withColumn("d", F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3")))
-        context = level.groupBy("lang", "context").agg(F.sum("c").alias("total"), F.sum("d").alias("mass"))
-        level = level.join(context, ["lang", "context"])
+        context = level.groupBy(*of, "context").agg(F.sum("c").alias("total"), F.sum("d").alias("mass"))
+        level = level.join(context, [*of, "context"])
         own, gamma = (F.col("c") - F.col("d")) / F.col("total"), F.col("mass") / F.col("total")
         if below is None:
             level = level.withColumn("p", own + gamma / 257)
         else:
             mask = (1 << (8 * (k - 1))) - 1
-            level = level.withColumn("lower", F.col("key").bitwiseAND(F.lit(mask))).join(below, ["lang", "lower"]).withColumn("p", own + gamma * F.col("below"))
-        below = level.select("lang", F.col("key").alias("lower"), F.col("p").alias("below"))
-        if k < order:
-            below = materialize(below, "ngrams")
-    return level.select("lang", "key", F.log("p").alias("logp"), F.col("c").alias("n"))
+            level = level.withColumn("lower", F.col("key").bitwiseAND(F.lit(mask))).join(below, [*of, "lower"]).withColumn("p", own + gamma * F.col("below"))
+        level = materialize(level.select(*of, "key", "context", "p", gamma.alias("gamma")), "ngrams")
+        below = level.select(*of, F.col("key").alias("lower"), F.col("p").alias("below"))
+        parts.append(level.select(*of, F.lit(k).alias("level"), "key", F.log("p").alias("value")))
+        parts.append(level.select(*of, F.lit(-k).alias("level"), F.col("context").alias("key"), F.log("gamma").alias("value")).distinct())
+    parts.append(counts.select(*of).distinct().select(*of, F.lit(0).alias("level"), F.lit(0).cast("long").alias("key"), F.lit(float(np.log(1 / 257))).alias("value")))
+    model = parts[0]
+    for part in parts[1:]:
+        model = model.unionByName(part)
+    return model.withColumn("value", F.round(F.col("value") / STEP) * STEP)
+
+
+class HashArray:
+    """Keys to values: hashes of the keys, sorted, and a directory of where each run of leading bits begins."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray):
+        h = mixed(keys.astype(np.uint64))
+        order = np.argsort(h)
+        self.hashes, self.values = h[order], values[order].astype(np.float32)
+        bits = max(1, int(len(keys)).bit_length())
+        self.shift = np.uint64(64 - bits)
+        self.starts = np.searchsorted(self.hashes, np.arange(1 << bits, dtype=np.uint64) << self.shift).astype(np.int32)
+        self.hashes = np.append(self.hashes, self.hashes[-1:] if len(keys) else np.zeros(1, np.uint64))
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(values, found) of ``keys``; a value not found is 0."""
+        h = mixed(keys.astype(np.uint64))
+        at = self.starts[h >> self.shift]
+        seen = self.hashes[at]
+        left = np.flatnonzero(seen < h)
+        while len(left):
+            at[left] += 1
+            seen[left] = self.hashes[np.minimum(at[left], len(self.hashes) - 1)]
+            left = left[(seen[left] < h[left]) & (at[left] < len(self.values))]
+        found = (seen == h) & (at < len(self.values))
+        return np.where(found, self.values[np.minimum(at, len(self.values) - 1)], np.float32(0)), found
 
 
 class SortedModel:
-    """lang -> (sorted keys, log-probabilities), and the mean log-perplexity of each language's corpus."""
-
-    def __init__(self, rows):
-        self.arrays, self.mean = {}, {}
-        langs = rows["lang"].to_numpy(zero_copy_only=False).astype(str)
-        keys, logp, n = (rows[c].to_numpy() for c in ("key", "logp", "n"))
-        for lang in np.unique(langs):
-            of = langs == lang
-            order = np.argsort(keys[of])
-            self.arrays[str(lang)] = (keys[of][order], logp[of][order].astype(np.float32))
-            self.mean[str(lang)] = float(-(logp[of] * n[of]).sum() / n[of].sum())
-
-    def _each(self, lang: str, q: np.ndarray) -> np.ndarray:
-        keys, logp = self.arrays[lang]
-        at = np.minimum(np.searchsorted(keys, q), len(keys) - 1)
-        return np.where(keys[at] == q, logp[at], UNSEEN)
-
-    def log_perplexity(self, lang: str, text: bytes, order: int) -> float | None:
-        """Nats a byte under the text's language. A text above its corpus mean may hold passages in other
-        languages: it is scored again with each SEGMENT bytes under the language that fits them best."""
-        if not text or lang not in self.arrays:
+    """(lang, half) -> level -> :class:`HashArray`. Travels as packed arrays, which a worker unpacks once."""
+
+    def __init__(self, blobs: list[tuple[str, int, int, bytes, bytes]], order: int):
+        self.blobs, self.order = blobs, order
+        self._unpack()
+
+    def __getstate__(self):
+        return self.blobs, self.order
+
+    def __setstate__(self, state):
+        self.blobs, self.order = state
+        self._unpack()
+
+    def _unpack(self) -> None:
+        parts: dict = {}
+        for lang, part, level, keys, values in self.blobs:
+            one = np.cumsum(np.frombuffer(zlib.decompress(keys), "<i8")), np.frombuffer(zlib.decompress(values), "<i2") * np.float32(STEP)
+            parts.setdefault((lang, part), {}).setdefault(level, []).append(one)
+        self.tables = {of: {level: HashArray(*map(np.concatenate, zip(*some, strict=True))) for level, some in levels.items()} for of, levels in parts.items()}
+
+    def nats(self, lang: str, text: bytes) -> float | None:
+        """Negative log-probability of a text under its language's model from the other half."""
+        tables = self.tables.get((lang, 1 - half(text)))
+        if not text or tables is None:
             return None
-        q = grams(text, order)
-        own = self._each(lang, q)
-        found = -own.sum(dtype=np.float64) / len(q)
-        if found > self.mean[lang] + ABOVE and len(self.arrays) > 1:
-            starts = np.arange(0, len(q), SEGMENT)
-            best = np.add.reduceat(own, starts, dtype=np.float64)
-            for other in self.arrays:
-                if other != lang:
-                    best = np.maximum(best, np.add.reduceat(self._each(other, q), starts, dtype=np.float64))
-            found = -best.sum() / len(q)
-        return float(found)
+        total, q = 0.0, grams(text, self.order)
+        for k in range(self.order, -1, -1):
+            values, found = tables[k].find(q)
+            total -= float(values.sum(dtype=np.float64))
+            q = q[~found]
+            if not len(q):
+                break
+            weights, _ = tables[-k].find(q >> 8)
+            total -= float(weights.sum(dtype=np.float64))
+            q = q & ((1 << (8 * (k - 1))) - 1)
+        return total
+
+
+def packed_model(model: DataFrame, rows: int, order: int) -> SortedModel:
+    """The model on the driver, packed by the tasks: differences of sorted keys, and values in multiples of STEP."""
+
+    def pack(table: pa.Table) -> pa.Table:
+        keys, values = table["key"].to_numpy(), table["value"].to_numpy()
+        at = np.argsort(keys)
+        out = {c: [table[c][0].as_py()] for c in ("lang", "half", "level")}
+        steps = np.diff(keys[at], prepend=np.int64(0)).astype("<i8"), np.rint(values[at] / STEP).astype("<i2")
+        return pa.table(out | {"keys": [zlib.compress(steps[0].tobytes(), 1)], "packed": [zlib.compress(steps[1].tobytes(), 1)]}, pa.schema([("lang", pa.string()), ("half", pa.int32()), ("level", pa.int32()), ("keys", pa.binary()), ("packed", pa.binary())]))
+
+    shard = F.pmod(F.xxhash64("key"), F.lit(rows // PACKED_ROWS + 1)).alias("shard")
+    found = model.groupBy("lang", "half", "level", shard).applyInArrow(pack, "lang string, half int, level int, keys binary, packed binary")
+    return SortedModel([(r[0], r[1], r[2], bytes(r[3]), bytes(r[4])) for r in found.collect()], order)
 
 
 def base_counts(text: bytes) -> tuple[int, int, int, int, int]:
@@ -196,85 +284,94 @@ def _counted(texts: list[bytes]) -> dict:
     return dict(zip(names, map(list, zip(*map(base_counts, texts), strict=True)), strict=True))
 
 
-def score(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: tuple = ()) -> DataFrame:
-    """doc_id, lang, the base counts and ``log_ppl`` (nats a byte; null without text) of every document."""
-    spark = docs.sparkSession
-    if model.count() > MAX_MODEL_ROWS:
-        return score_by_join(docs, model, order, keep)
-    shared = spark.sparkContext.broadcast(SortedModel(model.toArrow()))
+def score(docs: DataFrame, model: DataFrame, order: int = ORDER, most: int = MAX_MODEL_ROWS) -> DataFrame:
+    """doc_id, lang, text_key (a digest of the text), the base counts and ``log_ppl`` (nats for each letter or digit of the text; null without text and
+    where the language has no model of the other half) of every document."""
+    rows = model.count()
+    if rows > most:
+        return score_by_join(docs, model, order)
+    shared = docs.sparkSession.sparkContext.broadcast(packed_model(model, rows, order))
 
     def run(batches) -> Iterator[dict]:
         for batch in batches:
             texts, langs = raw(batch.column(1)), batch.column(2).to_pylist()
-            out = {c: batch.column(c) for c in ("doc_id", "lang", *keep)} | _counted(texts)
-            out["log_ppl"] = [shared.value.log_perplexity(lang, _prepared(t), order) for lang, t in zip(langs, texts, strict=True)]
-            yield out
+            nats = [shared.value.nats(lang, _prepared(t)) for lang, t in zip(langs, texts, strict=True)]
+            ppl = [None if x is None else x / max(1, letters(t)) for x, t in zip(nats, texts, strict=True)]
+            yield {c: batch.column(c) for c in ("doc_id", "lang", "text_key")} | _counted(texts) | {"log_ppl": ppl}
 
-    return map_texts(_input(docs, keep), run, schema_of(f"doc_id bigint, lang string, {BASE}, log_ppl double", docs, keep))
+    return map_texts(_input(docs), run, f"doc_id bigint, lang string, text_key bigint, {BASE}, log_ppl double")
 
 
-def _input(docs: DataFrame, keep: tuple) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), *keep)
+def _input(docs: DataFrame) -> DataFrame:
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), F.xxhash64(text).alias("text_key"))
 
 
-def score_by_join(docs: DataFrame, model: DataFrame, order: int = ORDER, keep: tuple = ()) -> DataFrame:
-    """As :func:`score`, for a model too large to broadcast: the n-grams of each passage join the model."""
-    rows = materialize(_input(docs, keep).withColumn("row", F.monotonically_increasing_id()), "scored")
+def score_by_join(docs: DataFrame, model: DataFrame, order: int = ORDER) -> DataFrame:
+    """As :func:`score`, for a model too large to broadcast: the n-grams of each text join the model, level by level."""
+    rows = materialize(_input(docs).withColumn("row", F.monotonically_increasing_id()), "scored")
 
-    def passages(batches) -> Iterator[dict]:
+    def ngrams(batches) -> Iterator[dict]:
         for batch in batches:
             for row, text, lang in zip(batch.column(0).to_pylist(), raw(batch.column(1)), batch.column(2).to_pylist(), strict=True):
-                q = grams(_prepared(text), order)
-                for at in range(0, len(q), SEGMENT):
-                    keys, n = np.unique(q[at : at + SEGMENT], return_counts=True)
-                    yield {"row": [row] * len(keys), "lang": [lang] * len(keys), "passage": [at] * len(keys), "key": keys, "n": n}
+                text = _prepared(text)
+                keys, n = np.unique(grams(text, order), return_counts=True)
+                yield {"row": [row] * len(keys), "lang": [lang] * len(keys), "half": [1 - half(text)] * len(keys), "key": keys, "n": n}
 
     def base(batches) -> Iterator[dict]:
         for batch in batches:
-            out = {c: batch.column(c) for c in ("doc_id", "lang", "row", *keep)}
-            yield out | _counted(raw(batch.column(1)))
-
-    found = map_texts(rows.select("row", "text", "lang"), passages, "row bigint, lang string, passage bigint, key bigint, n bigint")
-    unseen = F.lit(float(UNSEEN))
-    of = ["row", "lang", "passage"]
-    whole = found.groupBy(*of).agg(F.sum("n").alias("whole"))
-    each = found.join(model.select("key", F.col("lang").alias("by"), "logp"), "key").groupBy(*of, "by").agg(F.sum(F.col("n") * F.col("logp")).alias("s"), F.sum("n").alias("m"))
-    each = each.join(whole, of).withColumn("s", F.col("s") + unseen * (F.col("whole") - F.col("m")))
-    best = each.groupBy(*of, "whole").agg(F.max(F.when(F.col("by") == F.col("lang"), F.col("s"))).alias("own"), F.max("s").alias("best"))
-    best = whole.join(best.drop("whole"), of, "left").select("row", "lang", "whole", F.coalesce("own", unseen * F.col("whole")).alias("own"), F.coalesce("best", unseen * F.col("whole")).alias("best"))
-    sums = best.groupBy("row", "lang").agg((-F.sum("own") / F.sum("whole")).alias("own"), (-F.sum("best") / F.sum("whole")).alias("best"))
-    mean = model.groupBy("lang").agg((-F.sum(F.col("n") * F.col("logp")) / F.sum("n")).alias("mean"))
-    sums = sums.join(F.broadcast(mean), "lang").select("row", F.when(F.col("own") > F.col("mean") + ABOVE, F.least("own", "best")).otherwise(F.col("own")).alias("log_ppl"))
-    schema = schema_of(f"doc_id bigint, lang string, row bigint, {BASE}", docs, keep)
-    counted = map_texts(rows.select("doc_id", "text", "lang", "row", *keep), base, schema)
-    return counted.join(sums, "row", "left").drop("row")
-
-
-def bands(scored: DataFrame, lower: float = LOWER_BAND, upper: float = UPPER_BAND) -> DataFrame:
-    """(lang, low, high): bands of log-perplexity over the documents that pass the base rules."""
+            texts = raw(batch.column(1))
+            yield {c: batch.column(c) for c in ("doc_id", "lang", "text_key", "row")} | _counted(texts) | {"letters": [max(1, letters(t)) for t in texts]}
+
+    of = ["lang", "half", "key"]
+    known = model.filter("level = 0").select("lang", "half")
+    open_ = map_texts(rows.select("row", "text", "lang"), ngrams, "row bigint, lang string, half int, key bigint, n bigint").join(F.broadcast(known), ["lang", "half"], "left_semi")
+    sums = None
+    for k in range(order, -1, -1):
+        met = materialize(open_.join(model.filter(F.col("level") == k).select(*of, "value"), of, "left"), "scored")
+        hits = met.filter("value IS NOT NULL").groupBy("row").agg(F.sum(F.col("n") * F.col("value")).alias("s"))
+        sums = hits if sums is None else sums.unionByName(hits)
+        if k:
+            missed = met.filter("value IS NULL").drop("value").withColumn("whole", F.col("key")).withColumn("key", F.shiftright("key", 8))
+            missed = missed.join(model.filter(F.col("level") == -k).select(*of, "value"), of, "left")
+            sums = sums.unionByName(missed.filter("value IS NOT NULL").groupBy("row").agg(F.sum(F.col("n") * F.col("value")).alias("s")))
+            open_ = missed.select("row", "lang", "half", F.col("whole").bitwiseAND(F.lit((1 << (8 * (k - 1))) - 1)).alias("key"), "n")
+    sums = sums.groupBy("row").agg(F.sum("s").alias("s"))
+    counted = map_texts(rows.select("doc_id", "text", "lang", "text_key", "row"), base, f"doc_id bigint, lang string, text_key bigint, row bigint, {BASE}, letters bigint")
+    return counted.join(sums, "row", "left").withColumn("log_ppl", -F.col("s") / F.col("letters")).drop("row", "letters", "s")
+
+
+def bands(scored: DataFrame, lower: float = LOWER_BAND, upper: float = UPPER_BAND, prior: float = PRIOR_DOCUMENTS) -> DataFrame:
+    """(lang, low, high): bands of ``log_ppl`` around a language's median, over the documents that pass the base rules.
+
+    A language's deviation is drawn towards that of all languages (the mean, each document counting alike) as if ``prior``
+    documents had shown it, so a language of few documents has bands too, about as wide as others'.
+    """
     passed = scored.filter(~_base_failed() & F.col("log_ppl").isNotNull())
     q = passed.groupBy("lang").agg(F.percentile_approx("log_ppl", F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)), 10000).alias("q"), F.count(F.lit(1)).alias("n"))
-    wide = F.greatest((F.col("q")[2] - F.col("q")[0]) / 1.349, F.lit(0.01))
-    few = F.col("n") < LEAST_DOCUMENTS
-    return q.select("lang", F.when(few, float("-inf")).otherwise(F.col("q")[1] - lower * wide).alias("low"), F.when(few, float("inf")).otherwise(F.col("q")[1] + upper * wide).alias("high"))
+    q = q.select("lang", "n", F.col("q")[1].alias("median"), ((F.col("q")[2] - F.col("q")[0]) / 1.349).alias("own"))
+    mean = q.agg((F.sum(F.col("n") * F.col("own")) / F.sum("n")).alias("mean"))
+    q = q.crossJoin(F.broadcast(mean)).withColumn("wide", F.greatest((F.col("n") * F.col("own") + prior * F.col("mean")) / (F.col("n") + prior), F.lit(0.01)))
+    return q.select("lang", (F.col("median") - lower * F.col("wide")).alias("low"), (F.col("median") + upper * F.col("wide")).alias("high"))
 
 
 def _base_failed():
     return (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
 
 
-def quality_rules(docs: DataFrame, order: int = ORDER, keep: tuple = ()) -> DataFrame:
-    """Every document with its counts, ``log_ppl``, ``base_failed`` and ``kept``.
+def quality_rules(docs: DataFrame, order: int = ORDER) -> DataFrame:
+    """Every document with its counts, ``text_key``, ``log_ppl``, ``base_failed`` and ``kept``.
 
-    ``docs`` has doc_id, text and lang; other columns are ignored unless named in ``keep`` (to carry whole rows, see common.packed). Null and empty texts
+    ``docs`` has doc_id, text and, if languages are known, lang; other columns are ignored. Null and empty texts
     have no words, so they fail the base rules. A null language is one of its own (''). Repeated rows stay. An empty
-    table gives an empty result. The bands of a language with fewer than LEAST_DOCUMENTS documents reject nothing.
+    table gives an empty result. Where the other half of the documents has none in a text's language there is no
+    model to judge by, and the base rules alone decide.
     """
+    if "lang" not in docs.columns:
+        docs = docs.withColumn("lang", F.lit(None).cast("string"))
     model = materialize(kneser_ney(count_ngrams(docs, order), order), "ngrams")
     scored = materialize(score(docs, model, order), "scored")
-    limits = materialize(bands(scored), "bands")
-    # rows that are carried along are scored again rather than written with the scores
-    judged = (score(docs, model, order, keep) if keep else scored).withColumn("base_failed", _base_failed()).join(F.broadcast(limits), "lang", "left")
+    judged = scored.withColumn("base_failed", _base_failed()).join(F.broadcast(materialize(bands(scored), "bands")), "lang", "left")
     inside = F.coalesce((F.col("log_ppl") >= F.col("low")) & (F.col("log_ppl") <= F.col("high")), F.lit(True))
     return judged.withColumn("kept", ~F.col("base_failed") & inside)
 

@@ -14,8 +14,14 @@ from entity_engine.sources.tables import materialize
 
 
 def keep_quality(docs: DataFrame) -> DataFrame:
-    """The documents that pass the quality rules, unchanged."""
-    return unpacked(quality_rules(packed(docs), keep=(ROW,)).filter("kept"))
+    """The documents that pass the quality rules, unchanged.
+
+    Rows are told by doc_id, language and a digest of the text, on which the verdict rests; only those of rejected rows travel.
+    """
+    rejected = materialize(quality_rules(docs).filter("NOT kept").select(F.col("doc_id").alias("__id"), F.col("lang").alias("__lang"), F.col("text_key").alias("__text")).distinct(), "rejected")
+    lang = F.coalesce(F.col("lang").cast("string"), F.lit("")) if "lang" in docs.columns else F.lit("")
+    same = docs.doc_id.cast("long").eqNullSafe(rejected["__id"]) & (lang == rejected["__lang"]) & (F.xxhash64(docs.text.cast("string")) == rejected["__text"])
+    return docs.join(rejected, same, "left_anti")
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:

@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from entity_engine.llm import decontamination, html_text, jaccard_join, language_id, license_scan, packing, pii, quality_classifier, quality_rules, registry, stages, toxicity
-from tests.conftest import SMALL
+from tests.conftest import MEDIUM, SMALL
 
 ODD = "doc_id bigint, text string, lang string, score double, spans string, row bigint, key string"
 
@@ -241,14 +241,77 @@ def test_base_counts_by_plain_loops(spark):
         assert row.base_failed == (len(words) < 50 or 100 * len(inside) > 50 * len(words)) and not (row.base_failed and row.kept)
 
 
-def test_model_adds_up_and_joins_alike(spark):
-    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text", "lang").limit(40)
-    model = quality_rules.kneser_ney(quality_rules.count_ngrams(docs, 2), 2).cache()
-    mass = model.groupBy("lang", F.shiftright("key", 8)).agg(F.sum(F.exp("logp")).alias("p")).agg(F.max("p")).first()[0]
-    assert mass <= 1 + 1e-9
-    a = dict(quality_rules.score(docs, model, 2).select("doc_id", "log_ppl").collect())
-    b = dict(quality_rules.score_by_join(docs, model, 2).select("doc_id", "log_ppl").collect())
-    assert a.keys() == b.keys() and all(a[k] == pytest.approx(b[k], rel=1e-4) for k in a)
+def kneser_ney_by_dictionaries(texts: list[bytes], order: int):
+    """The log-probability of each byte of a text, by counting in dictionaries."""
+    from collections import Counter, defaultdict
+
+    counts = {order: Counter(g for t in texts for g in windows(t, order))}
+    for k in range(order - 1, 0, -1):
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
+    discounts, totals, masses = {}, {}, {}
+    for k in range(1, order + 1):
+        n = [sum(c == i for c in counts[k].values()) for i in range(1, 5)]
+        y = n[0] / (n[0] + 2 * n[1]) if n[0] + 2 * n[1] else 0.5
+        discounts[k] = [min(max(i - (i + 1) * y * (n[i] / n[i - 1] if n[i - 1] else 1.0), 0.1), i - 0.05) for i in (1, 2, 3)]
+        totals[k], masses[k] = defaultdict(float), defaultdict(float)
+        for g, c in counts[k].items():
+            totals[k][g[:-1]] += c
+            masses[k][g[:-1]] += discounts[k][min(c, 3) - 1]
+
+    def p(g: bytes) -> float:
+        k = len(g)
+        if not k:
+            return 1 / 257
+        if g[:-1] not in totals[k]:
+            return p(g[1:])
+        c = counts[k].get(g, 0)
+        return (max(0.0, c - discounts[k][min(c, 3) - 1]) if c else 0.0) / totals[k][g[:-1]] + masses[k][g[:-1]] / totals[k][g[:-1]] * p(g[1:])
+
+    return lambda text: sum(float(np.log(p(g))) for g in windows(text, order))
+
+
+def windows(text: bytes, order: int) -> list[bytes]:
+    padded = b"\0" * (order - 1) + text
+    return [padded[i : i + order] for i in range(len(text))]
+
+
+def test_kneser_ney_equals_dictionaries(spark):
+    """Each text under the model of the other half, as broadcast and as join; the figures of both are the same to the bit."""
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", F.substring("text", 1, 700).alias("text"), "lang").filter("text <> ''")
+    model = quality_rules.kneser_ney(quality_rules.count_ngrams(docs, 3), 3).cache()
+    a = {r[0]: r[1] for r in quality_rules.score(docs, model, 3).select("doc_id", "log_ppl").collect()}
+    b = {r[0]: r[1] for r in quality_rules.score(docs, model, 3, most=0).select("doc_id", "log_ppl").collect()}
+    assert a == b
+    rows = [(r.doc_id, r.text.encode(), r.lang or "") for r in docs.collect()]
+    models = {}
+    for lang in {r[2] for r in rows}:
+        for part in (0, 1):
+            models[lang, part] = kneser_ney_by_dictionaries([t for _, t, x in rows if x == lang and quality_rules.half(t) == part], 3)
+    for doc_id, text, lang in rows[:60]:
+        assert a[doc_id] == pytest.approx(-models[lang, 1 - quality_rules.half(text)](text) / max(1, quality_rules.letters(text)), abs=2e-3)
+
+
+def test_hash_array_finds_what_it_holds():
+    rng = np.random.default_rng(4)
+    for n in (1, 2, 3, 1000):
+        keys = rng.choice(1 << 40, n, replace=False).astype(np.int64)
+        array = quality_rules.HashArray(keys, np.arange(n) + 1)
+        values, found = array.find(np.concatenate((keys, keys + (1 << 41))))
+        assert values[:n].tolist() == [*range(1, n + 1)] and found[:n].all() and not found[n:].any() and not values[n:].any()
+
+
+def test_bands_reject_junk_and_keep_clean_texts(spark):
+    """Both bands on the given tables; and texts with shuffled letters or in the wrong language."""
+    judged = registry.QUERIES["op9_quality_rules"](spark, MEDIUM).filter("NOT base_failed").toPandas()
+    judged = judged.merge(spark.read.parquet(f"{MEDIUM}/labels.parquet").toPandas(), on="doc_id")
+    assert judged[judged.quality == 0].kept.mean() < 0.2 and judged[judged.quality == 1].kept.mean() > 0.97
+    rng = np.random.default_rng(5)
+    clean = spark.read.parquet(f"{MEDIUM}/documents.parquet").filter("lang IN ('en', 'fr')").select("doc_id", "text", "lang").toPandas().merge(judged[judged.kept & (judged.quality == 1)][["doc_id"]], on="doc_id")
+    shuffled = ["".join(rng.permutation(list(t)).tolist()) for t in clean.text[:15]]
+    other = list(clean[clean.lang == "fr"].text[:10])
+    rows = [*zip(clean.doc_id.tolist(), clean.text, clean.lang, strict=True), *[(10**6 + i, t, "en") for i, t in enumerate(shuffled + other)]]
+    got = quality_rules.quality_rules(spark.createDataFrame(rows, "doc_id bigint, text string, lang string")).filter("NOT base_failed").toPandas().set_index("doc_id")
+    assert not got[got.index >= 10**6].kept.any() and got[got.index < 10**6].kept.mean() > 0.97
 
 
 def test_page_layout():
