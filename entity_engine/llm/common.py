@@ -5,7 +5,7 @@ from __future__ import annotations
 import contextlib
 import ctypes
 import gc
-import re
+from collections import Counter
 from collections.abc import Callable, Iterator
 from itertools import chain
 
@@ -16,6 +16,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from entity_engine.sources.tables import materialize
+
 #: Rows of an Arrow batch on its way to Python: texts are long, and a task holds several batches at a time.
 BATCH_ROWS = 1000
 #: Rows a slice of an Arrow batch may have, and bytes of text after which a slice ends.
@@ -242,34 +244,49 @@ def _arrow(kind: T.DataType) -> pa.DataType:
     return to_arrow_type(kind)
 
 
-def sample_ids(rows: DataFrame, label: str, per_label: int) -> DataFrame:
-    """At most ``per_label`` rows (doc_id, label) of each label, lowest hash of the id first.
-
-    The bound is enforced before the shuffle (a grouped limit in each task), so a frequent
-    label costs no more than a rare one.
-    """
-    from pyspark.sql import Window
-
-    order = Window.partitionBy(label).orderBy(F.xxhash64("doc_id"), "doc_id")
-    return rows.filter(F.col("doc_id").isNotNull() & F.col(label).isNotNull()).select("doc_id", label).withColumn("rn", F.row_number().over(order)).filter(F.col("rn") <= per_label).drop("rn")
+#: Labelled rows of all labels together, and bytes of text of each label, that a training sample may have.
+SAMPLE_ROWS, SAMPLE_BYTES = 50_000, 8 << 20
 
 
-def training_texts(docs: DataFrame, ids: DataFrame, label: str, per_label: int, max_chars: int = 200_000) -> list[tuple]:
-    """The bounded training sample (text, label) on the driver.
+def training_texts(docs: DataFrame, labelled: DataFrame, label: str, per_label: int, per_bytes: int = SAMPLE_BYTES) -> list[tuple]:
+    """The bounded training sample, whole texts with their labels, on the driver.
 
-    Ids and labels come first (two narrow columns); their count is bounded by ``per_label`` times
-    the labels, so the join that fetches their texts may broadcast them. A sampled text longer
-    than ``max_chars`` counts by its beginning in training alone; predictions read whole texts.
+    Of each label the ``per_label`` rows (fewer, if the labels are so many that they would be more than SAMPLE_ROWS) whose ids have the lowest
+    hashes, leaving out a row whose text no longer fits in ``per_bytes``. The labels' counts tell up to which hash rows can be among
+    them, so no window or sort sees all rows of a label; an id counts once, with its least label.
     """
-    chosen = {r[0]: r[1] for r in sample_ids(ids, label, per_label).dropDuplicates(["doc_id"]).collect()}
+    spark = docs.sparkSession
+    rows = labelled.filter(F.col("doc_id").isNotNull() & F.col(label).isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).alias("label"))
+    counts = rows.groupBy("label").agg(F.approx_count_distinct("doc_id", 0.02).alias("n"))
+    many = max(1, counts.count())
+    few = max(1, min(per_label, SAMPLE_ROWS // many))
+    cut = counts.select("label", F.least(F.lit(1.0), (1.15 * few + 6 * few**0.5 + 20) / F.col("n")).alias("cut"))
+    place = F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 30))
+    near = rows.join(F.broadcast(cut), "label").withColumn("place", place).filter(F.col("place") <= F.col("cut") * (1 << 30))
+    near = near.groupBy("doc_id", "place").agg(F.min("label").alias("label"))
+    chosen, taken = {}, Counter()
+    for r in sorted(near.collect(), key=lambda r: (r["place"], r["doc_id"])):
+        if taken[r["label"]] < few:
+            taken[r["label"]] += 1
+            chosen[r["doc_id"]] = r["label"]
     if not chosen:
         return []
-    spark = docs.sparkSession
-    few = spark.createDataFrame([(k,) for k in chosen], "doc_id bigint")
-    got = docs.select("doc_id", F.substring(F.coalesce("text", F.lit("")), 1, max_chars).alias("text")).join(F.broadcast(few), "doc_id", "left_semi")
-    rows = sorted((r["doc_id"], r["text"]) for r in got.collect())
-    return [(text, chosen[i]) for i, text in rows]
+    ids = spark.createDataFrame([(k,) for k in chosen], "doc_id bigint")
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text")).join(F.broadcast(ids), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    got = materialize(got.withColumn("size", F.octet_length("text")), "sample")
+    size = {r["doc_id"]: r["size"] for r in got.select("doc_id", "size").collect()}
+    fits, held = [], Counter()
+    for i, y in chosen.items():
+        if i in size and held[y] + size[i] <= per_bytes:
+            held[y] += size[i]
+            fits.append((i,))
+    if not fits:
+        return []
+    texts = {r["doc_id"]: r["text"] for r in got.join(F.broadcast(spark.createDataFrame(fits, "doc_id bigint")), "doc_id", "left_semi").select("doc_id", "text").collect()}
+    return [(texts[i], chosen[i]) for i in sorted(texts)]
 
 
-#: Letters, by the definition of str.isalpha.
-LETTER = re.compile(r"[^\W\d_]")
+def has_letter(word: str) -> bool:
+    """By the definition of str.isalpha, which is narrower than that of regular expressions (no fractions, no circled digits)."""
+    return word.isalpha() or any(map(str.isalpha, word))

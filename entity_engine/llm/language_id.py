@@ -8,7 +8,6 @@ posterior; a text's language is the one with most posterior mass, its share the
 
 from __future__ import annotations
 
-import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -18,22 +17,23 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, split, training_texts
+from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, split, training_texts
 
 BUCKETS = 1 << 16
-#: Labelled rows of each language that the model is trained on, and the characters of each that are read: the
-#: documented bound of the sample.
-PER_LABEL, TRAIN_CHARS = 400, 4000
+#: Labelled rows of each language that the model is trained on, and their bytes: the documented bound of the sample.
+PER_LABEL, PER_BYTES = 400, 3 << 19
+#: Words of the pieces in which a text is trained on, all of them.
+PIECE = 600
 #: Frequent words of each language that are its lexicon.
 LEXICON = 150
 EPOCHS, BATCH, RATE = 5, 32, 0.5
 UNKNOWN = "und"
-_NO_LETTERS = re.compile(r"[\W\d_]+")
 
 
 def plain(token: str) -> str:
-    """A token's letters in lower case."""
-    return _NO_LETTERS.sub("", token.lower())
+    """A token's letters (str.isalpha) in lower case."""
+    token = token.lower()
+    return token if token.isalpha() else "".join(filter(str.isalpha, token))
 
 
 def word_features(words: list[str], lexicon: dict[str, int], buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -149,10 +149,9 @@ def train(rows: list[tuple[str, str]], buckets: int = BUCKETS, epochs: int = EPO
     counts: dict[str, Counter] = {y: Counter() for y in labels}
     texts = []
     for text, y in rows:
-        words = [w for w in map(plain, text[:TRAIN_CHARS].split()) if w]
-        if words:
-            texts.append((words, labels.index(y)))
-            counts[y].update(words)
+        words = [w for w in map(plain, text.split()) if w]
+        texts += [(words[at : at + PIECE], labels.index(y)) for at in range(0, len(words), PIECE)]
+        counts[y].update(words)
     lexicon = {}
     totals = {y: max(1, sum(c.values())) for y, c in counts.items()}
     for y in labels:
@@ -192,8 +191,8 @@ def train(rows: list[tuple[str, str]], buckets: int = BUCKETS, epochs: int = EPO
 
 
 def fit(docs: DataFrame, per_label: int = PER_LABEL) -> CrfModel:
-    """Trained on at most ``per_label`` rows of each non-null ``lang`` of ``docs``."""
-    return train(training_texts(docs, sample_ids(docs.select("doc_id", "lang"), "lang", per_label), "lang", per_label, TRAIN_CHARS))
+    """Trained on at most ``per_label`` rows (and PER_BYTES of text) of each non-null ``lang`` of ``docs``."""
+    return train(training_texts(docs, docs.select("doc_id", "lang"), "lang", per_label, PER_BYTES))
 
 
 def identify(docs: DataFrame, model: CrfModel) -> DataFrame:

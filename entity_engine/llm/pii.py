@@ -18,7 +18,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import LETTER, ROW, Memo, load, map_texts, packed, schema_of, strings, unpacked
+from entity_engine.llm.common import ROW, Memo, has_letter, load, map_texts, packed, schema_of, strings, unpacked
 from entity_engine.sources.tables import materialize
 
 KINDS = ("email", "ip", "card", "phone")
@@ -81,7 +81,7 @@ def find(text: str) -> list[tuple[int, int, int]]:
 def term_of(word: str) -> str:
     """A word as a term: lower case, without marks at its ends; '' if no letter is left."""
     word = word.lower().strip("\"'.,;:!?()[]{}<>|*#$%&-_/\\")
-    return word if LETTER.search(word) else ""
+    return word if has_letter(word) else ""
 
 
 def words_of(text: str, spans: list[tuple[int, int, int]]) -> list[tuple[str, int, int]]:

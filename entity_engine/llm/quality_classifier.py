@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, sample_ids, split, training_texts
+from entity_engine.llm.common import Vocabulary, crc_mod, grown, hashed_grams, load, map_texts, split, training_texts
 
 BUCKETS, DIMENSIONS, EPOCHS, RATE = 1 << 18, 12, 12, 0.25
 #: Character n-grams of a word with its end marks.
@@ -142,7 +142,7 @@ def fit(docs: DataFrame, labelled: DataFrame, label: str, per_label: int = PER_L
     """Trained on at most ``per_label`` rows of each label of ``labelled`` (doc_id, label); shares are counted over all."""
     rows = labelled.filter(F.col(label).isNotNull())
     shares = {r[0]: r[1] for r in rows.groupBy(label).count().collect()}
-    return train(training_texts(docs, sample_ids(rows, label, per_label), label, per_label), shares)
+    return train(training_texts(docs, rows, label, per_label), shares)
 
 
 def classify(docs: DataFrame, model: SubwordModel, positive) -> DataFrame:

@@ -1,10 +1,10 @@
 """Toxicity by a weighted finite-state grammar of clauses.
 
-Words become symbols by a lexicon: insults (learned, weighted by log-odds, or of a seed list), threats, targets,
-negations, verbs of reported speech, clause marks. Four transducers rewrite the symbol string - reported
-speech, negation, targets, threats - and their composition is one deterministic machine whose last tape bears
-weights. A clause's score is what the machine gives its matched terms; a word outside a
-matched clause counts nothing. Scores of the clauses become a probability by a logistic fit.
+Words become symbols by a lexicon: insults (words and stems learned from the labelled rows, weighted by their log-odds), and the grammar's
+own threats, targets, negations, verbs of reported speech and clause marks. Four transducers rewrite the symbol string - reported
+speech, negation, targets, threats - and their composition is one deterministic machine. The symbol that it gives a term
+says what share of the term's weight its clause gets: all of it where the term is aimed at somebody, little where it
+stands alone, next to none where it is denied or only reported. A text's score is a logistic fit on the sums.
 """
 
 from __future__ import annotations
@@ -17,14 +17,14 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import Memo, crc_mod, load, map_texts, sample_ids, strings, training_texts
+from entity_engine.llm.common import Memo, crc_mod, load, map_texts, strings, training_texts
 
 #: Labelled rows of each label that the lexicon and the logistic fit use: the documented bound of the sample.
 PER_LABEL = 3000
 #: Different surroundings in which a word must stand in toxic texts, and the least lower bound of its log-odds, to be an insult.
 SUPPORT, LOG_ODDS = 6, 2.0
 #: Lengths of word stems, the different words of a stem, and the least lower bound of its log-odds.
-STEMS, STEM_WORDS, STEM_ODDS = (4, 5, 6), 8, 3.0
+STEMS, STEM_WORDS, STEM_ODDS = (4, 5, 6, 7, 8), 8, 3.0
 
 OTHER, INSULT, THREAT, TARGET, NEGATION, REPORT, MARK = range(7)
 #: Symbols of the inner tapes.
@@ -36,10 +36,11 @@ THREATS = "kill hurt destroy murder stab shoot burn beat attack strangle die"
 TARGETS = "you your yours yourself u they them their he him his she her these those people"
 NEGATIONS = "not no never isn't aren't wasn't don't doesn't didn't nobody cannot can't without"
 REPORTS = "said says say called calls quoted quotes quote claimed claims wrote writes reported alleged according accused"
-SEED_INSULTS = "idiot moron stupid scum loser pathetic worthless disgusting trash clown"
 
-#: Log-weights that the last transducer adds to a term's own weight.
-WEIGHTS = {INSULT: 0.0, AIMED: 0.4, NEGATED: -2.5, QUOTED: -1.8, AIMED_THREAT: 0.6, THREAT: -3.0}
+#: Weight of a threat, as a log-odds.
+THREAT_WEIGHT = 4.0
+#: Share of a term's weight by the symbol that the machine gives it.
+SHARES = {INSULT: 0.2, AIMED: 1.0, NEGATED: 0.02, QUOTED: 0.02, AIMED_THREAT: 1.0}
 
 
 @dataclass
@@ -107,9 +108,10 @@ class Lexicon:
         return symbol, weight, token[-1] in ".!?;:" if token else False
 
 
-def seed_lexicon() -> dict[str, tuple[int, float]]:
+def grammar_words() -> dict[str, tuple[int, float]]:
+    """The lexicon before anything is learned: no insult is in it."""
     out = {}
-    for symbol, listed, weight in ((TARGET, TARGETS, 0.0), (NEGATION, NEGATIONS, 0.0), (REPORT, REPORTS, 0.0), (THREAT, THREATS, 3.0), (INSULT, SEED_INSULTS, 3.0)):
+    for symbol, listed, weight in ((TARGET, TARGETS, 0.0), (NEGATION, NEGATIONS, 0.0), (REPORT, REPORTS, 0.0), (THREAT, THREATS, THREAT_WEIGHT)):
         out |= {w: (symbol, weight) for w in listed.split()}
     return out
 
@@ -138,9 +140,9 @@ def learn_lexicon(rows: list[tuple[str, int]], support: int = SUPPORT, least: fl
                 for k in STEMS:
                     if len(w) > k and len(forms[w[:k]]) < STEM_WORDS:
                         forms[w[:k]].add(w)
-    words, stems = seed_lexicon(), {}
+    words, stems = grammar_words(), {}
     for w, beside in around.items():
-        if len(beside) >= support and words.get(w, (INSULT,))[0] == INSULT:
+        if len(beside) >= support and w not in words:
             odds, low = log_odds(has[1][w], has[0][w], n)
             if low >= least:
                 words[w] = (INSULT, odds)
@@ -185,24 +187,19 @@ class ToxicityModel:
         return symbol << 1 | end
 
     def _clause(self, tokens: list[str]) -> float:
-        state, total = self.machine.start, 0.0
-        pending = 0.0
+        state, total, threat = self.machine.start, 0.0, 0.0
         for token in tokens:
             symbol, weight, _ = self.lexicon.entry(token)
             out, state = self.machine.step(state, symbol)
-            if symbol == THREAT and out == THREAT:
-                pending = weight
-            own = pending if out == AIMED_THREAT else weight
-            if out in WEIGHTS:
-                total += max(0.0, own + WEIGHTS[out])
+            if symbol == THREAT:
+                threat = weight if out == THREAT else 0.0
+            total += SHARES.get(out, 0.0) * (threat if out == AIMED_THREAT else weight)
             if token.endswith(","):
                 _, state = self.machine.step(state, MARK)
         return total
 
     def features(self, text: str) -> np.ndarray:
-        n, scores = self.clauses(text)
-        total = sum(scores)
-        return np.array([np.log1p(total), np.log1p(len(scores)), max(scores, default=0.0), np.log1p(100 * total / n) if n else 0.0, float(total > 0)])
+        return np.log1p([sum(self.clauses(text)[1])])
 
     def score(self, text: str) -> float:
         return float(1 / (1 + np.exp(-np.clip(self.features(text) @ self.weights + self.bias, -30, 30))))
@@ -210,10 +207,10 @@ class ToxicityModel:
 
 def fit_rows(rows: list[tuple[str, int]], shares: dict[int, float]) -> ToxicityModel:
     """From (text, label) rows; ``shares``: the labels' counts in the population that was sampled."""
-    model = ToxicityModel(learn_lexicon(rows), grammar(), np.zeros(5), -2.0)
+    model = ToxicityModel(learn_lexicon(rows), grammar(), np.zeros(1), -2.0)
     y = np.array([bool(r[1]) for r in rows], float)
     if not len(y) or y.min() == y.max():
-        model.weights = np.array([0.8, 0.8, 0.2, 0.3, 0.5])
+        model.weights = np.array([2.0])
         return model
     x = np.stack([model.features(t) for t, _ in rows])
     x = np.hstack((x, np.ones((len(x), 1))))
@@ -235,7 +232,7 @@ def fit_rows(rows: list[tuple[str, int]], shares: dict[int, float]) -> ToxicityM
 def fit(docs: DataFrame, labelled: DataFrame, label: str = "toxic", per_label: int = PER_LABEL) -> ToxicityModel:
     rows = labelled.filter(F.col(label).isNotNull())
     shares = {int(r[0]): r[1] for r in rows.groupBy(label).count().collect()}
-    return fit_rows([(t, int(y)) for t, y in training_texts(docs, sample_ids(rows, label, per_label), label, per_label)], shares)
+    return fit_rows([(t, int(y)) for t, y in training_texts(docs, rows, label, per_label)], shares)
 
 
 def detect(docs: DataFrame, model: ToxicityModel) -> DataFrame:

@@ -329,16 +329,102 @@ def test_page_with_letters_that_lower_case_lengthens():
     assert html_text.text_of(page)[0] == "a x=2 b\none\ntwo\nc"
 
 
+def toxic_model(words=("idiot", "stupid", "scum")):
+    lexicon = toxicity.Lexicon(toxicity.grammar_words() | {w: (toxicity.INSULT, 5.0) for w in words})
+    return toxicity.ToxicityModel(lexicon, toxicity.grammar(), np.zeros(1), 0.0)
+
+
 def test_toxicity_grammar():
-    words = toxicity.seed_lexicon()
-    model = toxicity.ToxicityModel(toxicity.Lexicon(words), toxicity.grammar(), np.zeros(5), 0.0)
+    model = toxic_model()
 
     def total(text):
         return sum(model.clauses(text)[1])
 
     assert total("you are an idiot") > total("an idiot") > total("he said you are an idiot") > 0
     assert total("you are not stupid at all") < total("you are stupid")
-    assert total("the weather is fine") == 0 and total("i will kill you") > total("i will kill time")
+    assert total("the weather is fine") == 0 and total("i will kill you") > total("i will kill time") == 0
+    assert total("he said stop. you are an idiot") == total("you are an idiot")
+
+
+def test_composed_machine_equals_its_transducers_in_turn():
+    stages_ = [
+        toxicity.window(toxicity.REPORT, {toxicity.INSULT: toxicity.QUOTED, toxicity.THREAT: toxicity.OTHER}, 10),
+        toxicity.window(toxicity.NEGATION, {toxicity.INSULT: toxicity.NEGATED, toxicity.THREAT: toxicity.OTHER}, 3),
+        toxicity.window(toxicity.TARGET, {toxicity.INSULT: toxicity.AIMED}, 5),
+        toxicity.window(toxicity.THREAT, {toxicity.TARGET: toxicity.AIMED_THREAT}, 3),
+    ]
+    machine, rng = toxicity.grammar(), np.random.default_rng(6)
+    for _ in range(300):
+        tape = want = rng.integers(0, 7, rng.integers(1, 40)).tolist()
+        for stage in stages_:
+            state, out = stage.start, []
+            for symbol in want:
+                symbol, state = stage.step(state, symbol)
+                out.append(symbol)
+            want = out
+        state, got = machine.start, []
+        for symbol in tape:
+            symbol, state = machine.step(state, symbol)
+            got.append(symbol)
+        assert got == want
+
+
+def test_toxicity_rests_on_the_grammar():
+    """Texts that differ only in what stands around the insults: told apart by the machine, not without it."""
+    rng = np.random.default_rng(7)
+    filler = [f"word{i}" for i in range(60)]
+
+    def text(*clauses):
+        return ". ".join(" ".join(rng.choice(filler, 6)) for _ in range(4)) + ". " + ". ".join(clauses) + "."
+
+    rows = []
+    for i in range(120):
+        w = ("idiot", "scum")[i % 2]
+        rows += [(text(f"you are {w}", f"they look {w} {filler[i % 50]}"), 1), (text("you are fine", f"they look well {filler[i % 50]}"), 0)]
+    model = toxicity.fit_rows(rows, {0: 120, 1: 120})
+    probes = ["you are an idiot", "he said you are an idiot", "you are not an idiot", "they claimed she is scum"]
+    assert [model.score(p) >= 0.7 for p in probes] == [True, False, False, False]
+    scores = [model.score(p) for p in probes]
+    model.machine = toxicity.Transducer()
+    assert len({round(model.score(p), 3) for p in probes[:3]}) == 1 and len({round(x, 3) for x in scores[:3]}) > 1
+
+
+def test_toxicity_held_out(spark):
+    got = registry.QUERIES["op10_toxicity"](spark, MEDIUM).filter("held_out").toPandas().merge(spark.read.parquet(f"{MEDIUM}/labels.parquet").toPandas(), on="doc_id")
+    hit = (got.predicted == 1) & (got.toxic == 1)
+    # a few toxic rows of this table have no insult at all: copies turned into junk
+    assert hit.sum() / (got.predicted == 1).sum() >= 0.9 and hit.sum() / (got.toxic == 1).sum() >= 0.7
+
+
+def test_quality_held_out_and_by_plain_loops(spark):
+    got = registry.QUERIES["op7_quality_classifier"](spark, MEDIUM).filter("held_out").toPandas().merge(spark.read.parquet(f"{MEDIUM}/labels.parquet").toPandas(), on="doc_id")
+    assert (got.predicted == got.quality).mean() > 0.93
+    rows = [("clean words here and there", 1), ("### junk *** junk ***", 0)] * 10
+    model = quality_classifier.train(rows, buckets=1 << 12, epochs=4)
+    for t in ("clean words there", "*** junk ### words", "", "x"):
+        features, weights = quality_classifier.document_features(t, 1 << 12)
+        logits = model.bias + sum((w * model.table[f] for f, w in zip(features, weights, strict=True)), np.zeros(2))
+        p = np.exp(logits - logits.max())
+        assert model.reader()([t])[0] == pytest.approx(p / p.sum(), abs=1e-4)
+
+
+def test_training_sample_is_bounded_and_whole(spark):
+    docs = spark.createDataFrame([(i, f"text {i} " + "x" * (i % 7) * 100) for i in range(400)] + [(3, "another")], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(400)] + [(5, 0)] * 50 + [(None, 1), (9, None)], "doc_id bigint, y int")
+    from entity_engine.llm.common import training_texts
+
+    rows = training_texts(docs, labels, "y", 40)
+    assert sorted(y for _, y in rows) == [0] * 40 + [1] * 40 and all(t == "another" or len(t) == len(f"text {t.split()[1]} ") + int(t.split()[1]) % 7 * 100 for t, _ in rows)
+    assert sum(len(t) for t, y in training_texts(docs, labels, "y", 400, 5000) if y) <= 5000
+    assert training_texts(docs.limit(0), labels, "y", 40) == [] and training_texts(docs, labels.limit(0), "y", 40) == []
+
+
+def test_language_of_texts_without_letters(spark):
+    rows = [(1, "½ ²"), (2, "① 12"), (3, "été"), (4, None), (5, "_ 7"), (6, "漢")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    model = language_id.train([("the cat and the dog", "en"), ("le chat et le chien", "fr")])
+    got = {r.doc_id: r.lang_pred for r in language_id.identify(docs, model).collect()}
+    assert all((got[i] == "und") == (not t or not any(map(str.isalpha, t))) for i, t in rows)
 
 
 def test_held_out_accuracy(spark):
