@@ -89,6 +89,17 @@ def grown(table: np.ndarray, rows: np.ndarray) -> np.ndarray:
     return np.concatenate((table, rows)) if len(rows) else table
 
 
+def added(held: tuple[np.ndarray, np.ndarray] | None, keys: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted different keys with their counts, and more of the same, as one."""
+    if held is None or not len(held[0]):
+        return keys, n
+    both = np.concatenate((held[0], keys))
+    order = np.argsort(both, kind="stable")
+    both, counts = both[order], np.concatenate((held[1], n))[order]
+    starts = np.flatnonzero(np.concatenate(([True], both[1:] != both[:-1])))
+    return both[starts], np.add.reduceat(counts, starts)
+
+
 _K1, _K2, _K3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 
 

@@ -3,8 +3,9 @@
 Around each value found (a protected entity) the words of a window are its context. Over the whole corpus
 a term reveals an entity when seeing the term nearly settles that the entity is near: its pointwise mutual
 information comes close to the entity's own information content. Frequencies are those of documents, with or
-without values; few different contexts draw the estimate towards chance. Terms beyond the thresholds are
-generalised, the strongest removed, wherever they stand in a document with the entity.
+without values; few different contexts draw the estimate towards chance. A term beyond the threshold is generalised
+to the class of all words that begin alike, wherever it stands in a document with the entity; it is removed
+where it is among the strongest, or where its class would give the entity away too.
 """
 
 from __future__ import annotations
@@ -12,13 +13,14 @@ from __future__ import annotations
 import hashlib
 import re
 from bisect import bisect_left, bisect_right
-from collections import Counter
 from collections.abc import Iterator
 
+import numpy as np
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import ROW, Memo, has_letter, load, map_texts, packed, schema_of, strings, unpacked
+from entity_engine.llm.common import ROW, Vocabulary, added, grown, has_letter, load, map_texts, packed, schema_of, strings, unpacked
 from entity_engine.sources.tables import materialize
 
 KINDS = ("email", "ip", "card", "phone")
@@ -28,8 +30,8 @@ CONTEXT = 8
 GENERALISE, REMOVE = 0.8, 0.95
 #: Different contexts that chance counts for when a term's share of an entity is estimated.
 PRIOR = 1.0
-#: Terms that a task counts before it hands them on.
-COUNTED = 300_000
+#: Terms that a task counts before it hands them on (16 bytes each), and before it adds up those of the last texts.
+COUNTED, FRESH = 2_000_000, 200_000
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -135,41 +137,83 @@ def base_rows(docs: DataFrame, keep: tuple = ()) -> DataFrame:
     return map_texts(rows, run, schema)
 
 
-def term_counts(docs: DataFrame) -> DataFrame:
-    """(term, n_term): the documents that hold each term, over all documents. A task adds up its own before the shuffle."""
+def class_of(term: str) -> str:
+    """What a generalised term keeps: how it begins."""
+    return term[:1]
+
+
+class Terms(Vocabulary):
+    """Digests of a token's term and of the term's class, as Spark's xxhash64 gives them; 0 for no term."""
+
+    def clear(self) -> None:
+        super().clear()
+        self.digests = np.zeros((0, 2), np.int64)
+
+    def learn(self, tokens: list[str]) -> None:
+        terms = [term_of(t) for t in tokens]
+        digests = np.array([(digest(t), digest("\0" + class_of(t))) if t else (0, 0) for t in terms], np.int64).reshape(-1, 2)
+        self.known.update(zip(tokens, range(len(self.digests), len(self.digests) + len(tokens)), strict=True))
+        self.digests = grown(self.digests, digests)
 
-    def run(batches) -> Iterator[dict]:
-        counted, term = Counter(), Memo(term_of)
-        for batch in batches:
-            for text in strings(batch.column(1)):
-                counted.update({term[w] for w in set(_WORD.findall(text))})
-                if len(counted) >= COUNTED:
-                    yield {"term": list(counted), "n": list(counted.values())}
-                    counted = Counter()
-        yield {"term": list(counted), "n": list(counted.values())}
 
-    rows = map_texts(docs.select(F.lit(0).alias("x"), F.col("text").cast("string").alias("text")), run, "term string, n bigint")
-    return rows.filter("term <> ''").groupBy("term").agg(F.sum("n").alias("n_term"))
+def digest(text: str) -> int:
+    import xxhash
 
+    h = xxhash.xxh64_intdigest(text.encode("utf-8", "surrogatepass"), seed=42)
+    return h - (1 << 64) if h >> 63 else h
 
-def revealing_terms(docs: DataFrame, rows: DataFrame, prior: float = PRIOR, least: float = GENERALISE) -> DataFrame:
-    """(entity, term, disclosure): terms that reveal an entity, from all documents (``rows`` being their base_rows).
 
-    disclosure is PMI(term; entity) over the entity's information content, at most 1. A term's share of an entity is
-    n_both / n_term documents, drawn towards the entity's own share as if ``prior`` contexts had shown just that; copies of a
-    context are no further evidence. Hot entities and terms are added up in each task before the shuffle.
+def item_counts(docs: DataFrame) -> DataFrame:
+    """(item, n_item): the documents that hold each term and each class, by digest, over all documents. A task adds up its own
+    before the shuffle."""
+
+    def run(batches) -> Iterator[dict]:
+        terms, held, fresh, size = Terms(), None, [], 0
+        for batch in batches:
+            split = pc.ascii_split_whitespace(pc.fill_null(batch.column(1), ""))
+            for rows in terms.rows(split):
+                fresh.append(np.unique(terms.digests[rows]))
+                size += len(fresh[-1])
+            if size >= FRESH:
+                held, fresh, size = added(held, *np.unique(np.concatenate(fresh), return_counts=True)), [], 0
+                if len(held[0]) >= COUNTED:
+                    yield {"item": held[0], "n": held[1]}
+                    held = None
+        if fresh:
+            held = added(held, *np.unique(np.concatenate(fresh), return_counts=True))
+        if held is not None:
+            yield {"item": held[0], "n": held[1]}
+
+    rows = map_texts(docs.select(F.lit(0).alias("x"), F.col("text").cast("string").alias("text")), run, "item bigint, n bigint")
+    return rows.filter("item <> 0").groupBy("item").agg(F.sum("n").alias("n_item"))
+
+
+def revealing_terms(docs: DataFrame, rows: DataFrame, prior: float = PRIOR, least: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
+    """(entity, term, disclosure, kind): terms that reveal an entity, from all documents (``rows`` being their base_rows).
+
+    disclosure is PMI(item; entity) over the entity's information content, at most 1; an item is a term or a class. Its share of an
+    entity is n_both / n_item documents, drawn towards the entity's own share as if ``prior`` contexts had shown just that;
+    copies of a context are no further evidence. kind is ``removed`` for a term whose disclosure reaches ``remove``, or
+    whose class has ``least`` or more itself, else ``term``. Hot entities and terms are added up in each task before the shuffle.
     """
     valued = rows.filter(F.size("context") > 0)
-    near = valued.select(F.explode(F.array_distinct(F.transform("context", lambda c: F.struct(c["entity"].alias("entity"), c["term"].alias("term"))))).alias("c")).select("c.*")
-    both = near.filter("term <> ''").groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n_both"))
-    apart = valued.select(F.explode("context").alias("c")).select("c.*").distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("contexts"))
+    klass = F.concat(F.lit("\0"), F.substring("term", 1, 1))
+    each = valued.select("row", F.explode("context").alias("c")).select("row", "c.*").filter("term <> ''")
+    each = each.select("row", "entity", "digest", F.col("term").alias("item")).unionByName(each.select("row", "entity", "digest", klass.alias("item")))
+    both = each.select("row", "entity", "item").distinct().groupBy("entity", "item").agg(F.count(F.lit(1)).alias("n_both"))
+    apart = each.select("entity", "digest", "item").distinct().groupBy("entity", "item").agg(F.count(F.lit(1)).alias("contexts"))
     entity = valued.select(F.explode(F.array_distinct("context.entity")).alias("entity")).groupBy("entity").agg(F.count(F.lit(1)).alias("n_entity"))
     total = F.lit(float(max(1, rows.count())))
-    joined = both.join(apart, ["entity", "term"]).join(entity, "entity").join(term_counts(docs), "term")
+    counts = item_counts(docs).withColumnRenamed("item", "digest")
+    joined = both.join(apart, ["entity", "item"]).join(entity, "entity").withColumn("digest", F.xxhash64("item")).join(counts, "digest")
     chance = F.col("n_entity") / total
-    share = (F.col("contexts") * F.col("n_both") / F.col("n_term") + prior * chance) / (F.col("contexts") + prior)
-    found = joined.select("entity", "term", F.when(chance < 1, F.log(share / chance) / -F.log(chance)).otherwise(0.0).alias("disclosure"))
-    return found.filter(F.col("disclosure") >= least)
+    share = (F.col("contexts") * F.col("n_both") / F.col("n_item") + prior * chance) / (F.col("contexts") + prior)
+    found = joined.select("entity", "item", F.when(chance < 1, F.log(share / chance) / -F.log(chance)).otherwise(0.0).alias("disclosure"))
+    found = materialize(found.filter(F.col("disclosure") >= least), "terms")
+    wide = found.filter(F.startswith("item", F.lit("\0"))).select("entity", F.col("item").alias("class"), F.lit(True).alias("wide"))
+    terms = found.filter(~F.startswith("item", F.lit("\0"))).withColumnRenamed("item", "term").withColumn("class", klass).join(wide, ["entity", "class"], "left")
+    kind = F.when((F.col("disclosure") >= remove) | F.coalesce("wide", F.lit(False)), "removed").otherwise("term")
+    return terms.select("entity", "term", "disclosure", kind.alias("kind"))
 
 
 def placed_terms(text: str, base: list[str], marks: dict[str, str]) -> list[str]:
@@ -188,13 +232,12 @@ def spans(docs: DataFrame, keep: tuple = (), prior: float = PRIOR, generalise: f
     """
     rows = materialize(base_rows(docs, keep), "pii")
     names = ("doc_id", *[f"n_{k}" for k in KINDS], "base", *keep)
-    terms = materialize(revealing_terms(docs, rows, prior, generalise), "terms")
+    terms = materialize(revealing_terms(docs, rows, prior, generalise, remove), "terms")
     valued = rows.filter(F.size("base") > 0)
     # by the terms a document holds, not by its entities: one entity's terms do not meet all its documents
     held = valued.select("row", F.array_distinct("context.entity").alias("entities"), F.explode("terms").alias("term"))
-    placed = held.join(terms, "term").filter(F.array_contains("entities", F.col("entity"))).groupBy("row", "term").agg(F.max("disclosure").alias("disclosure"))
-    kind = F.when(F.col("disclosure") >= remove, "removed").otherwise("term")
-    marks = placed.groupBy("row").agg(F.collect_list(F.struct("term", kind.alias("kind"))).alias("marks"))
+    placed = held.join(terms, "term").filter(F.array_contains("entities", F.col("entity"))).groupBy("row", "term").agg(F.min("kind").alias("kind"))  # removed before term
+    marks = placed.groupBy("row").agg(F.collect_list(F.struct("term", "kind")).alias("marks"))
 
     def run(batches) -> Iterator[dict]:
         for batch in batches:
@@ -208,8 +251,15 @@ def spans(docs: DataFrame, keep: tuple = (), prior: float = PRIOR, generalise: f
     return valued.unionByName(rows.filter(F.size("base") == 0).select(*names, F.col("base").alias("spans")))
 
 
-#: What stands for a value or term in a sanitised text; a removed term leaves nothing.
-MARKS = {"email": "<EMAIL>", "ip": "<IP>", "card": "<CARD>", "phone": "<PHONE>", "term": "<TERM>", "removed": ""}
+#: What stands for a value in a sanitised text. A generalised term keeps its class, a removed one leaves nothing.
+MARKS = {"email": "<EMAIL>", "ip": "<IP>", "card": "<CARD>", "phone": "<PHONE>", "removed": ""}
+
+
+def generalised(word: str) -> str:
+    """A word brought down to its class, in its own case: its first character (that of its term) and a sign of omission."""
+    term = term_of(word)
+    at = word.lower().find(term) if term else -1
+    return f"{word[at]}…" if 0 <= at < len(word) else "…"
 
 
 def replaced(text: str | None, found: list[str]) -> str | None:
@@ -219,7 +269,7 @@ def replaced(text: str | None, found: list[str]) -> str | None:
     out, at = [], 0
     for kind, start, end in ((k, int(a), int(b)) for k, a, b in (s.split(":") for s in found)):
         if start >= at:
-            out += [text[at:start], MARKS[kind]]
+            out += [text[at:start], MARKS[kind] if kind in MARKS else generalised(text[start:end])]
         at = max(at, end)
     return "".join([*out, text[at:]])
 

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from entity_engine.llm.common import load, map_texts, mixed, raw
+from entity_engine.llm.common import added, load, map_texts, mixed, raw
 from entity_engine.sources.tables import materialize
 
 ORDER = 5
@@ -75,13 +75,7 @@ class _Counts:
     def settle(self) -> None:
         for of, texts in self.blocks.items():
             keys, n = np.unique(np.concatenate([grams(t, self.order) for t in texts]), return_counts=True)
-            if of in self.held:
-                both = np.concatenate((self.held[of][0], keys))
-                order = np.argsort(both, kind="stable")
-                both, counts = both[order], np.concatenate((self.held[of][1], n))[order]
-                starts = np.flatnonzero(np.concatenate(([True], both[1:] != both[:-1])))
-                keys, n = both[starts], np.add.reduceat(counts, starts)
-            self.held[of] = keys, n
+            self.held[of] = added(self.held.get(of), keys, n)
         self.blocks, self.size = {}, 0
         self.total = sum(len(k) for k, _ in self.held.values())
 

@@ -176,6 +176,42 @@ def test_revealing_terms(spark):
     marked = {text[int(a) : int(b)] for k, a, b in (s.split(":") for s in found[0]) if k in ("term", "removed")}
     assert "zorbland" in marked and "please" not in marked
     assert pii.replaced("to a@b.cd now", ["email:3:9"]) == "to <EMAIL> now"
+    assert pii.replaced("by \"Zorbland\" or x.", ["term:3:13", "removed:17:19"]) == "by Z… or "
+
+
+def test_item_counts_and_disclosure_by_brute_force(spark):
+    """Document counts of terms and classes, and PMI over information content, counted again in dictionaries."""
+    from collections import Counter, defaultdict
+
+    texts = [*documents(spark).text.fillna(""), "ask Zorbland at one@corp.example or +1 (017) 555-7713 soon", "zorbland, the one@corp.example of old", "\u00a0½ x\u00a0y"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    n_item = Counter()
+    for t in texts:
+        terms = {pii.term_of(w) for w in re.findall(r"[^\x20\x09-\x0D]+", t)} - {""}
+        n_item.update(terms | {"\0" + w[0] for w in terms})
+    got = {r.item: r.n_item for r in pii.item_counts(docs).collect()}
+    assert got == {pii.digest(w): n for w, n in n_item.items()}
+    assert spark.range(1).select(F.xxhash64(F.lit("zorbland é"))).first()[0] == pii.digest("zorbland é")
+
+    rows = pii.base_rows(docs.withColumn("lang", F.lit("en"))).cache()
+    both, entity, contexts = Counter(), Counter(), defaultdict(set)
+    for r in rows.filter(F.size("context") > 0).collect():
+        entity.update({c.entity for c in r.context})
+        for c in r.context:
+            for item in ({c.term, "\0" + c.term[0]} if c.term else ()):
+                contexts[c.entity, item].add(c.digest)
+        both.update({(c.entity, item) for c in r.context if c.term for item in (c.term, "\0" + c.term[0])})
+    want, wide = {}, set()
+    for (e, item), n in both.items():
+        chance, seen = entity[e] / len(texts), len(contexts[e, item])
+        share = (seen * n / n_item[item] + chance) / (seen + 1)
+        if (d := np.log(share / chance) / -np.log(chance)) >= 0.8:
+            want[e, item] = d
+    found = {(r.entity, r.term): r for r in pii.revealing_terms(docs, rows).collect()}
+    assert found.keys() == {k for k in want if k[1][0] != "\0"} and any("zorbland" in k for k in found)
+    for (e, term), r in found.items():
+        assert r.disclosure == pytest.approx(want[e, term])
+        assert (r.kind == "removed") == (want[e, term] >= 0.95 or (e, "\0" + term[0]) in want)
 
 
 def test_terms_of_values_met_once(spark):
