@@ -19,7 +19,7 @@ from pyspark.sql import types as T
 from entity_engine.sources.tables import materialize
 
 #: Rows of an Arrow batch on its way to Python: texts are long, and a task holds several batches at a time.
-BATCH_ROWS = 1000
+BATCH_ROWS = 700
 #: Rows a slice of an Arrow batch may have, and bytes of text after which a slice ends.
 SLICE_ROWS, SLICE_BYTES = 2048, 8 << 20
 #: Entries after which a word memo starts afresh. A memo only saves time: its content never changes a result.

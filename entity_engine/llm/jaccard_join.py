@@ -40,7 +40,7 @@ SMALL = 32
 #: Sets from which a region is not left to one task, and the share of all sets (one in SHARE) that tells which regions are so large.
 HOT_REGION, SHARE = 1_000_000, 64
 #: Shingles of a larger cell's members that one task reads at a time.
-CHUNK_SHINGLES = 2_000_000
+CHUNK_SHINGLES = 1_000_000
 #: A difference that every OFTEN-th member of a chunk has is frequent there.
 OFTEN = 64
 #: Links that one task reduces to a spanning forest.

@@ -22,7 +22,7 @@ from entity_engine.llm.common import Vocabulary, flat, grown, kept, load, map_te
 
 CAPACITY, END_ID = 4096, 2
 #: Tokens gathered before windows are closed: the memory bound of a task.
-BLOCK_TOKENS = 2 << 20
+BLOCK_TOKENS = 1 << 19
 SCHEMA = "doc_id bigint, start bigint, length bigint, ids_le binary, doc_tokens bigint, sequence_id bigint, offset bigint"
 
 

@@ -14,11 +14,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from entity_engine.llm.common import added, load, map_texts, mixed, raw
-from entity_engine.sources.tables import materialize
+from entity_engine.sources.tables import discard, materialize
 
 ORDER = 5
 #: Bands in robust deviations (interquartile range / 1.349) below and above a language's median.
@@ -30,7 +30,7 @@ MAX_MODEL_ROWS = 16_000_000
 #: Rows that one task packs into an array on its way to the driver.
 PACKED_ROWS = 500_000
 #: Bytes counted at a time in a task, and n-grams after which it hands its counts on.
-BLOCK_BYTES, HELD_GRAMS = 3 << 20, 3 << 20
+BLOCK_BYTES, HELD_GRAMS = 2 << 20, 3 << 20
 #: Log-probabilities are whole multiples of this, so sums are exact and do not depend on how they are computed.
 STEP = 1 / 2048
 SYMBOLS = np.frombuffer(b"#*$%&|<>", np.uint8)
@@ -118,13 +118,13 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
     """
     of = ["lang", "half"]
     levels = [None] * (order + 1)
-    levels[order] = materialize(counts.select(*of, "key", F.col("n").cast("double").alias("c")), "ngrams")
+    levels[order] = materialize(counts.select(*of, "key", "n"), "ngrams")
     for k in range(order - 1, 0, -1):
         mask = (1 << (8 * k)) - 1
-        levels[k] = materialize(levels[k + 1].groupBy(*of, F.col("key").bitwiseAND(F.lit(mask)).alias("key")).agg(F.count(F.lit(1)).cast("double").alias("c")), "ngrams")
+        levels[k] = materialize(levels[k + 1].groupBy(*of, F.col("key").bitwiseAND(F.lit(mask)).alias("key")).agg(F.count(F.lit(1)).alias("n")), "ngrams")
     below, parts = None, []
     for k in range(1, order + 1):
-        level = levels[k].withColumn("context", F.shiftright("key", 8))
+        level = levels[k].select(*of, "key", F.shiftright("key", 8).alias("context"), F.col("n").cast("double").alias("c"))
         n = [F.sum((F.col("c") == i).cast("double")) for i in range(1, 5)]
         cc = level.groupBy(*of).agg(*[x.alias(f"n{i + 1}") for i, x in enumerate(n)])
         y = F.when(F.col("n1") + 2 * F.col("n2") > 0, F.col("n1") / (F.col("n1") + 2 * F.col("n2"))).otherwise(F.lit(0.5))
@@ -134,21 +134,23 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
             return F.least(F.greatest(i - (i + 1) * y * ratio, F.lit(0.1)), F.lit(i - 0.05))
 
         cc = cc.select(*of, *[discount(i).alias(f"d{i}") for i in (1, 2, 3)])
-        level = level.join(F.broadcast(cc), of)
-        level = level.withColumn("d", F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3")))
-        context = level.groupBy(*of, "context").agg(F.sum("c").alias("total"), F.sum("d").alias("mass"))
-        level = level.join(context, [*of, "context"])
-        own, gamma = (F.col("c") - F.col("d")) / F.col("total"), F.col("mass") / F.col("total")
+        level = level.join(F.broadcast(cc), of).withColumn("d", F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3")))
+        # a context has 257 continuations at most, so its rows are a small window
+        context = Window.partitionBy(*of, "context")
+        total, mass = F.sum("c").over(context), F.sum("d").over(context)
+        level = level.select(*of, "key", "context", ((F.col("c") - F.col("d")) / total).alias("p"), (mass / total).alias("gamma"), (F.col("key") == F.min("key").over(context)).alias("first"))
         if below is None:
-            level = level.withColumn("p", own + gamma / 257)
+            level = level.withColumn("p", F.col("p") + F.col("gamma") / 257)
         else:
             mask = (1 << (8 * (k - 1))) - 1
-            level = level.withColumn("lower", F.col("key").bitwiseAND(F.lit(mask))).join(below, [*of, "lower"]).withColumn("p", own + gamma * F.col("below"))
-        level = materialize(level.select(*of, "key", "context", "p", gamma.alias("gamma")), "ngrams")
+            level = level.withColumn("lower", F.col("key").bitwiseAND(F.lit(mask))).join(below, [*of, "lower"]).withColumn("p", F.col("p") + F.col("gamma") * F.col("below"))
+        level = materialize(level.select(*of, "key", "context", "p", "gamma", "first"), "ngrams")
+        discard(levels[k])
         below = level.select(*of, F.col("key").alias("lower"), F.col("p").alias("below"))
         parts.append(level.select(*of, F.lit(k).alias("level"), "key", F.log("p").alias("value")))
-        parts.append(level.select(*of, F.lit(-k).alias("level"), F.col("context").alias("key"), F.log("gamma").alias("value")).distinct())
-    parts.append(counts.select(*of).distinct().select(*of, F.lit(0).alias("level"), F.lit(0).cast("long").alias("key"), F.lit(float(np.log(1 / 257))).alias("value")))
+        parts.append(level.filter("first").select(*of, F.lit(-k).alias("level"), F.col("context").alias("key"), F.log("gamma").alias("value")))
+    known = level.select(*of).distinct()
+    parts.append(known.select(*of, F.lit(0).alias("level"), F.lit(0).cast("long").alias("key"), F.lit(float(np.log(1 / 257))).alias("value")))
     model = parts[0]
     for part in parts[1:]:
         model = model.unionByName(part)
