@@ -39,7 +39,12 @@ def collision_probability(j: float, a: int, b: int) -> float:
 
 def minhash_native(words: Column, family: HashFamily) -> Column:
     """The signature as one expression: no shuffle and no Python, but interpreted lambdas."""
-    return F.array(*[F.array_min(F.transform(words, lambda x, s=s, z=z: (x * F.lit(s) + F.lit(z)) % F.lit(MODULUS))) for s, z in family.coefficients])
+
+
+    def least(s: int, z: int) -> Column:
+        return F.array_min(F.transform(words, lambda x: (x * F.lit(s) + F.lit(z)) % F.lit(MODULUS)))
+
+    return F.array(*[least(s, z) for s, z in family.coefficients])
 
 
 def minhash(df: DataFrame, family: HashFamily) -> DataFrame:

@@ -76,6 +76,12 @@ def scheduled_pairs(edges: DataFrame, frontier: DataFrame | None = None) -> Data
     return lo.join(hi, "bucket_id").filter("lo < hi").select("lo", "hi", "bucket_id")
 
 
+def short_keys(edges: DataFrame) -> DataFrame:
+    """(bucket_id, rid), once each, with 8-byte bucket keys: a text key is digested."""
+    key = F.col("bucket_id") if edges.schema["bucket_id"].dataType.typeName() == "long" else F.xxhash64("bucket_id")
+    return edges.select(key.alias("bucket_id"), "rid").distinct()
+
+
 def tiled_pairs(edges: DataFrame, chunk: int = 2000) -> DataFrame:
     """As :func:`scheduled_pairs`, with every bucket cut in chunks of about ``chunk`` members.
 
@@ -91,8 +97,8 @@ def tiled_pairs(edges: DataFrame, chunk: int = 2000) -> DataFrame:
 
 
 def unique_pairs(edges: DataFrame) -> DataFrame:
-    """(lo, hi), once each."""
-    return scheduled_pairs(edges).select("lo", "hi").distinct()
+    """(lo, hi), once each. Tiles spread the pairs of a giant bucket; each task drops the pairs it meets again before the shuffle."""
+    return tiled_pairs(short_keys(edges)).select("lo", "hi").distinct()
 
 
 def smallest_common_bucket_pairs(edges: DataFrame) -> DataFrame:

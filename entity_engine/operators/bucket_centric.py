@@ -8,13 +8,13 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from entity_engine.operators.blocking import BlockGraph, bucket_sizes
+from entity_engine.operators.blocking import BlockGraph, bucket_sizes, short_keys
 from entity_engine.operators.components import connected_components
 from entity_engine.operators.kernel import match_merge
 from entity_engine.sources.tables import materialize
 
 #: Members up to which a bucket is resolved inside one task; larger ones go through the record-wise path.
-MAX_BUCKET = 20_000
+MAX_BUCKET = 2_000
 
 
 def _kernel(theta: float):
@@ -42,7 +42,7 @@ def _kernel(theta: float):
 def resolve_buckets(edges: DataFrame, records: DataFrame, theta: float = 0.8) -> DataFrame:
     """(bucket_id, members, n_comparisons): partial entities of each bucket, its comparisons on its first row."""
     shipped = edges.select("bucket_id", "rid").join(records.select("rid", "words"), "rid")
-    return shipped.groupBy("bucket_id").applyInPandas(_kernel(theta), "bucket_id string, members array<bigint>, n_comparisons bigint")
+    return shipped.groupBy("bucket_id").applyInPandas(_kernel(theta), f"bucket_id {edges.schema['bucket_id'].dataType.simpleString()}, members array<bigint>, n_comparisons bigint")
 
 
 def star_edges(partials: DataFrame, central: str = "min", seed: int = 0) -> DataFrame:
@@ -57,6 +57,7 @@ def clique_edges(partials: DataFrame) -> DataFrame:
 
 
 def _resolved(edges: DataFrame, records: DataFrame, theta: float) -> DataFrame:
+    edges = short_keys(edges)
     # a bucket beyond MAX_BUCKET would not fit a task: its pairs are compared one by one instead
     sizes = bucket_sizes(edges)
     large = sizes.filter(F.col("x") > MAX_BUCKET).select("bucket_id")
@@ -114,6 +115,16 @@ def assign_buckets(sizes: DataFrame, p: int, policy: str = "hash", heavy: int =
     return sizes.join(F.broadcast(listed), "bucket_id", "left").select("bucket_id", "x", F.coalesce("placed", hashed).alias("processor"))
 
 
+def resolve_exact(records: DataFrame, theta: float = 0.8, max_rows: int = 20_000) -> DataFrame:
+    """(rid, comp): the sequential kernel over the whole table, without blocking. The quadratic reference; more than ``max_rows``
+    records are refused, as one task would hold them all."""
+    if records.count() > max_rows:
+        raise ValueError(f"the unblocked kernel compares every pair: more than {max_rows} records")
+    every = records.filter(F.size("words") > 0).select(F.lit(0).cast("long").alias("bucket_id"), "rid")
+    found = resolve_buckets(every, records, theta).select(F.array_min("members").alias("comp"), F.explode("members").alias("rid"))
+    return records.select("rid").join(found, "rid", "left").select("rid", F.coalesce("comp", "rid").alias("comp"))
+
+
 def partial_entities(graph: BlockGraph, theta: float = 0.8) -> DataFrame:
     """The partial entities of all buckets, before components."""
     return resolve_buckets(graph.edges, graph.records, theta)

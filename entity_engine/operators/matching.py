@@ -139,6 +139,25 @@ def train_match_model(pairs: DataFrame, features: tuple, truth: str = "truth", c
     return ScoreModel(features, tuple(float(x) for x in np.asarray(fitted.coefficients)), float(fitted.intercept), cutoff)
 
 
+def matched_by(pairs: DataFrame, records: DataFrame, match: Callable[[Side, Side], Column]) -> DataFrame:
+    """(lo, hi) of the pairs on which ``match`` holds; ``records`` (rid and the columns it reads). The lower record's columns go to the higher one."""
+    lo = records.select(F.col("rid").alias("lo"), *[F.col(c).alias(f"a_{c}") for c in records.columns if c != "rid"])
+    hi = records.select(F.col("rid").alias("hi"), *[F.col(c).alias(f"b_{c}") for c in records.columns if c != "rid"])
+    return pairs.select("lo", "hi").join(lo, "lo").join(hi, "hi").filter(match(side("a_"), side("b_"))).select("lo", "hi")
+
+
+def lifted(pairs: DataFrame, fused: DataFrame, records: DataFrame, match: Callable[[Side, Side], Column]) -> DataFrame:
+    """(lo, hi) of fused records (rid, contents) that share a base record or hold two base records on which ``match`` holds."""
+    a, b = fused.select(F.col("rid").alias("lo"), F.col("contents").alias("ca")), fused.select(F.col("rid").alias("hi"), F.col("contents").alias("cb"))
+    met = pairs.select("lo", "hi").join(a, "lo").join(b, "hi")
+    shared = met.filter(F.arrays_overlap("ca", "cb")).select("lo", "hi")
+    each = met.select("lo", "hi", F.explode("ca").alias("x"), "cb").select("lo", "hi", "x", F.explode("cb").alias("y")).filter("x <> y")
+    base = matched_by(each.select(F.least("x", "y").alias("lo"), F.greatest("x", "y").alias("hi")).distinct(), records, match)
+    base = base.select(F.col("lo").alias("p"), F.col("hi").alias("q"))
+    hit = each.select("lo", "hi", F.least("x", "y").alias("p"), F.greatest("x", "y").alias("q")).join(base, ["p", "q"], "left_semi")
+    return shared.union(hit.select("lo", "hi")).distinct()
+
+
 def any_pair(bases_a: Column, bases_b: Column, theta: float) -> Column:
     """The Jaccard rule lifted to fused records: any base record of one matches any of the other."""
     return F.exists(bases_a, lambda x: F.exists(bases_b, lambda y: jaccard(x, y) >= theta))

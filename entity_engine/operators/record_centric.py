@@ -14,9 +14,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from entity_engine.functions.tokens import jaccard
-from entity_engine.operators.blocking import BlockGraph, scheduled_pairs
+from entity_engine.operators.blocking import BlockGraph, short_keys, tiled_pairs
 from entity_engine.operators.components import connected_components
-from entity_engine.operators.matching import any_pair
+from entity_engine.operators.matching import any_pair, lifted, matched_by
 from entity_engine.sources.tables import materialize
 
 
@@ -29,16 +29,17 @@ class Resolution:
     ledger: list[dict] = field(default_factory=list)
 
 
-def ship_low_payload(pairs: DataFrame, records: DataFrame) -> DataFrame:
-    """(lo, hi, lo_words): the lower record's content on its way to the higher one."""
-    return pairs.join(records.select(F.col("rid").alias("lo"), F.col("words").alias("lo_words")), "lo")
+def ship_low_payload(pairs: DataFrame, records: DataFrame, columns: tuple[str, ...] = ("words",)) -> DataFrame:
+    """(lo, hi, lo_words, ..): the lower record's content on its way to the higher one."""
+    return pairs.join(records.select(F.col("rid").alias("lo"), *[F.col(c).alias(f"lo_{c}") for c in columns]), "lo")
 
 
 def matched_pairs(pairs: DataFrame, records: DataFrame, theta: float = 0.8) -> DataFrame:
     """(lo, hi) of the pairs whose word sets reach the threshold; lengths that rule it out are dropped early."""
-    shipped = ship_low_payload(pairs.select("lo", "hi"), records)
-    met = shipped.join(records.select(F.col("rid").alias("hi"), F.col("words").alias("hi_words")), "hi")
-    met = met.filter((F.size("lo_words") >= theta * F.size("hi_words")) & (F.size("hi_words") >= theta * F.size("lo_words")))
+    sizes = records.select("rid", F.size("words").alias("n"))
+    near = pairs.select("lo", "hi").join(sizes.select(F.col("rid").alias("lo"), F.col("n").alias("n1")), "lo").join(sizes.select(F.col("rid").alias("hi"), F.col("n").alias("n2")), "hi")
+    near = near.filter((F.col("n1") >= theta * F.col("n2")) & (F.col("n2") >= theta * F.col("n1"))).select("lo", "hi")
+    met = ship_low_payload(near, records).join(records.select(F.col("rid").alias("hi"), F.col("words").alias("hi_words")), "hi")
     return met.filter(jaccard(F.col("lo_words"), F.col("hi_words")) >= theta).select("lo", "hi")
 
 
@@ -65,7 +66,9 @@ def consolidate_bucket(told: DataFrame) -> DataFrame:
             sets = [*apart, joined]
         return pd.DataFrame({"bucket_id": frame["bucket_id"].iloc[0], "members": [sorted(s) for s in sorted(sets, key=min)]})
 
-    return told.select("bucket_id", "near").groupBy("bucket_id").applyInPandas(unite, "bucket_id string, members array<bigint>")
+    key = told.schema["bucket_id"].dataType.simpleString()
+    # equal neighbourhoods, as all members of a dense group tell, are one
+    return told.select("bucket_id", "near").distinct().groupBy("bucket_id").applyInPandas(unite, f"bucket_id {key}, members array<bigint>")
 
 
 def rewire(edges: DataFrame, assigned: DataFrame) -> DataFrame:
@@ -75,10 +78,8 @@ def rewire(edges: DataFrame, assigned: DataFrame) -> DataFrame:
 
 
 def _matches(pairs: DataFrame, records: DataFrame, theta: float, on: str) -> DataFrame:
-    columns = ("words", "bases", "contents")
-    lo = records.select(F.col("rid").alias("lo"), *[F.col(c).alias(f"lo_{c}") for c in columns])
-    hi = records.select(F.col("rid").alias("hi"), *[F.col(c).alias(f"hi_{c}") for c in columns])
-    met = pairs.join(lo, "lo").join(hi, "hi")
+    columns = ("words" if on == "fused" else "bases", "contents")
+    met = ship_low_payload(pairs, records, columns).join(records.select(F.col("rid").alias("hi"), *[F.col(c).alias(f"hi_{c}") for c in columns]), "hi")
     shared = F.arrays_overlap("lo_contents", "hi_contents")
     if on == "fused":
         hit = jaccard(F.col("lo_words"), F.col("hi_words")) >= theta
@@ -87,9 +88,12 @@ def _matches(pairs: DataFrame, records: DataFrame, theta: float, on: str) -> Dat
     return met.filter(shared | hit).select("lo", "hi")
 
 
-def record_centric(graph: BlockGraph, theta: float = 0.8, on: str = "any_pair", consolidate: str = "global", max_rounds: int = 100, exclude_compared: bool = True) -> Resolution:
+def record_centric(graph: BlockGraph, theta: float = 0.8, on: str = "any_pair", consolidate: str = "global", max_rounds: int = 100, exclude_compared: bool = True, match=None) -> Resolution:
     """Resolve ``graph`` record by record.
 
+    ``match``: a predicate of operators.matching over further columns of ``graph.records``, lifted to fused records (any two base records
+    of theirs), in place of the similarity of word sets.
+
     ``on``: ``any_pair`` - fused records match if base records of theirs do or are shared; ``fused`` - the united
     word sets are compared. ``consolidate``: ``global`` unites all matches of a round by connected components; ``bucket``
     unites inside each bucket only, so a record can go into several fused ones, which then meet in a later round.
@@ -98,17 +102,25 @@ def record_centric(graph: BlockGraph, theta: float = 0.8, on: str = "any_pair",
     """
     base = graph.records
     records = materialize(base.select("rid", "words", F.array("words").alias("bases"), F.array("rid").alias("contents"), F.array("rid").alias("names"), F.lit(True).alias("new")), "records")
-    edges = graph.edges.select("bucket_id", "rid").distinct()
+    edges = materialize(short_keys(graph.edges), "edges")
     frontier, ledger, productive = None, [], 0
     for turn in range(max_rounds):
-        scheduled = scheduled_pairs(edges, frontier)
+        awake = edges if frontier is None else edges.join(frontier, "bucket_id", "left_semi")
+        # pairs met in several buckets are added up before and after the shuffle; giant buckets are cut in tiles
+        scheduled = tiled_pairs(awake).groupBy("lo", "hi").agg(F.count(F.lit(1)).alias("times"))
         if exclude_compared and turn:
             state = records.select("rid", "new")
-            scheduled = scheduled.join(state.select(F.col("rid").alias("lo"), F.col("new").alias("n1")), "lo").join(state.select(F.col("rid").alias("hi"), F.col("new").alias("n2")), "hi").filter("n1 OR n2").select("lo", "hi", "bucket_id")
-        scheduled = materialize(scheduled, "scheduled")
-        pairs = materialize(scheduled.select("lo", "hi").distinct(), "pairs")
-        matches = materialize(_matches(pairs, records, theta, on), "matches")
-        row = {"round": turn + 1, "id_rows": scheduled.count(), "comparisons": pairs.count(), "payload_rows": pairs.count(), "matches": matches.count()}
+            scheduled = scheduled.join(state.select(F.col("rid").alias("lo"), F.col("new").alias("n1")), "lo").join(state.select(F.col("rid").alias("hi"), F.col("new").alias("n2")), "hi").filter("n1 OR n2").select("lo", "hi", "times")
+        pairs = materialize(scheduled, "pairs")
+        if match is not None:
+            matches = matched_by(pairs, base.drop("words"), match) if not turn else lifted(pairs, records, base.drop("words"), match)
+        elif not turn:
+            matches = matched_pairs(pairs, records, theta)  # base records: sizes tell most misses before any content travels
+        else:
+            matches = _matches(pairs, records, theta, on)
+        matches = materialize(matches, "matches")
+        told = pairs.agg(F.coalesce(F.sum("times"), F.lit(0)).alias("id_rows"), F.count(F.lit(1)).alias("comparisons")).first()
+        row = {"round": turn + 1, "id_rows": told["id_rows"], "comparisons": told["comparisons"], "payload_rows": told["comparisons"], "matches": matches.count()}
         if not row["matches"]:
             ledger.append(row | {"merged": 0, "active_buckets": 0})
             break
