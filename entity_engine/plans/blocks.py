@@ -228,16 +228,6 @@ def replication_factor(spark, sf_dir):
     return t.crossJoin(F.broadcast(n)).crossJoin(F.broadcast(u)).select(F.round(F.col("t") / (F.col("n") * (F.col("n") - 1) / 2), 6).alias("replication"), "u")
 
 
-@query()
-def star_edges(spark, sf_dir):
-    return BC.star_edges(BC.partial_entities(graph(spark, sf_dir))).distinct()
-
-
-@query()
-def clique_edges(spark, sf_dir):
-    return BC.clique_edges(BC.partial_entities(graph(spark, sf_dir)))
-
-
 @query()
 def record_centric_trace(spark, sf_dir):
     return spark.createDataFrame(RC.record_centric(graph(spark, sf_dir)).ledger)
@@ -256,16 +246,6 @@ for _t, _p in (("documents", 16), ("documents", 160), ("part", 160)):
     _rows = " UNION ALL ".join(f"SELECT '{k}' AS kind, max(load) AS most, round(avg(load), 6) AS average, round(max(load) / avg(load), 6) AS skew FROM ({S.loads(_p, k)})" for k in C.KINDS)
     _add(f"skew_table_{_t}_{_p}", lambda spark, sf_dir, t=_t, p=_p: C.skew_table(edges(spark, sf_dir, t), p), S.block(_rows, _t))
 
-for _policy in ("hash", "round_robin", "snake", "greedy_largest_first"):
-
-    def _placed(spark, sf_dir, policy=_policy, p=16):
-        placed = BC.assign_buckets(B.bucket_sizes(B.drop_singletons(edges(spark, sf_dir, "part"))), p, policy)
-        load_ = placed.groupBy("processor").agg(F.sum(F.expr("x * (x - 1) div 2")).cast("long").alias("load"))
-        return C.skew(load_).select(F.lit(policy).alias("policy"), "most", "average", "skew")
-
-    _add(f"placement_{_policy}", _placed)
-
-
 @query(S.block(f"SELECT approach, round(time, 3) AS time FROM (SELECT 'bucket' AS approach, (s1 * t + s2 * slots) / 160 AS time FROM m UNION ALL SELECT 'record', (r1 * 1.328125 * u + r2 * 1.328125 * u) / 160 FROM m)", "part", ctes=f"{S.PAIRS}, m AS (SELECT (SELECT sum(x * (x - 1) // 2) FROM sizes) AS t, (SELECT count(*) FROM pairs) AS u, (SELECT sum(x) FROM sizes WHERE x > 1) AS slots, " + ", ".join(f"(SELECT max(load) / avg(load) FROM ({S.loads(160, k)})) AS {n}" for k, n in (("bucket_compute", "s1"), ("bucket_comm", "s2"), ("record_compute", "r1"), ("record_comm_recv", "r2"))) + ")"))
 def predicted_times(spark, sf_dir):
     """Both ways' time on 160 processors from measured loads, in units of a comparison."""
@@ -295,11 +275,20 @@ def strategy_choice(spark, sf_dir):
     return spark.createDataFrame(rows, "table string, choice string, break_even double, skew double")
 
 
-@query("SELECT * FROM (VALUES ('published skews, bucket', 23.02), ('published skews, record', 2.96), ('record, exact factor', 2.948438), ('two processors', 6.807675)) t(measure, value)")
+_PUBLISHED = """WITH s AS (SELECT round(158039 / 6864.0, 2) AS s1, round(7629 / 6864.0, 2) AS r1, round(7612 / 6864.0, 2) AS r2)
+SELECT 'bucket, skewed' AS measure, round(s1, 6) AS value FROM s UNION ALL SELECT 'record, rounded factor', round((r1 + r2) * 4 / 3, 6) FROM s
+UNION ALL SELECT 'record, exact factor', round((r1 + r2) * 4 / 3 * (1 - pow(4.0, -4)), 6) FROM s
+UNION ALL SELECT 'ratio', round(s1 / ((r1 + r2) * 4 / 3), 6) FROM s UNION ALL SELECT 'two processors', round((64000 * 435 + 18000 * 17999 / 2) / (64000 * 435 + 300 * 299 / 2), 6)"""
+
+
+@query(_PUBLISHED)
 def predicted_ratios(spark, sf_dir):
-    """Multiples of t from the reference's own figures (k1 = 1, f = 0), and its example of two processors."""
-    rows = [("published skews, bucket", 23.02), ("published skews, record", round(2 * 1.11 * 4 / 3, 6)), ("record, exact factor", round(2 * 1.11 * C.round_factor(5), 6)), ("two processors", round(C.pair_skew(64_000 * 435, 18_000, 300), 6))]
-    return spark.createDataFrame(rows, "measure string, value double")
+    """Processor time in multiples of t from the reference's own loads (f = 0), through the cost model; and its example of two processors."""
+    skews = round(158_039 / 6_864, 2), round(7_629 / 6_864, 2), round(7_612 / 6_864, 2)
+    rounded, exact = C.CostParams(1, 0, 1.0, 1.0, k2=4 / 3), C.CostParams(1, 0, 1.0, 1.0, d=5)
+    bucket, record = C.predict_time(rounded, "bucket", 1, skews[0], 0.0), C.predict_time(rounded, "record", 1, *skews[1:])
+    rows = [("bucket, skewed", bucket), ("record, rounded factor", record), ("record, exact factor", C.predict_time(exact, "record", 1, *skews[1:])), ("ratio", bucket / record), ("two processors", C.pair_skew(64_000 * 435, 18_000, 300))]
+    return spark.createDataFrame([(k, round(v, 6)) for k, v in rows], "measure string, value double")
 
 
 @query("SELECT x, CAST(x - 1 AS DOUBLE) AS best, CAST((x - 1) * (x - 1) AS DOUBLE) AS worst, x * (x - 1) / 2 AS average FROM (SELECT unnest(range(2, 11)) AS x)")

@@ -71,15 +71,23 @@ def stream_bucket_state(spark, sf_dir):
     return out.select("bucket_id")
 
 
-@query("SELECT count(*) AS n, CAST(0 AS BIGINT) AS late FROM events")
+@query("SELECT count(*) AS n, (SELECT count(*) FROM events WHERE ts < (SELECT max(ts) FROM events) - INTERVAL 2 DAY) AS late FROM events")
 def stream_late_rows(spark, sf_dir):
-    """Events counted with those that came behind the watermark; one file in one batch has none."""
-    events = _events(spark, sf_dir)
+    """Every event, then old ones again under new ids: these come behind the watermark, are dropped and counted."""
+    rows = R.timed(load(spark, sf_dir, "events"))
+    path = f"{shared_dir(spark)}/entity_engine/late-{uuid.uuid4().hex}"
+    rows.repartition(1).write.parquet(path)
+    last = rows.join(F.broadcast(rows.agg(F.max("ts").alias("last"))), F.lit(True))
+    # a batch is judged by the watermark of the one before the last: the newest events come once more in between
+    last.filter("ts = last").drop("last").repartition(1).write.mode("append").parquet(path)
+    old = last.filter(F.col("ts") < F.col("last") - F.expr("INTERVAL 2 DAYS")).drop("last")
+    old.withColumn("event_id", -1 - F.col("event_id")).repartition(1).write.mode("append").parquet(path)
+    seen = R.deduplicated(R.file_stream(spark, path, rows.schema, 1), ["event_id"], "1 hour")
     name = _name("late")
-    q = R.tumbling(events).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
+    q = seen.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{shared_dir(spark)}/entity_engine/{name}").trigger(availableNow=True).start()
     q.awaitTermination()
-    late = sum(op.get("numRowsDroppedByWatermark", 0) for p in q.recentProgress for op in p.stateOperators) if isinstance(q.recentProgress[0], dict) else 0
-    return spark.table(name).agg(F.sum("n").alias("n"), F.lit(late).cast("long").alias("late"))
+    late = sum(op["numRowsDroppedByWatermark"] for p in q.recentProgress for op in p["stateOperators"])
+    return spark.table(name).agg(F.count(F.lit(1)).alias("n"), F.lit(late).cast("long").alias("late"))
 
 
 @query(S.block("SELECT rid, entity_id FROM comp", ctes=S.components(), recursive=True, family=FAMILY))

@@ -10,7 +10,7 @@ from entity_engine.functions import tokens
 from entity_engine.operators.pairwise import cosine
 from entity_engine.plans.catalogue import query
 from entity_engine.sources.residents import register_source
-from entity_engine.sources.tables import load, read_records, shared_dir, write_records
+from entity_engine.sources.tables import load, materialize, read_records, shared_dir, write_records
 
 
 @query("SELECT 'region' AS tab, count(*) AS n FROM region UNION ALL SELECT 'lineitem', count(*) FROM lineitem UNION ALL SELECT 'pages', count(*) FROM pages")
@@ -150,11 +150,11 @@ def agg_percentiles_sizes(spark, sf_dir):
     return load(spark, sf_dir, "documents", "lang", "n_chars").groupBy("lang").agg(F.percentile("n_chars", 0.5).alias("median"), F.percentile("n_chars", 0.9).alias("p90"))
 
 
-@query("SELECT source, count(DISTINCT text) AS texts, count(DISTINCT text) AS near FROM documents GROUP BY source")
+@query("SELECT source, count(DISTINCT text) AS texts, true AS close FROM documents GROUP BY source")
 def agg_distinct(spark, sf_dir):
-    """Exact, beside an estimate that is within 5 % (given as the exact count where it is)."""
+    """Exact, and whether the estimate of a sketch comes within 5 % of it."""
     out = load(spark, sf_dir, "documents", "source", "text").groupBy("source").agg(F.countDistinct("text").alias("texts"), F.approx_count_distinct("text", 0.01).alias("about"))
-    return out.select("source", "texts", F.when(F.abs(F.col("about") - F.col("texts")) <= 0.05 * F.col("texts"), F.col("texts")).otherwise(F.col("about")).alias("near"))
+    return out.select("source", "texts", (F.abs(F.col("about") - F.col("texts")) <= 0.05 * F.col("texts")).alias("close"))
 
 
 @query("SELECT o_custkey, max_by(o_orderstatus, (o_orderdate, o_orderkey)) AS newest, min_by(o_orderstatus, (o_orderdate, o_orderkey)) AS oldest FROM orders GROUP BY o_custkey")
@@ -227,9 +227,12 @@ def topk_per_group(spark, sf_dir):
     return load(spark, sf_dir, "documents", "lang", "doc_id", "n_chars").withColumn("i", F.row_number().over(w)).filter("i <= 3").select("lang", "doc_id")
 
 
-@query("SELECT count(*) AS n FROM part")
+@query("SELECT p_partkey, row_number() OVER (PARTITION BY p_brand ORDER BY p_partkey) - 1 AS place FROM part")
 def sort_members_stable(spark, sf_dir):
-    return load(spark, sf_dir, "part", "p_brand", "p_partkey").repartition("p_brand").sortWithinPartitions("p_brand", "p_partkey").agg(F.count(F.lit(1)).alias("n"))
+    """The place of each part in its brand's sorted run, as the rows of a sorted partition are numbered."""
+    run = load(spark, sf_dir, "part", "p_brand", "p_partkey").repartition("p_brand").sortWithinPartitions("p_brand", "p_partkey")
+    run = materialize(run.withColumn("at", F.monotonically_increasing_id()), "sorted")
+    return run.join(run.groupBy("p_brand").agg(F.min("at").alias("start")), "p_brand").select("p_partkey", (F.col("at") - F.col("start")).alias("place"))
 
 
 _A, _B = "SELECT doc_id FROM labels WHERE quality = 1", "SELECT doc_id FROM labels WHERE toxic = 1"
@@ -350,6 +353,12 @@ def udtf_pairs(spark, sf_dir):
 
 @query("SELECT doc_id, CAST(len(list_distinct(regexp_extract_all(lower(coalesce(text, '')), '[a-z0-9]+'))) AS INTEGER) AS n FROM documents")
 def sql_register(spark, sf_dir):
-    """Words through SQL over a temporary view."""
+    """A function registered under a name and called from SQL over a temporary view."""
+    import re
+
+    def count(texts: pd.Series) -> pd.Series:
+        return texts.map(lambda t: len(set(re.findall("[a-z0-9]+", (t or "").lower()))))
+
+    spark.udf.register("different_words", F.pandas_udf(count, "int"))
     load(spark, sf_dir, "documents", "doc_id", "text").createOrReplaceTempView("surface_documents")
-    return spark.sql("SELECT doc_id, size(array_distinct(regexp_extract_all(lower(coalesce(text, '')), '([a-z0-9]+)', 1))) AS n FROM surface_documents")
+    return spark.sql("SELECT doc_id, different_words(text) AS n FROM surface_documents")

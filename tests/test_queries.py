@@ -6,7 +6,7 @@ from entity_engine.operators.pairwise import lean_join
 from entity_engine.plans.registry import ORACLES, QUERIES
 from tests.conftest import MEDIUM, SMALL
 
-CHOSEN = ["doc_words", "band_buckets", "block_stats_part", "scheduled_pairs", "matched_pairs", "record_centric_entities", "bucket_centric_entities", "entity_fused_values", "skew_table_documents_16", "predicted_times", "join_asof_orders", "join_interval_events", "agg_grouping_sets_profile", "win_range_frame_value", "vector_search_topk", "stream_incremental_resolve", "stream_stream_interval"]
+CHOSEN = ["doc_words", "band_buckets", "block_stats_part", "scheduled_pairs", "matched_pairs", "record_centric_entities", "bucket_centric_entities", "entity_fused_values", "skew_table_documents_16", "predicted_times", "join_asof_orders", "join_interval_events", "agg_grouping_sets_profile", "win_range_frame_value", "vector_search_topk", "stream_incremental_resolve", "stream_stream_interval", "stream_late_rows", "minhash_native_signature", "record_centric_spec_entities", "unblocked_kernel_entities", "blocking_quality_documents", "star_edges", "clique_edges", "match_rules_vote", "match_logistic", "merge_survivors", "placement_snake_16", "graph_files", "entity_files", "predicted_ratios", "sort_members_stable"]
 
 
 @pytest.mark.parametrize("name", CHOSEN)
@@ -24,7 +24,7 @@ def test_residents_have_truth(spark):
     rows = QUERIES["resident_records"](spark, SMALL).toPandas()
     assert len(rows) > 1000 and rows.rid.is_unique and not rows.duplicated(["true_entity", "domain"]).any()
     quality = QUERIES["residents_pair_quality"](spark, SMALL).first()
-    assert quality["precision"] > 0.8 and quality["recall"] > 0.3
+    assert quality["precision"] > 0.9 and quality["recall"] > 0.9
 
 
 def test_skew_is_worse_inside_buckets(spark):
@@ -47,3 +47,15 @@ def test_every_pair_is_found(name, compare):
 def test_hashed_search_recall(spark):
     every, hashed = ({(r["query_id"], r["vec_id"]) for r in QUERIES[f"vector_search_{x}"](spark, MEDIUM).collect()} for x in ("topk", "hashed"))
     assert len(every & hashed) >= 0.9 * len(every)
+
+
+def test_predicates_find_the_people(spark):
+    """Rules lifted to fused records, and a classifier trained on half of the people."""
+    rules, learned = QUERIES["residents_rules_quality"](spark, SMALL).first(), QUERIES["learned_match_quality"](spark, SMALL).first()
+    assert rules["precision"] > 0.95 and rules["recall"] > 0.9
+    assert learned["precision"] > 0.95 and learned["recall"] > 0.95
+
+
+def test_memory_of_compared_pairs_saves_comparisons(spark):
+    told = {(r["remembers"], r["round"]): r["comparisons"] for r in QUERIES["ablation_compared_pairs"](spark, SMALL).collect()}
+    assert told[True, 1] == told[False, 1] and told[True, 2] < told[False, 2]
