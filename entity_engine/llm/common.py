@@ -210,14 +210,22 @@ _KEPT: dict = {}
 
 
 def kept(key: tuple, make: Callable):
-    """What ``make`` gives, made once in a worker process. A worker serves many tasks and, in a pipeline, one operator after the
-    other, so the last operator's object goes when another one asks."""
+    """What ``make`` gives, made once in a worker process for the tasks of one map. A worker serves many tasks and, in a pipeline,
+    one operator after the other: see :func:`_begin`."""
     if key not in _KEPT:
-        _KEPT.clear()
         _KEPT[key] = make()
     return _KEPT[key]
 
 
+def _begin(name: str) -> None:
+    """What a worker keeps of the last map goes when another one begins; Arrow's memory comes from where it can be given back to."""
+    pa.set_memory_pool(pa.system_memory_pool())
+    if _KEPT.get("map") != name:
+        _KEPT.clear()
+        _KEPT["map"] = name
+        _release()
+
+
 def _release() -> None:
     """Give the memory that a task has freed back to the system: the worker lives on."""
     gc.collect()
@@ -235,7 +243,10 @@ def map_texts(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[d
         df.sparkSession.conf.set(rows, str(BATCH_ROWS))
     arrow = pa.schema([(f.name, _arrow(f.dataType)) for f in schema.fields])
 
+    name = f"{fn.__module__}.{fn.__qualname__}"
+
     def run(batches):
+        _begin(name)
         for out in fn(slices(batches)):
             yield pa.RecordBatch.from_arrays([_as(out[f.name], f.type) for f in arrow], schema=arrow)
         _release()

@@ -24,7 +24,7 @@ WINDOW = 10
 #: Every so many positions of a shard's string, the suffix position is kept.
 SAMPLE = 16
 #: Words of documents that make up a shard.
-SHARD_WORDS = 4 << 20
+SHARD_WORDS = 1 << 19
 #: Driver's bound on benchmark text: beyond it, call decontaminate() once for each part of the benchmark.
 MAX_BENCHMARK_BYTES = 256 << 20
 

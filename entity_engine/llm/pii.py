@@ -224,11 +224,12 @@ def placed_terms(text: str, base: list[str], marks: dict[str, str]) -> list[str]
     return [f"{kinds[k]}:{a}:{b}" for a, k, b in sorted(found + added)]
 
 
-def spans(docs: DataFrame, keep: tuple = (), prior: float = PRIOR, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
+def spans(docs: DataFrame, keep: tuple = (), clean: bool = False, prior: float = PRIOR, generalise: float = GENERALISE, remove: float = REMOVE) -> DataFrame:
     """doc_id, counts, ``base`` and ``spans`` (base and ``term`` / ``removed`` ones, kind:start:end by start, then kind).
 
     ``docs`` has doc_id and text; other columns are ignored unless named in ``keep``. Null and empty texts have no
-    spans. Repeated rows are each kept. An empty table gives an empty result.
+    spans. Repeated rows are each kept. An empty table gives an empty result. With ``clean`` rows with spans
+    also have ``sanitised``, their text with the spans replaced (null for the others).
     """
     rows = materialize(base_rows(docs, keep), "pii")
     names = ("doc_id", *[f"n_{k}" for k in KINDS], "base", *keep)
@@ -243,12 +244,15 @@ def spans(docs: DataFrame, keep: tuple = (), prior: float = PRIOR, generalise: f
         for batch in batches:
             texts, base, marked = (batch.column(c).to_pylist() for c in ("found_in", "base", "marks"))
             out = {c: batch.column(c) for c in names}
-            yield out | {"spans": [placed_terms(t, b, {m["term"]: m["kind"] for m in ms}) if ms else b for t, b, ms in zip(texts, base, marked, strict=True)]}
+            out["spans"] = [placed_terms(t, b, {m["term"]: m["kind"] for m in ms}) if ms else b for t, b, ms in zip(texts, base, marked, strict=True)]
+            if clean:
+                out["sanitised"] = [replaced(t, s) for t, s in zip(texts, out["spans"], strict=True)]
+            yield out
 
     # only rows with values can have terms: the others, nearly all, are not shuffled
     valued = valued.join(marks, "row", "left").select("doc_id", "found_in", *[c for c in names if c != "doc_id"], "marks")
-    valued = map_texts(valued, run, schema_of("spans array<string>", valued, names))
-    return valued.unionByName(rows.filter(F.size("base") == 0).select(*names, F.col("base").alias("spans")))
+    valued = map_texts(valued, run, schema_of("spans array<string>" + ", sanitised string" * clean, valued, names))
+    return valued.unionByName(rows.filter(F.size("base") == 0).select(*names, F.col("base").alias("spans"), *[F.lit(None).cast("string").alias("sanitised")] * clean))
 
 
 #: What stands for a value in a sanitised text. A generalised term keeps its class, a removed one leaves nothing.
@@ -276,15 +280,8 @@ def replaced(text: str | None, found: list[str]) -> str | None:
 
 def sanitise(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with its text sanitised (and n_chars, if there is one, following); other columns stay as they are."""
-    found = spans(packed(docs), keep=(ROW,), **options)
-
-    def run(batches) -> Iterator[dict]:
-        for batch in batches:
-            texts, marks = batch.column(1).to_pylist(), batch.column(2).to_pylist()
-            yield {ROW: batch.column(0), "sanitised": [replaced(t, s) for t, s in zip(texts, marks, strict=True)]}
-
-    clean = map_texts(found.select(ROW, F.col(ROW)["text"].alias("text"), "spans"), run, schema_of("sanitised string", found, (ROW,)))
-    return unpacked(clean, F.col("sanitised"))
+    found = spans(packed(docs), keep=(ROW,), clean=True, **options)
+    return unpacked(found.select(ROW, "sanitised"), F.coalesce("sanitised", F.col(ROW)["text"]))
 
 
 def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

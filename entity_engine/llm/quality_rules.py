@@ -158,12 +158,12 @@ def kneser_ney(counts: DataFrame, order: int = ORDER) -> DataFrame:
 
 
 class HashArray:
-    """Keys to values: hashes of the keys, sorted, and a directory of where each run of leading bits begins."""
+    """Keys to small whole numbers: hashes of the keys, sorted, and a directory of where each run of leading bits begins."""
 
     def __init__(self, keys: np.ndarray, values: np.ndarray):
         h = mixed(keys.astype(np.uint64))
         order = np.argsort(h)
-        self.hashes, self.values = h[order], values[order].astype(np.float32)
+        self.hashes, self.values = h[order], values[order].astype(np.int16)
         bits = max(1, int(len(keys)).bit_length())
         self.shift = np.uint64(64 - bits)
         self.starts = np.searchsorted(self.hashes, np.arange(1 << bits, dtype=np.uint64) << self.shift).astype(np.int32)
@@ -180,7 +180,7 @@ class HashArray:
             seen[left] = self.hashes[np.minimum(at[left], len(self.hashes) - 1)]
             left = left[(seen[left] < h[left]) & (at[left] < len(self.values))]
         found = (seen == h) & (at < len(self.values))
-        return np.where(found, self.values[np.minimum(at, len(self.values) - 1)], np.float32(0)), found
+        return np.where(found, self.values[np.minimum(at, len(self.values) - 1)], np.int16(0)), found
 
 
 class SortedModel:
@@ -200,7 +200,7 @@ class SortedModel:
     def _unpack(self) -> None:
         parts: dict = {}
         for lang, part, level, keys, values in self.blobs:
-            one = np.cumsum(np.frombuffer(zlib.decompress(keys), "<i8")), np.frombuffer(zlib.decompress(values), "<i2") * np.float32(STEP)
+            one = np.cumsum(np.frombuffer(zlib.decompress(keys), "<i8")), np.frombuffer(zlib.decompress(values), "<i2")
             parts.setdefault((lang, part), {}).setdefault(level, []).append(one)
         self.tables = {of: {level: HashArray(*map(np.concatenate, zip(*some, strict=True))) for level, some in levels.items()} for of, levels in parts.items()}
 
@@ -212,12 +212,12 @@ class SortedModel:
         total, q = 0.0, grams(text, self.order)
         for k in range(self.order, -1, -1):
             values, found = tables[k].find(q)
-            total -= float(values.sum(dtype=np.float64))
+            total -= STEP * int(values.sum(dtype=np.int64))
             q = q[~found]
             if not len(q):
                 break
             weights, _ = tables[-k].find(q >> 8)
-            total -= float(weights.sum(dtype=np.float64))
+            total -= STEP * int(weights.sum(dtype=np.int64))
             q = q & ((1 << (8 * (k - 1))) - 1)
         return total
 

@@ -13,6 +13,14 @@ from entity_engine.llm.quality_rules import quality_rules
 from entity_engine.sources.tables import materialize
 
 
+#: Rows of keys (up to about 32 bytes) that are broadcast rather than joined through a shuffle of whole documents.
+BROADCAST_ROWS = 500_000
+
+
+def _small(keys: DataFrame) -> DataFrame:
+    return F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else keys
+
+
 def keep_quality(docs: DataFrame) -> DataFrame:
     """The documents that pass the quality rules, unchanged.
 
@@ -21,7 +29,7 @@ def keep_quality(docs: DataFrame) -> DataFrame:
     rejected = materialize(quality_rules(docs).filter("NOT kept").select(F.col("doc_id").alias("__id"), F.col("lang").alias("__lang"), F.col("text_key").alias("__text")).distinct(), "rejected")
     lang = F.coalesce(F.col("lang").cast("string"), F.lit("")) if "lang" in docs.columns else F.lit("")
     same = docs.doc_id.cast("long").eqNullSafe(rejected["__id"]) & (lang == rejected["__lang"]) & (F.xxhash64(docs.text.cast("string")) == rejected["__text"])
-    return docs.join(rejected, same, "left_anti")
+    return docs.join(_small(rejected), same, "left_anti")
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
@@ -29,7 +37,7 @@ def one_of_each_group(docs: DataFrame) -> DataFrame:
     stay; rows that share a doc_id stand or fall together."""
     found = jaccard_components(docs)
     extra = materialize(found.filter("doc_id > component_id").select("doc_id").distinct(), "copies")
-    return docs.join(extra, "doc_id", "left_anti").select(*docs.columns)
+    return docs.join(_small(extra), "doc_id", "left_anti").select(*docs.columns)
 
 
 def without_benchmark(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
