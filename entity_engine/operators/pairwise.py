@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -122,19 +124,24 @@ def cosine(a: Column, b: Column) -> Column:
     return dot(a, b) / F.sqrt(dot(a, a) * dot(b, b))
 
 
+#: Vectors of queries that one broadcast holds.
+QUERY_BYTES = 32 << 20
+
+
 def search(queries: DataFrame, corpus: DataFrame, k: int, planes: int = 0, tables: int = 8, dims: int = 0) -> DataFrame:
     """(query_id, vec_id, score, rank): the k most similar vectors of each query, of (vec_id, embedding) tables.
 
-    Without ``planes`` every query meets every row (a stated query set: queries are broadcast after a check of their
-    number). With ``planes`` sign bits of random projections group vectors first, in ``tables`` groupings.
+    Without ``planes`` every query meets every row (a stated query set, broadcast in blocks of about QUERY_BYTES; the
+    rows are read once a block). With ``planes`` sign bits of random projections group vectors first, in ``tables`` groupings.
     """
     q = queries.select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("qe"))
     if planes:
         met = _signed(q, "qe", planes, tables, dims).join(_signed(corpus.select("vec_id", "embedding"), "embedding", planes, tables, dims), ["table", "code"]).dropDuplicates(["query_id", "vec_id"])
     else:
-        if q.count() > 100_000:
-            raise ValueError("more than 100,000 queries: pass them in blocks, or set planes")
-        met = corpus.select("vec_id", "embedding").join(F.broadcast(q), F.col("query_id") != F.col("vec_id"))
+        held = q.agg(F.sum(8 + 4 * F.size("qe"))).first()[0] or 0
+        blocks, rows = held // QUERY_BYTES + 1, corpus.select("vec_id", "embedding")
+        parts = [q.filter(F.pmod(F.xxhash64("query_id"), F.lit(blocks)) == b) if blocks > 1 else q for b in range(blocks)]
+        met = reduce(DataFrame.unionByName, [rows.join(F.broadcast(part), F.col("query_id") != F.col("vec_id")) for part in parts])
     scored = met.filter("query_id != vec_id").select("query_id", "vec_id", F.round(cosine(F.col("qe"), F.col("embedding")), 6).alias("score"))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return scored.withColumn("rank", rank).filter(F.col("rank") <= k)

@@ -16,11 +16,11 @@ from entity_engine.streaming import resolve as R
 
 
 def _events(spark, sf_dir) -> DataFrame:
-    """Events as a stream of one file."""
+    """Events as a stream that comes in one batch."""
     rows = load(spark, sf_dir, "events")
     path = f"{shared_dir(spark)}/entity_engine/events-{uuid.uuid4().hex}"
-    R.timed(rows).coalesce(1).write.parquet(path)
-    return R.file_stream(spark, path, R.timed(rows).schema)
+    R.timed(rows).write.parquet(path)
+    return R.file_stream(spark, path, R.timed(rows).schema, None)
 
 
 def _name(kind: str) -> str:
@@ -39,7 +39,13 @@ def stream_sliding(spark, sf_dir):
     return out.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "event_type", "n")
 
 
-@query()
+#: Sessions that the watermark, an hour behind the last event, has closed.
+SESSIONS = """WITH gaps AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events),
+numbered AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM gaps)
+SELECT min(ts) AS start, user_id, count(*) AS n FROM numbered GROUP BY user_id, k HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)"""
+
+
+@query(SESSIONS)
 def stream_session(spark, sf_dir):
     out = R.drain(R.sessions(_events(spark, sf_dir)), _name("sessions"), "append")
     return out.select(F.col("session_window.start").cast("timestamp_ntz").alias("start"), "user_id", "n")
@@ -83,11 +89,10 @@ def stream_late_rows(spark, sf_dir):
     old = last.filter(F.col("ts") < F.col("last") - F.expr("INTERVAL 2 DAYS")).drop("last")
     old.withColumn("event_id", -1 - F.col("event_id")).repartition(1).write.mode("append").parquet(path)
     seen = R.deduplicated(R.file_stream(spark, path, rows.schema, 1), ["event_id"], "1 hour")
-    name = _name("late")
-    q = seen.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{shared_dir(spark)}/entity_engine/{name}").trigger(availableNow=True).start()
-    q.awaitTermination()
-    late = sum(op["numRowsDroppedByWatermark"] for p in q.recentProgress for op in p["stateOperators"])
-    return spark.table(name).agg(F.count(F.lit(1)).alias("n"), F.lit(late).cast("long").alias("late"))
+    progress: list = []
+    kept = R.drain(seen, _name("late"), progress=progress)
+    late = sum(op["numRowsDroppedByWatermark"] for p in progress for op in p["stateOperators"])
+    return kept.agg(F.count(F.lit(1)).alias("n"), F.lit(late).cast("long").alias("late"))
 
 
 @query(S.block("SELECT rid, entity_id FROM comp", ctes=S.components(), recursive=True, family=FAMILY))
@@ -96,7 +101,8 @@ def stream_incremental_resolve(spark, sf_dir):
     docs = texts(spark, sf_dir)
     path = f"{shared_dir(spark)}/entity_engine/arrivals-{uuid.uuid4().hex}"
     for k in range(4):
-        docs.filter(F.pmod("rid", F.lit(4)) == k).coalesce(1).write.mode("append").parquet(path)
+        docs.filter(F.pmod("rid", F.lit(4)) == k).write.mode("append").parquet(path)
     resolver = R.IncrementalResolver(spark, HashFamily())
-    resolver.attach(R.file_stream(spark, path, docs.schema)).awaitTermination()
+    files = max(1, -(-len(spark.read.schema(docs.schema).parquet(path).inputFiles()) // 4))
+    resolver.attach(R.file_stream(spark, path, docs.schema, files)).awaitTermination()
     return resolver.entities().select("rid", F.col("comp").alias("entity_id"))

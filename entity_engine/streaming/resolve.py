@@ -16,8 +16,10 @@ from entity_engine.operators.record_centric import matched_pairs
 from entity_engine.sources.tables import shared_dir
 
 
-def file_stream(spark: SparkSession, path: str, schema, files: int = 1) -> DataFrame:
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
+def file_stream(spark: SparkSession, path: str, schema, files: int | None = 1) -> DataFrame:
+    """A folder's files as a stream, ``files`` of them a batch; None: all there are in one batch."""
+    reader = spark.readStream.schema(schema)
+    return (reader.option("maxFilesPerTrigger", files) if files else reader).parquet(path)
 
 
 def timed(events: DataFrame) -> DataFrame:
@@ -66,12 +68,24 @@ def bucket_alarms(edges: DataFrame, limit: int) -> DataFrame:
     return edges.groupBy("bucket_id").applyInPandasWithState(count, "bucket_id string, x bigint", "n bigint", "append", "NoTimeout")
 
 
-def drain(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Run a stream over what there is and return its rows (for demonstrations; a job writes to a table)."""
-    spark = df.sparkSession
-    query = df.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
+def drain(df: DataFrame, name: str, mode: str = "append", progress: list | None = None) -> DataFrame:
+    """Run a stream over what there is and return its rows, as a table in the shared folder.
+
+    A batch overwrites its own part of the table, so one that runs again leaves no trace of the first try; in complete mode
+    there is one part. ``progress`` takes the reports of the batches.
+    """
+    spark, schema = df.sparkSession, df.schema
+    path = f"{shared_dir(spark)}/entity_engine/{name}"
+    spark.createDataFrame([], schema).write.parquet(f"{path}/part=-1")
+
+    def write(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{path}/part={0 if mode == 'complete' else batch}")
+
+    query = df.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.table(name)
+    if progress is not None:
+        progress += query.recentProgress
+    return spark.read.schema(schema).parquet(f"{path}/part=*")
 
 
 class IncrementalResolver:
