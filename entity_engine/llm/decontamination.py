@@ -19,14 +19,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from entity_engine.llm.common import load, map_texts, raw, schema_of
+from entity_engine.sources.tables import materialize
 
 WINDOW = 10
 #: Every so many positions of a shard's string, the suffix position is kept.
 SAMPLE = 16
 #: Words of documents that make up a shard.
 SHARD_WORDS = 1 << 19
-#: Driver's bound on benchmark text: beyond it, call decontaminate() once for each part of the benchmark.
-MAX_BENCHMARK_BYTES = 256 << 20
+#: Benchmark text that one pass over the documents holds: a larger benchmark takes several passes, each with a part of its items.
+PART_BYTES = 4 << 20
 
 _OUT = [c for r in (range(0x00, 0x30), range(0x3A, 0x61), range(0x7B, 0x80)) for c in r if not 0x41 <= c <= 0x5A]
 #: Bytes to bytes: A-Z in lower case, what is no part of a word to a blank. UTF-8 bytes from 0x80 stay.
@@ -205,12 +206,23 @@ def shard_hits(texts: list[np.ndarray], phrases: Phrases) -> list[tuple[np.ndarr
     return out
 
 
-def _phrases(benchmark: DataFrame, window: int) -> Phrases:
-    bench = benchmark.select(F.col("item_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
+def _parts(benchmark: DataFrame) -> list[DataFrame]:
+    """(item_id, text) in parts of about PART_BYTES or less; an item lies in one part."""
+    bench = benchmark.select(F.col("item_id"), F.coalesce(F.col("text"), F.lit("")).alias("text")).filter(F.col("item_id").isNotNull())
     size = bench.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    if size > MAX_BENCHMARK_BYTES:
-        raise ValueError(f"the benchmark has {size} bytes, more than one broadcast may hold ({MAX_BENCHMARK_BYTES}); pass it in parts")
-    return Phrases([(r[0], r[1].encode()) for r in bench.collect() if r[0] is not None], window)
+    n = size // PART_BYTES + 1
+    return [bench.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k) for k in range(n)] if n > 1 else [bench]
+
+
+def merged(spans: list) -> list:
+    """Spans [start, end) as a sorted list in which none overlap or touch."""
+    out: list = []
+    for start, end in sorted(spans):
+        if out and start <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], end)
+        else:
+            out.append([start, end])
+    return out
 
 
 SCHEMA = "doc_id bigint, n_words bigint, n_hit bigint, items array<string>, spans array<array<bigint>>"
@@ -222,28 +234,42 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, k
 
     ``docs`` has doc_id and text, ``benchmark`` item_id and text; further columns are ignored unless named in
     ``keep``. Null and empty texts have no words and no hits; an item without words has no window; repeated rows
-    and items are each kept. Items of fewer words than ``window`` are one window. The benchmark is broadcast
-    (its size is checked); documents are not shuffled, a task indexes its rows in shards of about SHARD_WORDS words.
+    and items are each kept. Items of fewer words than ``window`` are one window. The benchmark is broadcast,
+    in parts of about PART_BYTES and one pass over the documents for each: a pass adds its part's items and spans to
+    what the passes before found. Documents are not shuffled, a task indexes its rows in shards of about SHARD_WORDS words.
     """
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(_phrases(benchmark, window))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *keep)
+    parts = _parts(benchmark)
+    for k, part in enumerate(parts[:-1]):
+        rows = materialize(_one_pass(rows, part, window, keep, k > 0, False, True), "decontaminated")
+    return _one_pass(rows, parts[-1], window, keep, len(parts) > 1, clean, False)
+
+
+def _one_pass(rows: DataFrame, items: DataFrame, window: int, keep: tuple, before: bool, clean: bool, text: bool) -> DataFrame:
+    """One part of the benchmark against all documents. ``before``: ``rows`` has __items and __spans of earlier parts, which are
+    added to; ``text``: the result goes to another pass, as (doc_id, text, kept columns, __items, __spans)."""
+    shared = rows.sparkSession.sparkContext.broadcast(Phrases([(r[0], r[1].encode()) for r in items.toLocalIterator()], window))
+    found = ("__items", "__spans")
 
     def run(batches) -> Iterator[dict]:
         phrases, held, n = shared.value, [], 0
 
+        def column(name) -> pa.ChunkedArray:
+            return pa.chunked_array([batch.column(name) for batch, _ in held])
+
         def flush() -> dict:
             split = [t for _, texts in held for t in texts]
             hits = shard_hits(split, phrases)
-            ids = [x for batch, _ in held for x in batch.column(0).to_pylist()]
-            out = {
-                "doc_id": ids, "n_words": [len(t) for t in split], "n_hit": [int((s[:, 1] - s[:, 0]).sum()) for s, _ in hits],
-                "items": [sorted(x) for _, x in hits], "spans": [s.tolist() for s, _ in hits],
-            }
-            for name in keep:
-                out[name] = pa.chunked_array([batch.column(name) for batch, _ in held])
+            ids, spans = [sorted(x) for _, x in hits], [s.tolist() for s, _ in hits]
+            if before:
+                ids = [sorted({*a, *b}) for a, b in zip(column("__items").to_pylist(), ids, strict=True)]
+                spans = [merged(a + b) for a, b in zip(column("__spans").to_pylist(), spans, strict=True)]
+            out = {name: column(name) for name in ("doc_id", *keep)}
+            if text:
+                return out | {"text": column("text"), "__items": ids, "__spans": spans}
+            out |= {"n_words": [len(t) for t in split], "n_hit": [sum(e - s for s, e in of) for of in spans], "items": ids, "spans": spans}
             if clean:
-                texts = [x for batch, _ in held for x in batch.column(1).to_pylist()]
-                out["clean_text"] = [remove_spans(t, s.tolist()) for t, (s, _) in zip(texts, hits, strict=True)]
+                out["clean_text"] = [remove_spans(t, of) for t, of in zip(column("text").to_pylist(), spans, strict=True)]
             return out
 
         for batch in batches:
@@ -256,8 +282,11 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, k
         if held:
             yield flush()
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *keep)
-    return map_texts(rows, run, schema_of(SCHEMA + ", clean_text string" * clean, docs, keep))
+    rows = rows.select("doc_id", "text", *keep, *found * before)
+    kept = schema_of(SCHEMA + ", clean_text string" * clean, rows, keep)
+    if text:
+        kept = schema_of("doc_id bigint, text string, __items array<string>, __spans array<array<bigint>>", rows, keep)
+    return map_texts(rows, run, kept)
 
 
 #: A word in a text whose letters keep their case.

@@ -12,6 +12,7 @@ without one of them.
 from __future__ import annotations
 
 import re
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -21,8 +22,9 @@ from entity_engine.llm.common import load
 SHINGLE, CONTAINMENT, BANDS = 5, 0.8, 32
 #: Template lengths (words) up to which a class reaches; each is 1.5 times the last.
 FIRST_CLASS, CLASS_RATIO = 6, 1.5
-#: Template words that the plan may hold; it grows with the templates alone, never with the documents.
-MAX_TEMPLATE_WORDS = 200_000
+#: Template words that one plan holds; more templates are scanned for in parts, each a scan of its own. It grows with the templates
+#: alone, never with the documents.
+PART_WORDS = 200_000
 
 # Fixed texts: common notices by which files and pages name their license.
 TEMPLATES = {
@@ -98,12 +100,24 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, containment:
     words give no row; repeated rows are each scanned and each give rows. A template of fewer than five words is one
     shingle that stands in windows of its own length only, so it is refused.
     """
-    spark = docs.sparkSession
-    words_of = {name: w for name, text in (templates or TEMPLATES).items() if (w := template_words(text))}
-    if sum(map(len, words_of.values())) > MAX_TEMPLATE_WORDS:
-        raise ValueError(f"more than {MAX_TEMPLATE_WORDS} template words: scan for the templates in parts")
+    words_of = {name: w for name, text in (TEMPLATES if templates is None else templates).items() if (w := template_words(text))}
     if short := [n for n, w in words_of.items() if len(w) < SHINGLE]:
         raise ValueError(f"templates of fewer than {SHINGLE} words: {short}")
+    parts: list[dict] = [{}]
+    held = 0
+    for name, w in words_of.items():
+        if held and held + len(w) > PART_WORDS:
+            parts.append({})
+            held = 0
+        parts[-1][name] = w
+        held += len(w)
+    return reduce(DataFrame.unionByName, [_scan(docs, part, containment) for part in parts])
+
+
+def _scan(docs: DataFrame, words_of: dict[str, list[str]], containment: float) -> DataFrame:
+    spark = docs.sparkSession
+    if not words_of:
+        return spark.createDataFrame([], "doc_id bigint, license string, containment double, n_windows bigint, first_word bigint, end_word bigint")
     rows = [(name, size_class(len(w)), template_shingles(w)) for name, w in words_of.items()]
     known = spark.createDataFrame(rows, "license string, size int, t_shingles array<string>")
     marks = anchors(words_of, containment)

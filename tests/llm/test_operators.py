@@ -1,6 +1,7 @@
 """The text operators: brute force, round trips, odd inputs."""
 
 import hashlib
+import html.parser
 import re
 import zlib
 
@@ -51,9 +52,16 @@ def test_odd_and_empty_tables(spark, name):
         assert len(got) == 10
 
 
-@pytest.mark.parametrize("stage", [stages.keep_quality, stages.one_of_each_group, stages.without_personal_data])
+def without_items(rows):
+    items = rows.sparkSession.createDataFrame([(1, "a b c d e f a b c d"), (2, None), (3, ""), (4, "one")], "item_id bigint, text string")
+    return stages.without_benchmark(rows, items)
+
+
+@pytest.mark.parametrize("stage", [stages.keep_quality, stages.one_of_each_group, without_items, stages.without_personal_data])
 def test_stages_keep_columns(spark, stage):
     rows = odd_rows(spark)
+    for name in ("kept", "base", "context", "clean_text", "keys", "__items"):
+        rows = rows.withColumn(name, F.lit("x"))
     got = stage(rows)
     assert got.columns == rows.columns
     assert got.count() <= 10
@@ -261,6 +269,33 @@ def test_fm_index_finds_all():
             assert sorted(index.locate(np.arange(a, b)).tolist()) == want
 
 
+def test_benchmark_in_parts(spark, monkeypatch):
+    """Passes over parts of the benchmark find what one pass finds, kept columns and clean texts too."""
+    docs, items = (spark.read.parquet(f"{SMALL}/{name}.parquet") for name in ("documents", "benchmark"))
+    copied = items.limit(20).select(F.lit(10**6).cast("long").alias("doc_id"), F.concat(F.lit("before "), "text", F.lit(" between "), "text").alias("text"), F.lit("en").alias("lang"))
+    docs = docs.select("doc_id", "text", "lang").unionByName(copied)
+
+    def found():
+        rows = decontamination.decontaminate(docs, items, keep=("lang",), clean=True).collect()
+        return sorted(map(str, (tuple(r) for r in rows)))
+
+    whole = found()
+    assert sum("[]" not in r for r in whole) >= 20
+    monkeypatch.setattr(decontamination, "PART_BYTES", items.agg(F.sum(F.octet_length("text"))).first()[0] // 3)
+    assert len(decontamination._parts(items)) >= 3
+    assert found() == whole
+
+
+def test_templates_in_parts(spark, monkeypatch):
+    rows = [(k, f"some words before {text} and some after") for k, text in enumerate(license_scan.TEMPLATES.values())]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    whole = sorted(map(tuple, license_scan.scan(docs).collect()))
+    assert len(whole) >= len(rows)
+    monkeypatch.setattr(license_scan, "PART_WORDS", 120)
+    assert sorted(map(tuple, license_scan.scan(docs).collect())) == whole
+    assert license_scan.scan(docs, {}).count() == 0
+
+
 def test_base_counts_by_plain_loops(spark):
     got = registry.QUERIES["op9_quality_rules"](spark, SMALL).toPandas().set_index("doc_id")
     for doc_id, text in documents(spark).text.items():
@@ -358,6 +393,70 @@ def test_page_layout():
         html_text.text_of(broken)
 
 
+def test_odd_and_empty_pages(spark):
+    rows = [(1, None, 5), (2, "", 5), (3, "<p>one", 5), (3, "<p>one", 5), (None, " no tags & none ", 5), (4, "<ul>" * 2000 + "deep " * 50_000, 5)]
+    pages = spark.createDataFrame(rows, "page_id bigint, html string, n_lines int").withColumn("text", F.lit("x"))
+    got = html_text.extract(pages).toPandas()
+    assert len(got) == 6
+    assert sorted(got.text.str.split().str.len()) == [0, 0, 1, 1, 4, 50_000]
+    assert html_text.extract(pages.limit(0)).count() == 0
+
+
+class Reader(html.parser.HTMLParser):
+    """What is visible in a page, by the standard library's parser and a count of hidden elements that are open."""
+
+    def __init__(self, page):
+        super().__init__()
+        self.found, self.hidden = [], 0
+        self.feed(page)
+        self.close()
+
+    def handle_starttag(self, tag, attrs):
+        self.hidden += tag in ("title", "style", "script", "aside")
+
+    def handle_endtag(self, tag):
+        self.hidden -= tag in ("title", "style", "script", "aside")
+
+    def handle_data(self, data):
+        if not self.hidden:
+            self.found += data.split()
+
+
+def rendered(page):
+    """Words of a page's text without the marks of unordered lists."""
+    return [w for line in html_text.text_of(page)[0].split("\n") for w in re.sub(r"^\s*- ", "", line).split()]
+
+
+def test_visible_text_by_another_parser(spark):
+    """Every visible word of the given pages and of made ones, in order, and nothing hidden."""
+    pages = [r[0] for r in spark.read.parquet(f"{SMALL}/pages.parquet").select("html").collect() if r[0]]
+    assert len(pages) >= 10
+    for page in pages:
+        assert rendered(page) == Reader(page).found
+    draw = np.random.default_rng(5)
+
+    def made(depth):
+        out = []
+        for _ in range(draw.integers(1, 5)):
+            kind = draw.integers(0, 9 if depth else 3)
+            word = f"w{draw.integers(10**6)}"
+            if kind < 3:
+                out.append((f" {word} ", f"{word}&amp;<br>", f"<b>{word}</b> <!-- no -->")[kind])
+            elif kind < 5:
+                out.append(("<aside hidden>", "<aside style='display: none'>")[kind - 3] + f"<div>{word}</div></aside>")
+            elif kind < 7:
+                out.append(("<div>", "<section class='a > b'>")[kind - 5] + made(depth - 1) + ("</div>", "</section>")[kind - 5])
+            elif kind == 7:
+                out.append("<ul>" + "".join(f"<li>{made(depth - 1)}" for _ in range(draw.integers(1, 4))) + "</ul>")
+            else:
+                out.append("<table>" + "<tr><td>x<td>y" * draw.integers(1, 4) + "</table>")
+        return "".join(out)
+
+    for _ in range(300):
+        page = made(4)
+        assert rendered(page) == Reader(page).found, page
+
+
 def test_page_with_letters_that_lower_case_lengthens():
     """U+0130 takes two code points in lower case."""
     assert html_text.text_of("<title>\u0130stanbul</TITLE><p>text<textarea>\u0130n</textarea><script>\u0130 < 1</Script> more")[0] == "text\u0130n more"
