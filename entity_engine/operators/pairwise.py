@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import reduce
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -132,31 +133,90 @@ def search(queries: DataFrame, corpus: DataFrame, k: int, planes: int = 0, table
     """(query_id, vec_id, score, rank): the k most similar vectors of each query, of (vec_id, embedding) tables.
 
     Without ``planes`` every query meets every row (a stated query set, broadcast in blocks of about QUERY_BYTES; the
-    rows are read once a block). With ``planes`` sign bits of random projections group vectors first, in ``tables`` groupings.
+    rows are read once a block). With ``planes`` sign bits of random projections group vectors first, in ``tables`` groupings: a query
+    meets the rows that share its code in one of them, inside the task that reads the rows (see :func:`_hashed`).
     """
     q = queries.select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("qe"))
+    rows = corpus.select("vec_id", "embedding")
     if planes:
-        met = _signed(q, "qe", planes, tables, dims).join(_signed(corpus.select("vec_id", "embedding"), "embedding", planes, tables, dims), ["table", "code"]).dropDuplicates(["query_id", "vec_id"])
+        q, rows = q.filter("qe IS NOT NULL"), rows.filter("embedding IS NOT NULL")
+    held = q.agg(F.sum(8 + 4 * F.size("qe"))).first()[0] or 0
+    blocks = held // (QUERY_BYTES // 4 if planes else QUERY_BYTES) + 1
+    parts = [q.filter(F.pmod(F.xxhash64("query_id"), F.lit(blocks)) == b) if blocks > 1 else q for b in range(blocks)]
+    if planes:
+        met = reduce(DataFrame.unionByName, [_hashed(part, rows, k, planes, tables, dims) for part in parts])
     else:
-        held = q.agg(F.sum(8 + 4 * F.size("qe"))).first()[0] or 0
-        blocks, rows = held // QUERY_BYTES + 1, corpus.select("vec_id", "embedding")
-        parts = [q.filter(F.pmod(F.xxhash64("query_id"), F.lit(blocks)) == b) if blocks > 1 else q for b in range(blocks)]
         met = reduce(DataFrame.unionByName, [rows.join(F.broadcast(part), F.col("query_id") != F.col("vec_id")) for part in parts])
     scored = met.filter("query_id != vec_id").select("query_id", "vec_id", F.round(cosine(F.col("qe"), F.col("embedding")), 6).alias("score"))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return scored.withColumn("rank", rank).filter(F.col("rank") <= k)
 
 
-def _signed(df: DataFrame, column: str, planes: int, tables: int, dims: int) -> DataFrame:
-    """Each row once a table, with its code there; all codes of a batch are one product of matrices."""
+#: Scores of one block of a task's product matrix.
+SCORES = 4 << 20
+
+
+def _hashed(queries: DataFrame, rows: DataFrame, k: int, planes: int, tables: int, dims: int) -> DataFrame:
+    """(query_id, qe, vec_id, embedding): of the rows that a task reads and that share a code with a query, its best ``k``.
+
+    No vector is shuffled: the queries are broadcast, codes and scores are products of matrices, and a task gives back the rows that
+    can still be among the best, those that tie after rounding to six places included. Of equal vectors (by a 64-bit hash) the ``k`` least ids do.
+    """
     import numpy as np
 
     normals = np.random.default_rng(11).normal(size=(tables * planes, dims)).T
 
-    @F.pandas_udf("array<int>")
-    def codes(vectors: pd.Series) -> pd.Series:
-        bits = np.stack(vectors.to_numpy()).astype(float) @ normals >= 0
-        found = (bits.reshape(-1, tables, planes) << np.arange(planes)).sum(axis=2)
-        return pd.Series(list(found.astype(np.int32)))
-
-    return df.filter(F.col(column).isNotNull()).select("*", F.posexplode(codes(column)).alias("table", "code"))
+    def codes(x: np.ndarray) -> np.ndarray:
+        return ((x @ normals >= 0).reshape(-1, tables, planes) << np.arange(planes)).sum(axis=2).astype(np.int8 if planes < 8 else np.int32)
+
+    def matrix(column: pa.Array) -> np.ndarray:
+        return np.array(column.to_pylist(), dtype=float).reshape(len(column), dims)
+
+    held = queries.toArrow().combine_chunks()
+    sent = queries.sparkSession.sparkContext.broadcast((held["query_id"].to_numpy(), matrix(held["qe"])))
+
+    def unit(x: np.ndarray) -> np.ndarray:
+        with np.errstate(invalid="ignore", divide="ignore"):
+            return x / np.sqrt((x * x).sum(axis=1, keepdims=True))
+
+    def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, vectors = sent.value
+        n = len(ids)
+        own, mine = unit(vectors), codes(vectors)
+        least = np.full(n, -np.inf)  # the k-th best score so far of each query
+        found = [np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0), np.empty(0, np.int64), np.empty((0, dims), np.float32)]  # query, row, score, digest, vector
+
+        def pruned(query, row, score, digest, vector):
+            order = np.lexsort((row, digest, query))
+            query, digest = query[order], digest[order]
+            start = np.flatnonzero(np.r_[True, (query[1:] != query[:-1]) | (digest[1:] != digest[:-1])][: len(query)])
+            turn = np.arange(len(query)) - np.repeat(start, np.diff(np.r_[start, len(query)]))
+            order = order[turn < k]
+            query, score = query[turn < k], score[order]
+            order = order[(by := np.lexsort((-score, query)))]
+            query, row, score, digest, vector = query[by], row[order], score[by], digest[turn < k][by], vector[order]
+            first = np.searchsorted(query, np.arange(n))
+            full = np.flatnonzero(np.bincount(query, minlength=n) >= k)
+            least[full] = score[first[full] + k - 1]
+            stay = score >= least[query] - 2e-6
+            return [query[stay], row[stay], score[stay], digest[stay], vector[stay]]
+
+        for batch in batches:
+            every, named = matrix(batch.column(1)), batch.column(0).to_numpy()
+            near, theirs, step = unit(every), codes(every), max(1, SCORES // max(1, n))
+            every = every.astype(np.float32)
+            digest = np.array([hash(x.tobytes()) for x in every], dtype=np.int64)
+            for at in range(0, len(named), step):
+                score = own @ near[at : at + step].T
+                shared = np.zeros(score.shape, bool)
+                for t in range(tables):
+                    shared |= mine[:, t, None] == theirs[None, at : at + step, t]
+                shared &= (score >= least[:, None] - 2e-6) & (ids[:, None] != named[None, at : at + step])
+                q, r = np.nonzero(shared)
+                found = pruned(*[np.concatenate(x) for x in zip(found, (q, named[at + r], score[q, r], digest[at + r], every[at + r]), strict=True)])
+        for at in range(0, len(found[0]), 4096):
+            q, row, _, _, vector = (x[at : at + 4096] for x in found)
+            lists = [pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), dims).cast(pa.list_(pa.float32())) for x in (vectors[q].astype(np.float32), vector)]
+            yield pa.RecordBatch.from_arrays([pa.array(ids[q]), lists[0], pa.array(row), lists[1]], ["query_id", "qe", "vec_id", "embedding"])
+
+    return rows.mapInArrow(best, "query_id bigint, qe array<float>, vec_id bigint, embedding array<float>")

@@ -145,3 +145,20 @@ def test_loads_add_up(spark):
         assert C.processor_loads(g.edges, 4, kind).agg(F.sum("load")).first()[0] == 9
     for policy in ("hash", "round_robin", "snake", "greedy_largest_first"):
         assert BC.assign_buckets(B.bucket_sizes(g.edges), 2, policy).count() == 2
+
+
+def test_hashed_search_shuffles_no_vectors(spark):
+    """Rows meet queries where they are read; a task keeps the least ids of equal vectors, so copies do not pile up."""
+    from entity_engine.operators.pairwise import search
+
+    rng = random.Random(3)
+    near = [[rng.gauss(0, 1) for _ in range(8)] for _ in range(40)]
+    rows = [(i, near[i]) for i in range(40)] + [(i, near[0]) for i in range(40, 400)] + [(999, None)]
+    vectors = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>").repartition(3)
+    queries = vectors.filter("vec_id % 50 = 0")
+    found = search(queries, vectors, 5, planes=1, tables=12, dims=8)
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and "Exchange hashpartitioning(query_id" in plan
+    got = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in found.collect()}
+    want = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in search(queries, vectors.filter("embedding IS NOT NULL"), 5).collect()}
+    assert got == want and got[0, 1] == (40, 1.0) and got[50, 1] == (0, 1.0)
