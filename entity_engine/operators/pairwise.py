@@ -11,9 +11,9 @@ from pyspark.sql import functions as F
 
 from entity_engine.functions.lsh import HashFamily
 from entity_engine.functions.tokens import h8, word_ids
-from entity_engine.operators.blocking import BlockGraph, bucket_edges, unique_pairs
+from entity_engine.operators.blocking import bucket_edges
 from entity_engine.operators.components import connected_components
-from entity_engine.operators.record_centric import matched_pairs
+from entity_engine.operators.distinct import head_matches
 from entity_engine.sources.tables import materialize
 
 
@@ -92,9 +92,11 @@ def containment_join(left: DataFrame, right: DataFrame, theta: float) -> DataFra
     return _scored(pairs, a, b, "containment").filter(F.col("score") >= theta)
 
 
-def near_duplicates(graph: BlockGraph, theta: float = 0.8) -> DataFrame:
-    """(rid, comp) of records in groups of two or more."""
-    return connected_components(matched_pairs(unique_pairs(graph.edges), graph.records, theta))
+def near_duplicates(records: DataFrame, heads: DataFrame, members: DataFrame, theta: float = 0.8) -> DataFrame:
+    """(rid, comp) of records in groups of two or more, from tables of operators.distinct."""
+    comps = connected_components(head_matches(records, heads, theta))
+    alone = members.filter("m > 1").select(F.col("head").alias("rid")).distinct().join(comps, "rid", "left_anti").withColumn("comp", F.col("rid"))
+    return members.join(comps.unionByName(alone).withColumnRenamed("rid", "head"), "head").select("rid", "comp")
 
 
 def exact_copies(df: DataFrame, id_: str, text: str) -> DataFrame:
