@@ -162,3 +162,32 @@ def test_hashed_search_shuffles_no_vectors(spark):
     got = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in found.collect()}
     want = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in search(queries, vectors.filter("embedding IS NOT NULL"), 5).collect()}
     assert got == want and got[0, 1] == (40, 1.0) and got[50, 1] == (0, 1.0)
+
+
+def test_sets_that_cannot_match_are_not_listed(spark):
+    """Copies are one head, pairs ruled out by size or bitmap never leave their bucket, and no match is lost: in chunks, in batches, inside buckets."""
+    from entity_engine.operators import distinct as D
+    from entity_engine.streaming.resolve import IncrementalResolver
+
+    rng = random.Random(5)
+    texts, family = {}, HashFamily(1, 12)
+    for r in range(160):
+        base = [f"w{rng.randrange(60)}" for _ in range(30)] if r % 4 else texts[rng.choice(list(texts))].split()[: rng.randint(28, 30)] if texts else ["w1"] * 30
+        texts[r] = " ".join(base)
+    texts |= {r: "the same words here" for r in range(200, 300)} | {300: "", 301: "the same words HERE again"}
+    df = spark.createDataFrame([*texts.items(), (302, None)], "rid bigint, text string")
+    g = B.build_graph(df, B.RecordSpec("rid", ("text",)), family)
+    heads, members = D.heads_and_members(g.records, family)
+    want = pairs(RC.matched_pairs(B.unique_pairs(g.edges), g.records))
+    matches = D.head_matches(g.records, heads)
+    assert pairs(D.record_pairs(matches, members)) == want
+    assert D.close_pairs(heads).count() * 10 < B.unique_pairs(g.edges).count()
+    assert pairs(D.met_in_tiles(D.tiles(D.head_edges(heads), 3)).select("a.rid", "b.rid").distinct()) == pairs(B.unique_pairs(D.head_edges(heads)))
+    entities = pairs(connected_components(spark.createDataFrame(want, "lo bigint, hi bigint"), g.records))
+    for links in (matches, *(BC.bucket_links(g.records, heads, below=x) for x in (1, 8, 999))):
+        assert pairs(D.record_components(connected_components(links), members, g.records)) == entities
+    resolver = IncrementalResolver(spark, family)
+    for k in range(3):
+        resolver.add(df.filter(F.pmod("rid", F.lit(3)) == k), k)
+    assert pairs(resolver.entities()) == entities
+    assert sum(r["matches"] for r in resolver.ledger) < len(want) / 10
