@@ -59,3 +59,15 @@ def test_predicates_find_the_people(spark):
 def test_memory_of_compared_pairs_saves_comparisons(spark):
     told = {(r["remembers"], r["round"]): r["comparisons"] for r in QUERIES["ablation_compared_pairs"](spark, SMALL).collect()}
     assert told[True, 1] == told[False, 1] and told[True, 2] < told[False, 2]
+
+
+@pytest.mark.parametrize(("name", "table"), [('generated_source', 'customer')])
+def test_reads_a_given_table(name, table, spark, compare, monkeypatch):
+    """Rows come from the table: its own SQL, and the scan that Spark plans."""
+    from entity_engine.plans import blocks, matches, surface
+
+    seen = []
+    for module in (blocks, matches, surface):
+        monkeypatch.setattr(module, "load", lambda s, d, t, *c, real=module.load: (seen.append(t), real(s, d, t, *c))[1])
+    compare(QUERIES[name], ORACLES[name])
+    assert seen == [table]
