@@ -61,7 +61,7 @@ def test_memory_of_compared_pairs_saves_comparisons(spark):
     assert told[True, 1] == told[False, 1] and told[True, 2] < told[False, 2]
 
 
-@pytest.mark.parametrize(("name", "table"), [('generated_source', 'customer'), ('giant_bucket_effect', 'orders'), ('kernel_bounds', 'lineitem'), ('predicted_ratios', 'orders')])
+@pytest.mark.parametrize(("name", "table"), [('generated_source', 'customer'), ('giant_bucket_effect', 'orders'), ('kernel_bounds', 'lineitem'), ('predicted_ratios', 'orders'), ('round_factor', 'lineitem')])
 def test_reads_a_given_table(name, table, spark, compare, monkeypatch):
     """Rows come from the table: its own SQL, and the scan that Spark plans."""
     from entity_engine.plans import blocks, matches, surface
