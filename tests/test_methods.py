@@ -191,3 +191,18 @@ def test_sets_that_cannot_match_are_not_listed(spark):
         resolver.add(df.filter(F.pmod("rid", F.lit(3)) == k), k)
     assert pairs(resolver.entities()) == entities
     assert sum(r["matches"] for r in resolver.ledger) < len(want) / 10
+
+
+def test_pairs_behind_copies_are_counted(spark):
+    """The statistics of different sets equal those of all records, with few bands (inclusion and exclusion) and with many."""
+    from entity_engine.operators import distinct as D
+
+    rng = random.Random(6)
+    rows = [(r, " ".join(rng.choice("abcdefgh") for _ in range(4))) for r in range(80)] + [(r, "a b c d") for r in range(80, 200)] + [(200, "")]
+    df = spark.createDataFrame(rows, "rid bigint, text string")
+    for family in (HashFamily(1, 3), HashFamily(1, 6)):
+        g = B.build_graph(df, B.RecordSpec("rid", ("text",)), family)
+        heads, _ = D.heads_and_members(g.records, family)
+        want = B.block_stats(B.bucket_edges(g.records, family), g.records, family.b).first()
+        assert D.set_stats(heads, g.records, family.b).drop("slots").first() == want
+        assert heads.count() < 81
