@@ -13,7 +13,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from entity_engine.functions.lsh import HashFamily
 from entity_engine.functions.tokens import jaccard
+from entity_engine.operators import distinct as D
 from entity_engine.operators.blocking import BlockGraph, short_keys, tiled_pairs
 from entity_engine.operators.components import connected_components
 from entity_engine.operators.matching import any_pair, lifted, matched_by
@@ -172,6 +174,112 @@ def _fuse(records: DataFrame, edges: DataFrame, assigned: DataFrame) -> tuple[Da
     return records_, edges_, frontier, changed
 
 
+def record_centric_sets(records: DataFrame, heads: DataFrame, members: DataFrame, theta: float = 0.8, on: str = "any_pair", ledger: bool = False, max_rounds: int = 100) -> Resolution:
+    """As :func:`record_centric` with global consolidation, on different word sets (see operators.distinct).
+
+    A pair of a bucket is listed only if sizes and bitmaps allow a match, and words of such pairs alone travel. From the second round on
+    a bucket holds entities; those that grew by another word set meet the others there, by any of their sets (``any_pair``) or by the
+    united one (``fused``). ``ledger`` also counts the comparisons that the records would have had: all pairs of the buckets that are awake
+    (``every_comparison``), and those of which a side is new (``comparisons``).
+    """
+    matches = D.head_matches(records, heads, theta)
+    count, told = matches.count(), []
+    if ledger:
+        told.append({"round": 1, **_pairs_of_records(heads), "matches": _matches_of_records(matches, heads)})
+    comps = matches.select("lo", "hi")
+    state = heads.select(F.col("rid").alias("head"), "m", F.col("rid").alias("entity"))
+    productive = 0
+    for turn in range(2, max_rounds + 2):
+        if not count and (turn > 2 or heads.filter("m > 1").isEmpty()):
+            break
+        if turn > max_rounds:
+            raise RuntimeError(f"still fusing after {max_rounds} rounds")
+        productive += 1
+        state = _grown(state, connected_components(comps), copies=turn == 2)
+        matches = materialize(_entity_matches(records, heads, state, theta, on), "matches")
+        count = matches.count()
+        if ledger:
+            told.append({"round": turn, **_pairs_of_entities(heads, state), "matches": count})
+        comps = matches
+    entities = D.record_components(state.select(F.col("head").alias("rid"), F.col("entity").alias("comp")), members, records)
+    return Resolution(entities.withColumnRenamed("comp", "entity_id"), productive, told)
+
+
+def _grown(state: DataFrame, comps: DataFrame, copies: bool) -> DataFrame:
+    """(head, m, entity, grown, new) after entities fused by ``comps`` (rid, comp): whether one of another word set came in, and whether any
+    record did, which with ``copies`` counts those behind one head."""
+    to = comps.select(F.col("rid").alias("entity"), F.col("comp").alias("to"))
+    moved = state.select("head", "m", "entity").join(to, "entity", "left").select("head", "m", F.coalesce("to", "entity").alias("entity"), F.col("to").isNotNull().alias("grown"))
+    return materialize(moved.withColumn("new", (F.col("grown") | (F.col("m") > 1)) if copies else F.col("grown")), "state")
+
+
+def _inherited(heads: DataFrame, state: DataFrame, awake: str) -> DataFrame:
+    """(bucket_id, entity): a fused record is in all buckets of its parts; of buckets that hold an entity with ``awake``."""
+    edges = D.shared_head_edges(heads).join(state.select(F.col("head").alias("rid"), "entity", F.col(awake).alias("awake")), "rid")
+    edges = edges.groupBy("bucket_id", "entity").agg(F.max("awake").alias("awake"))
+    return edges.join(edges.filter("awake").select("bucket_id").distinct(), "bucket_id", "left_semi")
+
+
+def _entity_matches(records: DataFrame, heads: DataFrame, state: DataFrame, theta: float, on: str) -> DataFrame:
+    """(lo, hi): entities that share a bucket and match, one of them grown in the last round. Others have met before.
+
+    An entity goes to its buckets as one row: the bitmap of its first set, the farthest that those of its other sets are from it, and
+    its least and largest set. Bitmaps of two entities' sets are no closer than those of the first sets, less both distances.
+    """
+    maps = [f"p{i}" for i in range(D.PIECES)]
+    probes, content = state.join(heads.select(F.col("rid").alias("head"), "n", *maps), "head").select("entity", "grown", F.col("head").alias("rid"), "n", *maps), records
+    if on == "fused":
+        several = state.groupBy("entity").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select("entity")
+        parts = state.join(several, "entity", "left_semi").join(records.select(F.col("rid").alias("head"), "words"), "head")
+        united = parts.select("entity", F.explode("words").alias("w")).distinct().groupBy("entity").agg(F.array_sort(F.collect_list("w")).alias("words"))
+        united = materialize(united.select(F.col("entity").alias("rid"), "words"), "united")
+        flags = state.groupBy("entity").agg(F.max("grown").alias("grown"))
+        fresh = D.sketches(united, HashFamily(1, 1)).select(F.col("rid").alias("entity"), "rid", "n", *maps).join(flags, "entity")
+        probes = probes.join(several, "entity", "left_anti").select("entity", "grown", "rid", "n", *maps).unionByName(fresh)
+        content = records.join(united.select("rid"), "rid", "left_anti").select("rid", "words").unionByName(united)
+    probes = materialize(probes, "probes")
+    first = probes.filter("rid = entity")
+    if on == "fused":
+        rows = first.select("entity", "grown", F.col("n").alias("least"), F.col("n").alias("most"), F.lit(0).alias("far"), *maps)
+    else:
+        a, b = probes.alias("a"), first.alias("b")
+        met = a.join(b, F.col("a.entity") == F.col("b.entity"))
+        far = met.groupBy("a.entity").agg(F.min("a.n").alias("least"), F.max("a.n").alias("most"), F.max(D.bits_apart("a", "b")).alias("far"))
+        rows = first.select("entity", "grown", *maps).join(far, "entity")
+    edges = materialize(_inherited(heads, state, "grown").select("bucket_id", F.col("entity").alias("rid")), "edges")
+    slots = D.met_in_tiles(D.tiles(edges).join(rows.withColumnRenamed("entity", "rid"), "rid"))
+    ratio = (1 - theta) / (1 + theta) + 1e-9
+    fits = (F.col("a.most") >= (theta - 1e-9) * F.col("b.least")) & (F.col("b.most") >= (theta - 1e-9) * F.col("a.least"))
+    fits = fits & (D.bits_apart("a", "b") <= (F.col("a.most") + F.col("b.most")) * ratio + F.col("a.far") + F.col("b.far"))
+    close = slots.filter((F.col("a.grown") | F.col("b.grown")) & fits).select(F.col("a.rid").alias("a_entity"), F.col("b.rid").alias("b_entity")).distinct()
+    x, y = probes.drop("grown").alias("x"), probes.drop("grown").alias("y")
+    each = materialize(close, "close").join(x, F.col("a_entity") == F.col("x.entity")).join(y, F.col("b_entity") == F.col("y.entity")).filter(D.feasible("x", "y", theta))
+    each = materialize(each.select(F.col("x.rid").alias("lo"), F.col("y.rid").alias("hi"), "a_entity", "b_entity"), "each")
+    found = D.similar(each.select("lo", "hi"), D.needed_words(content, each.select("lo", "hi")), theta)
+    return each.join(found, ["lo", "hi"]).select(F.col("a_entity").alias("lo"), F.col("b_entity").alias("hi")).distinct()
+
+
+def _pairs_of_records(heads: DataFrame) -> dict:
+    """Different pairs of records that share a bucket: of heads, each times the records behind both, and of copies."""
+    n = D.shared_pairs(heads).agg(F.coalesce(F.sum("u"), F.lit(0)).cast("long")).first()[0]
+    return {"comparisons": n, "every_comparison": n}
+
+
+def _pairs_of_entities(heads: DataFrame, state: DataFrame) -> dict:
+    """Different pairs of entities in buckets where one is new: those of which a side is new, and all."""
+    edges = materialize(_inherited(heads, state, "new").select("bucket_id", F.col("entity").alias("rid"), "awake"), "edges")
+    met = D.met_in_tiles(D.tiles(edges))
+    new = (F.col("a.awake") | F.col("b.awake")).alias("new")
+    row = met.select(F.col("a.rid").alias("lo"), F.col("b.rid").alias("hi"), new).distinct().agg(F.count_if("new").alias("comparisons"), F.count(F.lit(1)).alias("every_comparison")).first()
+    return row.asDict()
+
+
+def _matches_of_records(matches: DataFrame, heads: DataFrame) -> int:
+    m = heads.select("rid", "m")
+    across = matches.join(m.select(F.col("rid").alias("lo"), F.col("m").alias("m1")), "lo").join(m.select(F.col("rid").alias("hi"), F.col("m").alias("m2")), "hi").select((F.col("m1") * F.col("m2")).alias("u"))
+    return across.union(heads.select(F.expr("m * (m - 1) div 2"))).agg(F.coalesce(F.sum("u"), F.lit(0)).cast("long")).first()[0]
+
+
 def hybrid(graph: BlockGraph, x0: int, theta: float = 0.8) -> DataFrame:
     """(rid, comp): buckets below ``x0`` are resolved inside, larger ones record-wise, with one components pass over both."""
     from entity_engine.operators.blocking import bucket_sizes, tiled_pairs
