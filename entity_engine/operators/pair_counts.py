@@ -122,7 +122,8 @@ def count_pairs(edges: DataFrame, *weights: str, chunk: int = 8000) -> DataFrame
     """
     sizes = bucket_sizes(edges).filter("x > 1").select("bucket_id", F.ceil(F.col("x") / chunk).cast("int").alias("chunks"))
     own = F.array_sort(F.collect_list(F.struct("bucket_id", "chunks")))
-    lists = edges.join(sizes, "bucket_id").groupBy("rid").agg(*[F.first(w).cast("long").alias(w) for w in weights], own.alias("own"))
+    named, weights = weights, [f"w{k}" for k in range(len(weights))]
+    lists = edges.join(sizes, "bucket_id").groupBy("rid").agg(*[F.first(x).cast("long").alias(w) for x, w in zip(named, weights, strict=True)], own.alias("own"))
     slots = lists.select("rid", *weights, F.col("own.bucket_id").alias("every"), F.posexplode("own").alias("at", "slot"))
     slots = slots.select("rid", *weights, "slot.*", F.slice("every", F.lit(1), F.col("at")).alias("lesser"))
     slots = slots.withColumn("c", F.pmod(F.xxhash64("rid"), F.col("chunks")).cast("int"))
@@ -135,7 +136,7 @@ def count_pairs(edges: DataFrame, *weights: str, chunk: int = 8000) -> DataFrame
         def add(table: pa.Table) -> None:
             if table.num_rows:
                 of = table.combine_chunks()
-                lists = of["lesser"].combine_chunks() if isinstance(of["lesser"], pa.ChunkedArray) else of["lesser"]
+                lists = of["lesser"].combine_chunks()
                 at = lists.offsets.to_numpy()
                 values = lists.values.to_numpy(zero_copy_only=False)[at[0] : at[-1]]
                 columns = [of[x].to_numpy() for x in ("bucket_id", "i", "j", "c")]
@@ -153,9 +154,9 @@ def count_pairs(edges: DataFrame, *weights: str, chunk: int = 8000) -> DataFrame
             seen = tuple(x[-1] for x in keys)
         if waiting:
             add(pa.Table.from_batches(waiting))
-        yield pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in total], list(weights))
+        yield pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in total], weights)
 
     tasks = max(int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions")), 4 * edges.sparkSession.sparkContext.defaultParallelism)
     ordered = tiles.repartition(tasks, "bucket_id", "i", "j").sortWithinPartitions("bucket_id", "i", "j")
     told = ordered.mapInArrow(sums, ", ".join(f"{w} bigint" for w in weights))
-    return told.agg(*[F.coalesce(F.sum(w), F.lit(0)).cast("long").alias(w) for w in weights])
+    return told.agg(*[F.coalesce(F.sum(w), F.lit(0)).cast("long").alias(x) for x, w in zip(named, weights, strict=True)])
