@@ -19,6 +19,7 @@ from entity_engine.operators import distinct as D
 from entity_engine.operators.blocking import BlockGraph, short_keys, tiled_pairs
 from entity_engine.operators.components import connected_components
 from entity_engine.operators.matching import any_pair, lifted, matched_by
+from entity_engine.operators.pair_counts import count_pairs
 from entity_engine.sources.tables import materialize
 
 
@@ -223,7 +224,7 @@ def _inherited(heads: DataFrame, state: DataFrame, awake: str) -> DataFrame:
 def _entity_matches(records: DataFrame, heads: DataFrame, state: DataFrame, theta: float, on: str) -> DataFrame:
     """(lo, hi): entities that share a bucket and match, one of them grown in the last round. Others have met before.
 
-    An entity goes to its buckets as one row: the bitmap of its first set, the farthest that those of its other sets are from it, and
+    An entity goes to its buckets as one row: the folded bitmap of its first set, the farthest that those of its other sets are from it, and
     its least and largest set. Bitmaps of two entities' sets are no closer than those of the first sets, less both distances.
     """
     maps = [f"p{i}" for i in range(D.PIECES)]
@@ -238,19 +239,20 @@ def _entity_matches(records: DataFrame, heads: DataFrame, state: DataFrame, thet
         probes = probes.join(several, "entity", "left_anti").select("entity", "grown", "rid", "n", *maps).unionByName(fresh)
         content = records.join(united.select("rid"), "rid", "left_anti").select("rid", "words").unionByName(united)
     probes = materialize(probes, "probes")
-    first = probes.filter("rid = entity")
+    thin, short = D.folded(probes), [f"f{i}" for i in range(D.FOLDED)]
+    first = thin.filter("rid = entity")
     if on == "fused":
-        rows = first.select("entity", "grown", F.col("n").alias("least"), F.col("n").alias("most"), F.lit(0).alias("far"), *maps)
+        rows = first.select("entity", "grown", F.col("n").alias("least"), F.col("n").alias("most"), F.lit(0).alias("far"), *short)
     else:
-        a, b = probes.alias("a"), first.alias("b")
+        a, b = thin.alias("a"), first.alias("b")
         met = a.join(b, F.col("a.entity") == F.col("b.entity"))
-        far = met.groupBy("a.entity").agg(F.min("a.n").alias("least"), F.max("a.n").alias("most"), F.max(D.bits_apart("a", "b")).alias("far"))
-        rows = first.select("entity", "grown", *maps).join(far, "entity")
+        far = met.groupBy("a.entity").agg(F.min("a.n").alias("least"), F.max("a.n").alias("most"), F.max(D.bits_apart("a", "b", "f", D.FOLDED)).alias("far"))
+        rows = first.select("entity", "grown", *short).join(far, "entity")
     edges = materialize(_inherited(heads, state, "grown").select("bucket_id", F.col("entity").alias("rid")), "edges")
     slots = D.met_in_tiles(D.tiles(edges).join(rows.withColumnRenamed("entity", "rid"), "rid"))
     ratio = (1 - theta) / (1 + theta) + 1e-9
     fits = (F.col("a.most") >= (theta - 1e-9) * F.col("b.least")) & (F.col("b.most") >= (theta - 1e-9) * F.col("a.least"))
-    fits = fits & (D.bits_apart("a", "b") <= (F.col("a.most") + F.col("b.most")) * ratio + F.col("a.far") + F.col("b.far"))
+    fits = fits & (D.bits_apart("a", "b", "f", D.FOLDED) <= (F.col("a.most") + F.col("b.most")) * ratio + F.col("a.far") + F.col("b.far"))
     close = slots.filter((F.col("a.grown") | F.col("b.grown")) & fits).select(F.col("a.rid").alias("a_entity"), F.col("b.rid").alias("b_entity")).distinct()
     x, y = probes.drop("grown").alias("x"), probes.drop("grown").alias("y")
     each = materialize(close, "close").join(x, F.col("a_entity") == F.col("x.entity")).join(y, F.col("b_entity") == F.col("y.entity")).filter(D.feasible("x", "y", theta))
@@ -267,11 +269,9 @@ def _pairs_of_records(heads: DataFrame) -> dict:
 
 def _pairs_of_entities(heads: DataFrame, state: DataFrame) -> dict:
     """Different pairs of entities in buckets where one is new: those of which a side is new, and all."""
-    edges = materialize(_inherited(heads, state, "new").select("bucket_id", F.col("entity").alias("rid"), "awake"), "edges")
-    met = D.met_in_tiles(D.tiles(edges))
-    new = (F.col("a.awake") | F.col("b.awake")).alias("new")
-    row = met.select(F.col("a.rid").alias("lo"), F.col("b.rid").alias("hi"), new).distinct().agg(F.count_if("new").alias("comparisons"), F.count(F.lit(1)).alias("every_comparison")).first()
-    return row.asDict()
+    edges = _inherited(heads, state, "new").select("bucket_id", F.col("entity").alias("rid"), F.lit(1).alias("every"), (~F.col("awake")).cast("long").alias("asleep"))
+    row = count_pairs(materialize(edges, "edges"), "every", "asleep").first()  # an entity is new in all its buckets or in none
+    return {"comparisons": row["every"] - row["asleep"], "every_comparison": row["every"]}
 
 
 def _matches_of_records(matches: DataFrame, heads: DataFrame) -> int:
